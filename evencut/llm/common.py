@@ -23,7 +23,8 @@ def pick(docs: DataFrame, *names: str) -> DataFrame:
 
 
 def ascii_lower(text: Column) -> Column:
-    return F.translate(text, UPPER, LOWER)
+    """Folds A-Z and no other letters; a text of ASCII alone takes the quick way."""
+    return F.when(F.octet_length(text) == F.char_length(text), F.lower(text)).otherwise(F.translate(text, UPPER, LOWER))
 
 
 def alnum_words(text: Column) -> Column:

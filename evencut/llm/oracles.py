@@ -49,3 +49,27 @@ SELECT q.doc_id, q.size, q.source_size, q.target, (q.size * CASE WHEN q.size > 0
        (CASE WHEN q.size > 0 THEN coalesce(k.copies, 0) ELSE 0 END)::INT AS copies
 FROM q LEFT JOIN k ON q.rk = k.rk AND q.reached = k.reached AND q.size > 0
 """
+
+_FOLD = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+_ALNUM = r"regexp_extract_all({}, '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
+
+
+def _folded_words(text: str) -> str:
+    return _ALNUM.format(_FOLD.format(f"coalesce({text}, '')"))
+
+
+SQL["op4_ngram_decontamination"] = f"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, {_folded_words('text')} AS ws FROM documents),
+b AS (SELECT item_id::VARCHAR AS item_id, {_folded_words('text')} AS ws FROM benchmark),
+bw AS (SELECT item_id, least(13, len(ws)) AS n, unnest(list_transform(range(1, len(ws) - least(13, len(ws)) + 2), lambda i: array_to_string(ws[i:i + least(13, len(ws)) - 1], ' '))) AS g
+       FROM b WHERE len(ws) > 0),
+ns AS (SELECT DISTINCT n FROM bw),
+p AS (SELECT r, n, unnest(range(1, len(ws) - n + 2)) AS i, ws FROM d, ns WHERE len(ws) >= n),
+w AS (SELECT r, n, i, array_to_string(ws[i:i + n - 1], ' ') AS g FROM p),
+h AS (SELECT w.r, w.n, w.i, bw.item_id FROM w JOIN bw USING (n, g)),
+c AS (SELECT r, count(DISTINCT x) AS n_hit FROM (SELECT r, unnest(range(i, i + n)) AS x FROM h) GROUP BY r),
+t AS (SELECT r, count(*) AS n_items, string_agg(item_id, ',' ORDER BY item_id) AS ids FROM (SELECT DISTINCT r, item_id FROM h) GROUP BY r)
+SELECT d.doc_id, len(ws)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hit, coalesce(n_items, 0)::BIGINT AS n_items,
+       sha256(coalesce(ids, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(ws) AS contaminated
+FROM d LEFT JOIN c USING (r) LEFT JOIN t USING (r)
+"""

@@ -23,17 +23,38 @@ def op2_jump_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard_report(table(spark, sf_dir, "documents"), 8)
 
 
+def op4_ngram_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .decontamination import contamination_report
+
+    return contamination_report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op5_fair_queue_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .mixing import mix_report
 
     return mix_report(table(spark, sf_dir, "documents"))
 
 
+def op8_licence_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .licences import licence_report
+
+    return licence_report(table(spark, sf_dir, "documents"))
+
+
+def op10_quadratic_discriminant(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality_classifier import quality_scores
+
+    return quality_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_suffix_repetition": op1_suffix_repetition,
         "op2_jump_shards": op2_jump_shards,
+        "op4_ngram_decontamination": op4_ngram_decontamination,
         "op5_fair_queue_mix": op5_fair_queue_mix,
+        "op8_licence_index": op8_licence_index,
+        "op10_quadratic_discriminant": op10_quadratic_discriminant,
     }
 
 
