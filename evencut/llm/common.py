@@ -13,7 +13,8 @@ from pyspark.sql import functions as F
 
 #: Fixed values of the contracts: ASCII blanks part words; ASCII upper case is folded by table.
 BLANK_WORD = r"[^\x20\x09-\x0D]+"
-ALNUM_WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+#: ASCII letters and digits and all of non-ASCII: the contract's class, as two tests that Java's engine answers by table.
+ALNUM_WORD = r"[\p{Alnum}[^\p{ASCII}]]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -32,6 +33,11 @@ def alnum_words(text: Column) -> Column:
     return F.coalesce(F.regexp_extract_all(ascii_lower(text), F.lit(ALNUM_WORD), F.lit(0)), F.array().cast("array<string>"))
 
 
+def alnum_word_count(text: Column) -> Column:
+    """Number of folded words; folding moves no word boundary, so the text is counted as it is."""
+    return F.coalesce(F.regexp_count(text, F.lit(ALNUM_WORD)), F.lit(0)).cast("long")
+
+
 def blank_word_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(BLANK_WORD)), F.lit(0)).cast("long")
 

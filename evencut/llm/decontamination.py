@@ -1,8 +1,9 @@
 """Benchmark decontamination by a hash set of normalised n-grams.
 
-Windows of the benchmark are hashed into a bitmap of fixed size that travels with the plan. Token windows of the
-documents are scanned in place; only windows whose bit is set leave the row, as text, and are verified word for
-word against the window table. Nothing but those few windows is shuffled.
+The benchmark's n-grams are hashed into a bitmap of bounded size that travels with the plan. Every window of 13
+words holds exactly one whole block of 7 words that starts at a multiple of 7, so only those blocks of a document
+are hashed and looked up. Where a block's bit is set, the windows around it leave the row, as text, and are
+verified word for word against the window table. Nothing but those few windows is shuffled.
 """
 
 from __future__ import annotations
@@ -10,9 +11,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import alnum_words, durable, pick
+from .common import alnum_word_count, alnum_words, durable, pick
 
-#: The bitmap has 64 bits for each window, rounded up to a power of two, but at most 64 * 2**MAX_POWER bits (1 MiB).
+#: The bitmap has 256 bits for each block, rounded up to a power of two, but at most 64 * 2**MAX_POWER bits (1 MiB).
 MAX_POWER = 17
 #: Up to so many distinct windows the bitmap and the window table travel with the plan; beyond, both are left
 #: out: all windows are hashed, shuffled and joined.
@@ -32,11 +33,17 @@ def benchmark_windows(benchmark: DataFrame, width: int = 13) -> DataFrame:
     return words.select("item_id", n.alias("n"), F.explode(grams).alias("window")).distinct()
 
 
+def _block(width: int) -> int:
+    """Words of a block; each window of ``width`` words holds one whole block of every ``width - block + 1`` that start in a row."""
+    return (width + 1) // 2
+
+
 def _bitmap(windows: DataFrame, n_windows: int) -> list[int]:
-    """Bitmap of the windows' hashes, as longs; bounded by ``MAX_POWER`` whatever the benchmark."""
-    power = min(MAX_POWER, max(4, (n_windows - 1).bit_length()))
-    h = F.xxhash64(F.split("window", " "))
-    cells = windows.select(F.pmod(F.shiftright(h, 6), F.lit(1 << power)).cast("int").alias("cell"), F.pmod(h, F.lit(64)).cast("int").alias("bit")).distinct()
+    """Bitmap of the hashes of all blocks of the windows, as longs; bounded by ``MAX_POWER`` whatever the benchmark."""
+    power = min(MAX_POWER, max(4, (4 * n_windows - 1).bit_length()))
+    size = F.floor((F.col("n") + 1) / 2).cast("int")
+    blocks = windows.select(F.split("window", " ").alias("words"), "n").select(F.explode(F.transform(F.sequence(F.lit(1), F.col("n") - size + 1), lambda i: F.xxhash64(F.slice("words", i, size)))).alias("h"))
+    cells = blocks.select(F.pmod(F.shiftright("h", 6), F.lit(1 << power)).cast("int").alias("cell"), F.pmod("h", F.lit(64)).cast("int").alias("bit")).distinct()
     out = [0] * (1 << power)
     for cell, bits in cells.groupBy("cell").agg(F.collect_list("bit")).toLocalIterator():
         for bit in bits:
@@ -45,21 +52,27 @@ def _bitmap(windows: DataFrame, n_windows: int) -> list[int]:
 
 
 def candidate_windows(docs: DataFrame, lengths: list[int], bitmap: list[int] | None) -> DataFrame:
-    """(doc columns, n, start, window) of document windows that pass the bitmap; ``docs`` has a ``words`` column."""
+    """(doc columns, n, start, window) of document windows around blocks that pass the bitmap; ``docs`` has a ``words`` column."""
     carried = [c for c in docs.columns if c != "words"]
     # a foldable cast of one string: a long array literal without a call into the JVM for each element
     table = F.split(F.lit(",".join(map(str, bitmap))), ",").cast("array<bigint>") if bitmap else None
+    none = F.array().cast("array<int>")
 
-    def passes(i: Column, n: int) -> Column:
-        h = F.xxhash64(F.slice("words", i, n))
+    def passes(i: Column, block: int) -> Column:
+        h = F.xxhash64(F.slice("words", i, block))
         word = F.get(table, F.pmod(F.shiftright(h, 6), F.lit(len(bitmap))).cast("int"))
         return F.getbit(word, F.pmod(h, F.lit(64)).cast("int")) == 1
 
     def of_length(n: int) -> Column:
-        places = F.when(F.size("words") >= n, F.sequence(F.lit(1), F.size("words") - (n - 1))).otherwise(F.array().cast("array<int>"))
+        last = F.size("words") - (n - 1)
+        starts = F.when(last >= 1, F.sequence(F.lit(1), last)).otherwise(none)
         if bitmap:
-            places = F.filter(places, lambda i: passes(i, n))
-        return F.transform(places, lambda i: F.struct(F.lit(n).alias("n"), i.alias("start"), _gram(F.col("words"), i, n).alias("window")))
+            block = _block(n)
+            step = n - block + 1
+            blocks = F.when(last >= 1, F.sequence(F.lit(1), F.size("words") - (block - 1), F.lit(step))).otherwise(none)
+            around = F.transform(F.filter(blocks, lambda i: passes(i, block)), lambda i: F.sequence(F.greatest(F.lit(1), i - (step - 1)), F.least(i, last)))
+            starts = F.flatten(around)
+        return F.transform(starts, lambda i: F.struct(F.lit(n).alias("n"), i.alias("start"), _gram(F.col("words"), i, n).alias("window")))
 
     found = [of_length(n) for n in lengths]
     return docs.select(*carried, F.explode(F.concat(*found)).alias("_w")).select(*carried, "_w.*")
@@ -103,8 +116,7 @@ def _with_hits(rows: DataFrame, hits: DataFrame) -> DataFrame:
 
 def contamination_report(docs: DataFrame, benchmark: DataFrame, width: int = 13, percent: int = 5) -> DataFrame:
     """One row for each row of ``docs``: words, hit words, items with occurring windows, and whether hits reach ``percent``."""
-    text = ascii_count(F.col("text"))
-    rows = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("_text_hash"), text.alias("n_words"))
+    rows = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("_text_hash"), alnum_word_count(F.col("text")).alias("n_words"))
     out = _with_hits(rows, contamination(docs, benchmark, width))
     n_hit = F.coalesce("n_hit", F.lit(0).cast("long"))
     ids = F.coalesce("item_ids", F.array().cast("array<string>"))
@@ -115,16 +127,11 @@ def contamination_report(docs: DataFrame, benchmark: DataFrame, width: int = 13,
     )
 
 
-def ascii_count(text: Column) -> Column:
-    """Number of folded words; folding changes no word boundary, so both cases are matched instead."""
-    return F.coalesce(F.regexp_count(text, F.lit(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+")), F.lit(0)).cast("long")
-
-
 def decontaminated(docs: DataFrame, benchmark: DataFrame, width: int = 13, percent: int = 5) -> DataFrame:
     """The rows of ``docs``, all columns, that are not contaminated."""
     names = docs.columns
     found = contamination(docs, benchmark, width)
-    rows = docs.withColumn("_text_hash", F.xxhash64("text")).withColumn("_n_words", ascii_count(F.col("text")))
+    rows = docs.withColumn("_text_hash", F.xxhash64("text")).withColumn("_n_words", alnum_word_count(F.col("text")))
     same = rows["doc_id"].eqNullSafe(found["doc_id"]) & (rows["_text_hash"] == found["_text_hash"])
     bad = (found["n_hit"] > 0) & (found["n_hit"] * 100 >= rows["_n_words"] * percent)
     return rows.join(found, same & bad, "left_anti").select(*names)
