@@ -36,6 +36,8 @@ class FMIndex:
         # 0 stands for "no symbol before" (a segment's first position)
         previous = np.where(self.suffixes > starts[self.suffixes], symbols[np.maximum(self.suffixes - 1, 0)] + 1, 0)
         self.first = np.append(0, np.cumsum(np.bincount(symbols, minlength=alphabet)))
+        # one-symbol suffixes have nothing behind them, so no entry before theirs; they come first among their like
+        self.skip = self.first[:-1] + np.bincount(symbols[ends == np.arange(n) + 1], minlength=alphabet)
         self.depth = max(1, int(alphabet).bit_length())
         self.levels: list[tuple[PackedBits, int]] = []
         row = previous
@@ -54,7 +56,7 @@ class FMIndex:
 
     def extend(self, symbol: np.ndarray, low: np.ndarray, high: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """One step of backward search: intervals of the strings with ``symbol`` put in front."""
-        base = self.first[symbol] - self.origin[symbol]
+        base = self.skip[symbol] - self.origin[symbol]
         both = self._walk(np.concatenate([symbol, symbol]) + 1, np.concatenate([low, high]))
         return base + both[: len(low)], base + both[len(low) :]
 

@@ -14,10 +14,10 @@ class WordIds(dict):
 
 
 def doubling_ranks(symbols: np.ndarray, ends: np.ndarray) -> list[np.ndarray]:
-    """Ranks of all suffixes by their first 1, 2, 4, ... symbols, until all differ.
+    """Ranks of all suffixes by their first 1, 2, 4, ... symbols, until all differ or are equal up to their ends.
 
-    ``symbols`` must already differ between documents (documents never match one another) and
-    ``ends[i]`` is the end of the document that holds position i. The rank of a suffix is the place of
+    ``ends[i]`` is the end of the document that holds position i; if documents shall not match one another,
+    their symbols must differ. The rank of a suffix is the place of
     its group's head in the suffix array, so a rank never changes once the suffix is alone in its group.
     """
     n = len(symbols)
@@ -34,6 +34,8 @@ def doubling_ranks(symbols: np.ndarray, ends: np.ndarray) -> list[np.ndarray]:
     while len(open_):
         ahead = open_ + width
         inside = ahead < ends[open_]
+        if not inside.any():
+            break  # what is left are equal suffixes of several documents
         second = np.zeros(len(open_), np.int64)
         second[inside] = rank[ahead[inside]] + 1
         key = rank[open_] * (n + 1) + second
@@ -62,8 +64,7 @@ def suffix_array(symbols: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.
     if not n:
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
     levels = doubling_ranks(symbols, ends)
-    sa = np.empty(n, np.int64)
-    sa[levels[-1]] = np.arange(n)
+    sa = np.argsort(levels[-1], kind="stable")
     lcp = np.zeros(n, np.int64)
     at = np.flatnonzero(levels[0][sa[1:]] == levels[0][sa[:-1]]) + 1
     left, right, common = sa[at - 1].copy(), sa[at].copy(), np.zeros(len(at), np.int64)

@@ -379,6 +379,25 @@ def test_fm_index_matches():
             k += 1
 
 
+def test_shard_search():
+    rng = random.Random(1)
+    for _ in range(60):
+        base = [b"%d" % rng.randrange(40) for _ in range(60)]
+        segments = set()
+        for _ in range(12):
+            a = rng.randrange(50)
+            segments.add((*([b"%d" % rng.randrange(40) for _ in range(5)] if rng.random() < 0.5 else ()), *base[a : a + rng.randrange(4, 30)]))
+        segments = sorted(segments)
+        docs = np.array([rng.randrange(100) for _ in segments])
+        seen = defaultdict(list)
+        for s, d in zip(segments, docs, strict=True):
+            for i in range(len(s) - 4):
+                seen[s[i : i + 5]].append(d)
+        for s, found in zip(segments, substring_dedup.search_shard([b" ".join(s) for s in segments], docs, 5), strict=True):
+            got = {x: least for a, b, least in found for x in range(a, b)}
+            assert got == {i: min(seen[s[i : i + 5]]) for i in range(len(s) - 4) if len(seen[s[i : i + 5]]) > 1}
+
+
 def test_classifier(spark, sf, odd_docs, no_docs):
     rows = [(i, "plain words of prose, as usual. " * (5 + i % 7) + str(i)) for i in range(200)] + [(i, "junk### $$$ noise*** " * (5 + i % 5) + str(i)) for i in range(200, 300)]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
