@@ -78,9 +78,21 @@ def shared_dir(spark: SparkSession) -> str:
     return spark.sparkContext._jsc.sc().getCheckpointDir().get()
 
 
+#: Runtime setting of Spark 4.1: shuffle files of an execution go when it ends.
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def durable(df: DataFrame) -> DataFrame:
-    """Cuts the lineage through a Parquet table in the shared folder, which survives the loss of executors."""
+    """Cuts the lineage through a Parquet table in the shared folder, which survives the loss of executors.
+
+    The shuffle files behind the table are of no use once it is written, so they are removed with it.
+    """
     spark = df.sparkSession
     path = os.path.join(shared_dir(spark), f"table-{uuid.uuid4().hex}")
-    df.write.parquet(path)
+    before = spark.conf.get(_CLEANUP, None)
+    spark.conf.set(_CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.unset(_CLEANUP) if before is None else spark.conf.set(_CLEANUP, before)
     return spark.read.schema(df.schema).parquet(path)

@@ -2,7 +2,7 @@
 
 A window of 13 words is routed by its anchor, the 5-word string in it with the smallest hash, so equal windows
 always meet. Anchors that no two documents share need no index. Windows of one anchor that stand in a row form one
-passage; distinct passages, each with the smallest doc_id that has it, fill the shards. Every shard is indexed;
+passage; distinct passages, each with the smallest doc_id that has it, fill the shards; copies of a whole text are streamed once. Every shard is indexed;
 its passages stream through the index by backward search, and windows whose matching statistic reaches 13 words
 learn the smallest doc_id among their occurrences. Windows of anchors that very many documents share travel one by
 one, so that no group grows with the corpus.
@@ -92,7 +92,7 @@ def _groups(texts: list[bytes], most: int = 3_000_000) -> list[tuple[int, int]]:
 
 
 def document_anchors(docs: DataFrame, rule: PassageRule) -> DataFrame:
-    """Distinct (anchor, doc_id) of all documents with a doc_id."""
+    """Distinct (anchor, h) of the texts in (h, text) rows, h being the text's hash: copies of a text count as one."""
 
     def run(batches):
         memo = _Hashes()
@@ -108,19 +108,76 @@ def document_anchors(docs: DataFrame, rule: PassageRule) -> DataFrame:
                 new = np.ones(len(anchors), bool)
                 new[1:] = (anchors[1:] != anchors[:-1]) | (doc[1:] != doc[:-1])
                 anchors, doc = anchors[new], doc[new]
-                yield pa.RecordBatch.from_arrays([pa.array(anchors), pa.array(ids[s:e][doc])], names=["anchor", "doc_id"])
+                yield pa.RecordBatch.from_arrays([pa.array(anchors), pa.array(ids[s:e][doc])], names=["anchor", "h"])
 
-    return docs.filter("doc_id is not null").mapInArrow(run, "anchor long, doc_id long")
+    return docs.mapInArrow(run, "anchor long, h long")
+
+
+def shared_anchors(anchors: DataFrame, rule: PassageRule) -> DataFrame:
+    """(h, anchor, hot) of the anchors that at least two texts have, in one shuffle.
+
+    Each anchor's rows come in a row; those of an anchor beyond ``hot_documents`` stream through, so a task holds
+    no more than that number at once.
+    """
+
+    def run(batches):
+        key, held, hot, mixed = None, [], False, False
+
+        def emit(h: np.ndarray, anchor: np.ndarray, flag: np.ndarray) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(h), pa.array(anchor), pa.array(flag)], names=["h", "anchor", "hot"])
+
+        def close():
+            h = np.concatenate(held) if held else np.zeros(0, np.int64)
+            return emit(h, np.full(len(h), key or 0, np.int64), np.full(len(h), hot)) if mixed else emit(h[:0], h[:0], np.zeros(0, bool))
+
+        for batch in batches:
+            anchor, h = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
+            if not len(anchor):
+                continue
+            starts = np.append(0, np.flatnonzero(anchor[1:] != anchor[:-1]) + 1)
+            stops = np.append(starts[1:], len(anchor))
+            # groups that lie wholly inside the batch, all at once
+            low, high, size = np.minimum.reduceat(h, starts), np.maximum.reduceat(h, starts), stops - starts
+            whole = np.ones(len(starts), bool)
+            whole[[0, -1]] = False
+            take = np.repeat(whole & (low < high), size)
+            yield emit(h[take], anchor[take], np.repeat(size > rule.hot_documents, size)[take])
+            for g in dict.fromkeys((0, len(starts) - 1)):
+                if anchor[starts[g]] != key:
+                    yield close()
+                    key, held, hot, mixed = int(anchor[starts[g]]), [], False, False
+                held = [np.unique(np.concatenate([*held, h[starts[g] : stops[g]]]))]  # copies of a text count once
+                mixed = mixed or len(held[0]) > 1
+                if hot or len(held[0]) > rule.hot_documents:
+                    hot = True
+                    yield close()
+                    held = []
+        yield close()
+
+    dealt = anchors.repartition("anchor").sortWithinPartitions("anchor")
+    return dealt.mapInArrow(run, "h long, anchor long, hot boolean")
+
+
+_PASSAGES = "doc_id long, start long, shard_key long, id long, words string, least long, most long"
 
 
 def _passages(joined: DataFrame, rule: PassageRule) -> DataFrame:
-    """(doc_id, start, shard_key, words) of all passages with shared anchors; ``joined``: doc_id, text, anchors, hot."""
+    """Occurrences (doc_id, start, shard_key, id) of all passages with shared anchors and, once for each task, each passage's
+    content (shard_key, id, words, least, most); ``joined`` has doc_id, text, anchors and hot."""
 
     def run(batches):
         memo = _Hashes()
         width = rule.window
+        contents: dict[tuple[int, int], list] = {}
+
+        def told(occurrences: tuple, known: list) -> pa.RecordBatch:
+            n, m = len(occurrences[0]), len(known)
+            first = [pa.array([*a, *b], pa.int64()) for a, b in ((occurrences[0], [None] * m), (occurrences[1], [None] * m), (occurrences[2], [k[0] for k, _ in known]), (occurrences[3], [k[1] for k, _ in known]))]
+            words = pa.array([None] * n + [v[0] for _, v in known], pa.binary()).cast(pa.string())
+            return pa.RecordBatch.from_arrays([*first, words, *[pa.array([None] * n + [v[i] for _, v in known], pa.int64()) for i in (1, 2)]], names=[c.split()[0] for c in _PASSAGES.split(", ")])
+
         for batch in batches:
-            ids, texts = batch.column(0).to_numpy(zero_copy_only=False), [t or b"" for t in text_bytes(batch.column(1))]
+            ids, texts = batch.column(0).to_pylist(), [t or b"" for t in text_bytes(batch.column(1))]
             lists, hots = batch.column(2), batch.column(3)
             for s, e in _groups(texts):
                 out: tuple[list, list, list, list] = ([], [], [], [])
@@ -144,21 +201,30 @@ def _passages(joined: DataFrame, rule: PassageRule) -> DataFrame:
                     last[:-1] &= (anchors[1:] != anchors[:-1]) | ~shared[1:] | single[1:] | single[:-1]
                     stop = np.flatnonzero(last) + width
                     whole = _rolling(own, width).view(np.int64) if single.any() else anchors
-                    ws = words[i]
-                    out[0].extend([ids[s + i]] * len(begin))
-                    out[1].extend(begin)
-                    out[2].extend(np.where(single[begin], whole[begin], anchors[begin]))
-                    out[3].extend([b" ".join(ws[a:b]) for a, b in zip(begin, stop, strict=True)])
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.int64()), pa.array(out[3], pa.binary()).cast(pa.string())],
-                    names=["doc_id", "start", "shard_key", "words"],
-                )
-
-    return joined.mapInArrow(run, "doc_id long, start long, shard_key long, words string")
-
-
-def search_shard(passages: list[bytes], least_doc: np.ndarray, window: int) -> list[list[tuple[int, int, int]]]:
-    """For each passage of a shard: (first window, end of windows, smallest doc_id) of its windows that occur elsewhere in the shard."""
+                    keys = np.where(single[begin], whole[begin], anchors[begin]).tolist()
+                    ws, doc = words[i], ids[s + i]
+                    parts = [b" ".join(ws[a:b]) for a, b in zip(begin.tolist(), stop.tolist(), strict=True)]
+                    names = [xxhash.xxh64_intdigest(p) - (1 << 63) for p in parts]
+                    out[0].extend([doc] * len(parts))
+                    out[1].extend(begin.tolist())
+                    out[2].extend(keys)
+                    out[3].extend(names)
+                    for key, part in zip(zip(keys, names, strict=True), parts, strict=True):
+                        seen = contents.get(key)
+                        if seen is None:
+                            contents[key] = [part, doc, doc]
+                        else:
+                            seen[1], seen[2] = min(seen[1], doc), max(seen[2], doc)
+                yield told(out, [])
+        known = list(contents.items())
+        for a in range(0, len(known), 20_000):
+            yield told(((), (), (), ()), known[a : a + 20_000])
+
+    return joined.mapInArrow(run, _PASSAGES)
+
+
+def search_shard(passages: list[bytes], least_doc: np.ndarray, most_doc: np.ndarray, window: int) -> list[list[tuple[int, int, int]]]:
+    """For each passage of a shard: (first window, end of windows, smallest doc_id) of windows that a smaller document has than the passage's last one."""
     numbers = WordIds()
     words = [p.split() for p in passages]
     sizes = np.fromiter(map(len, words), np.int64, len(words))
@@ -168,61 +234,75 @@ def search_shard(passages: list[bytes], least_doc: np.ndarray, window: int) -> l
     starts = (stop - sizes)[owner]
     index = FMIndex(symbols, stop[owner], starts, len(numbers))
     length, low, high = index.matches(symbols, starts, window, least=2)
-    ends = np.flatnonzero(length >= window)
-    least = interval_minima(least_doc[owner][index.suffixes], low[ends], high[ends])
-    place = ends - window + 1 - starts[ends]
+    least = least_doc[owner]  # a window that stands nowhere else has its passage's documents
+    found = np.flatnonzero(length >= window)
+    least[found] = interval_minima(least_doc[owner][index.suffixes], low[found], high[found])
+    place = np.arange(len(symbols)) - window + 1 - starts
+    ends = np.flatnonzero((place >= 0) & (least < most_doc[owner]))
     out: list[list[tuple[int, int, int]]] = [[] for _ in passages]
     if len(ends):
         # windows in a row with the same smallest doc_id are told once
-        cut = np.flatnonzero((owner[ends][1:] != owner[ends][:-1]) | (place[1:] != place[:-1] + 1) | (least[1:] != least[:-1])) + 1
-        for a, b in zip(np.append(0, cut), np.append(cut, len(ends)), strict=True):
-            out[owner[ends[a]]].append((int(place[a]), int(place[b - 1]) + 1, int(least[a])))
+        o, p, m = owner[ends], place[ends], least[ends]
+        cut = np.flatnonzero((o[1:] != o[:-1]) | (p[1:] != p[:-1] + 1) | (m[1:] != m[:-1])) + 1
+        for a, b in zip(np.append(0, cut).tolist(), (np.append(cut, len(ends)) - 1).tolist(), strict=True):
+            out[o[a]].append((int(p[a]), int(p[b]) + 1, int(m[a])))
     return out
 
 
-def _searched(distinct: DataFrame, rule: PassageRule) -> DataFrame:
-    """(id1, id2, first, stop, least) from distinct passages (shard_key, id1, id2, words, least)."""
+def _searched(contents: DataFrame, rule: PassageRule) -> DataFrame:
+    """(shard_key, id, first, stop, least) from contents (shard_key, id, words, least, most), each passage once a task."""
 
     def run(batches):
-        held, keys, total = [], [], 0
+        held: dict[tuple[int, int], list] = {}
+        last, total = None, 0
 
         def flush():
-            found = search_shard([x[2] for x in held], np.array([x[3] for x in held], np.int64), rule.window)
-            rows = [(x[0], x[1], a, b, m) for x, spans in zip(held, found, strict=True) for a, b, m in spans]
-            return pa.RecordBatch.from_arrays([pa.array(list(c), pa.int64()) for c in (zip(*rows, strict=True) if rows else [()] * 5)], names=["id1", "id2", "first", "stop", "least"])
+            values = list(held.values())
+            found = search_shard([x[0] for x in values], np.array([x[1] for x in values], np.int64), np.array([x[2] for x in values], np.int64), rule.window)
+            rows = [(*key, a, b, m) for key, spans in zip(held, found, strict=True) for a, b, m in spans]
+            return pa.RecordBatch.from_arrays([pa.array(list(c), pa.int64()) for c in (zip(*rows, strict=True) if rows else [()] * 5)], names=["shard_key", "id", "first", "stop", "least"])
 
         for batch in batches:
-            shard_keys = batch.column(0).to_pylist()
-            for key, a, b, w, m in zip(shard_keys, batch.column(1).to_pylist(), batch.column(2).to_pylist(), text_bytes(batch.column(3)), batch.column(4).to_pylist(), strict=True):
-                if total >= rule.shard_words and key != keys[-1]:
+            for key, name, w, a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), text_bytes(batch.column(2)), batch.column(3).to_pylist(), batch.column(4).to_pylist(), strict=True):
+                if total >= rule.shard_words and key != last:
                     yield flush()
-                    held, keys, total = [], [], 0
-                held.append((a, b, w, m))
-                keys.append(key)
-                total += w.count(b" ") + 1
+                    held, total = {}, 0
+                last = key
+                seen = held.get((key, name))
+                if seen is None:
+                    held[key, name] = [w, a, b]
+                    total += w.count(b" ") + 1
+                else:
+                    seen[1], seen[2] = min(seen[1], a), max(seen[2], b)
         if held:
             yield flush()
 
-    dealt = distinct.repartition("shard_key").sortWithinPartitions("shard_key")
-    return dealt.select("shard_key", "id1", "id2", "words", "least").mapInArrow(run, "id1 long, id2 long, first long, stop long, least long")
+    dealt = contents.repartition("shard_key").sortWithinPartitions("shard_key")
+    return dealt.mapInArrow(run, "shard_key long, id long, first long, stop long, least long")
+
+
+#: Longer than any text: a span that removes all words.
+EVERYTHING = 1 << 31
 
 
 def repeated_windows(docs: DataFrame, rule: PassageRule = PassageRule()) -> DataFrame:
-    """(doc_id, first, stop): word spans covered by windows that also start in a document with a smaller doc_id."""
-    base = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    anchors = document_anchors(base, rule)
-    known = anchors.groupBy("anchor").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.count("*").alias("n"))
-    shared = known.filter("low < high").select("anchor", (F.col("n") > rule.hot_documents).alias("hot"))
-    lists = anchors.join(shared, "anchor").groupBy("doc_id").agg(F.collect_list("anchor").alias("anchors"), F.collect_list(F.when(F.col("hot"), F.col("anchor"))).alias("hot"))
-    passages = durable(_passages(base.join(lists, "doc_id").select("doc_id", "text", "anchors", "hot"), rule).withColumn("id1", F.xxhash64("words")).withColumn("id2", F.xxhash64(F.lit("b"), "words")))
-    distinct = passages.groupBy("shard_key", "id1", "id2").agg(F.first("words").alias("words"), F.min("doc_id").alias("least"), F.max("doc_id").alias("most"))
-    # a passage of a single document still gives its windows to the others of its shard
-    found = _searched(distinct, rule)
-    own = distinct.filter("least < most").select("id1", "id2", "least", (F.size(F.split("words", " ")) - rule.window + 1).cast("long").alias("stop"))
-    whole = own.select("id1", "id2", F.lit(0).cast("long").alias("first"), "stop", "least")
-    spans = found.unionByName(whole)
-    places = passages.select("doc_id", "start", "id1", "id2").join(spans, ["id1", "id2"]).filter("least < doc_id")
-    return places.select("doc_id", (F.col("start") + F.col("first")).alias("first"), (F.col("start") + F.col("stop") + (rule.window - 1)).alias("stop"))
+    """(doc_id, first, stop): word spans covered by windows that also start in a document with a smaller doc_id.
+
+    Equal texts are streamed once: all but the copy with the smallest doc_id lose every word (if they have a window).
+    """
+    base = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null and text is not null")
+    hashed = base.withColumn("h", F.xxhash64("text"))
+    shared = shared_anchors(document_anchors(hashed.select("h", "text"), rule), rule)
+    lists = shared.groupBy("h").agg(F.collect_set("anchor").alias("anchors"), F.collect_set(F.when(F.col("hot"), F.col("anchor"))).alias("hot"))
+    ids = hashed.select("doc_id", "h", F.xxhash64(F.lit("b"), "text").alias("h2"))
+    firsts = ids.groupBy("h", "h2").agg(F.min("doc_id").alias("least"))
+    streamed = hashed.join(lists.join(firsts, "h").select(F.col("h").alias("_h"), "least", "anchors", "hot"), (F.col("doc_id") == F.col("least")) & (F.col("h") == F.col("_h")))
+    passages = durable(_passages(streamed.select("doc_id", "text", "anchors", "hot"), rule))
+    found = _searched(passages.filter("words is not null").select("shard_key", "id", "words", "least", "most"), rule)
+    places = passages.filter("words is null").select("doc_id", "start", "shard_key", "id").join(found, ["shard_key", "id"]).filter("least < doc_id")
+    spans = places.select("doc_id", (F.col("start") + F.col("first")).alias("first"), (F.col("start") + F.col("stop") + (rule.window - 1)).alias("stop"))
+    copies = ids.join(firsts, ["h", "h2"]).filter("least < doc_id").select("doc_id", F.lit(0).cast("long").alias("first"), F.lit(EVERYTHING).cast("long").alias("stop"))
+    return spans.unionByName(copies)
 
 
 def _cut(docs: DataFrame, rule: PassageRule, columns: str, make) -> DataFrame:
@@ -240,8 +320,9 @@ def _cut(docs: DataFrame, rule: PassageRule, columns: str, make) -> DataFrame:
                 kept = ws
                 if firsts[i].is_valid:
                     edge = np.zeros(len(ws) + 1, np.int64)
-                    np.add.at(edge, firsts[i].values.to_numpy(), 1)
-                    np.add.at(edge, stops[i].values.to_numpy(), -1)
+                    if len(ws) >= rule.window:
+                        np.add.at(edge, firsts[i].values.to_numpy(), 1)
+                        np.add.at(edge, np.minimum(stops[i].values.to_numpy(), len(ws)), -1)
                     gone = np.cumsum(edge[:-1]) > 0
                     kept = [w for w, g in zip(ws, gone.tolist(), strict=True) if not g]
                 rows.append((ids[i], *make(t, ws, kept)))

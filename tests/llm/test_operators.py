@@ -393,9 +393,11 @@ def test_shard_search():
         for s, d in zip(segments, docs, strict=True):
             for i in range(len(s) - 4):
                 seen[s[i : i + 5]].append(d)
-        for s, found in zip(segments, substring_dedup.search_shard([b" ".join(s) for s in segments], docs, 5), strict=True):
+        last = docs + np.array([rng.randrange(3) for _ in segments])
+        for s, d, z, found in zip(segments, docs, last, substring_dedup.search_shard([b" ".join(s) for s in segments], docs, last, 5), strict=True):
             got = {x: least for a, b, least in found for x in range(a, b)}
-            assert got == {i: min(seen[s[i : i + 5]]) for i in range(len(s) - 4) if len(seen[s[i : i + 5]]) > 1}
+            assert got == {i: min(seen[s[i : i + 5]]) for i in range(len(s) - 4) if min(seen[s[i : i + 5]]) < z}
+            assert d <= z
 
 
 def test_classifier(spark, sf, odd_docs, no_docs):
