@@ -14,26 +14,31 @@ from ..operators import maintain
 from ..operators.assign import partition_id
 
 
+def _timed(events: DataFrame, time: str) -> DataFrame:
+    """Watermarks need a time with a zone; wall-clock times are taken in the session's zone, and results are turned back."""
+    return events.withColumn(time, F.col(time).cast("timestamp"))
+
+
 def _placed(events: DataFrame, key: str, splitters: SplitterSet, time: str, late: str) -> DataFrame:
-    return events.withColumn("pid", partition_id(F.col(key), splitters)).withWatermark(time, late)
+    return _timed(events, time).withColumn("pid", partition_id(F.col(key), splitters)).withWatermark(time, late)
 
 
 def windowed(events: DataFrame, key: str, splitters: SplitterSet, width: str, slide: str | None = None, time: str = "ts", late: str = "1 hour") -> DataFrame:
     """(start, pid, cnt) of tumbling or sliding windows, for batches and streams alike."""
     window: Column = F.window(time, width, slide) if slide else F.window(time, width)
     out = _placed(events, key, splitters, time, late).groupBy(window.alias("w"), "pid").agg(F.count("*").alias("cnt"))
-    return out.select(F.col("w.start").alias("start"), "pid", "cnt")
+    return out.select(F.col("w.start").cast("timestamp_ntz").alias("start"), "pid", "cnt")
 
 
 def sessions(events: DataFrame, key: str, splitters: SplitterSet, gap: str, time: str = "ts", late: str = "1 hour") -> DataFrame:
     """(start, stop, pid, cnt) of sessions of each part."""
     out = _placed(events, key, splitters, time, late).groupBy(F.session_window(time, gap).alias("w"), "pid").agg(F.count("*").alias("cnt"))
-    return out.select(F.col("w.start").alias("start"), F.col("w.end").alias("stop"), "pid", "cnt")
+    return out.select(F.col("w.start").cast("timestamp_ntz").alias("start"), F.col("w.end").cast("timestamp_ntz").alias("stop"), "pid", "cnt")
 
 
 def deduplicated(events: DataFrame, by: list[str], time: str = "ts", late: str = "1 hour") -> DataFrame:
     """First event of each key within the watermark."""
-    return events.withWatermark(time, late).dropDuplicatesWithinWatermark(by)
+    return _timed(events, time).withWatermark(time, late).dropDuplicatesWithinWatermark(by)
 
 
 def running_counts(events: DataFrame, key: str, splitters: SplitterSet, time: str = "ts", late: str = "1 hour") -> DataFrame:
