@@ -5,6 +5,10 @@ bits and thresholds t_i (-1 or more) sum to r - m + 1, some part i has at most t
 chosen by dynamic programming on the estimated cost of each part: the keys it needs and the candidates that meet.
 Candidates meet under the masked bits, are verified there, and leave as links of a spanning forest, never as
 all pairs. Meeting places that outgrow a task are split by pigeonhole again, without loss.
+
+Texts whose word shingles have a Jaccard similarity of 0.8 differ in about 10 of 64 bits; no split of 64 bits is
+selective at the radius that would catch them. ``similar_links`` therefore finds those by keys of least shingle
+hashes, and verifies each link on the shingle sets.
 """
 
 from __future__ import annotations
@@ -309,12 +313,153 @@ def simhash_report(docs: DataFrame, rule: SimHashRule = SimHashRule()) -> DataFr
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def one_of_each_group(docs: DataFrame, rule: SimHashRule = SimHashRule()) -> DataFrame:
-    """The rows of ``docs``, all columns, whose doc_id names their group. Of rows that repeat a doc_id the first text in order stays."""
+@dataclass(frozen=True)
+class SimilarityRule:
+    """Shingles of ``words`` words; a link needs a Jaccard similarity of ``least``. A text has ``bands`` keys of ``rows`` least hashes.
+
+    A pair at similarity 0.8 misses all keys with probability (1 - 0.8**4)**24 = 3e-6. Groups of texts that keys
+    connect are compared in blocks of ``block`` texts, each block with each.
+    """
+
+    words: int = 5
+    least: float = 0.8
+    bands: int = 24
+    rows: int = 4
+    block: int = 8_000
+    seed: int = 11
+
+
+def _shingle_set(text: bytes, words: int) -> np.ndarray:
+    ws = text.split()
+    if not ws:
+        return np.zeros(0, np.uint64)
+    parts = [ws] if len(ws) < words else list(zip(*(ws[k:] for k in range(words)), strict=False))
+    return np.unique(np.fromiter((xxhash.xxh64_intdigest(b" ".join(p)) for p in parts), np.uint64, len(parts)))
+
+
+def _band_keys(shingles: np.ndarray, rule: SimilarityRule) -> np.ndarray:
+    n = rule.bands * rule.rows
+    rng = np.random.default_rng(rule.seed)
+    factors, offsets = rng.integers(1, 1 << 63, n, dtype=np.uint64) | np.uint64(1), rng.integers(0, 1 << 63, n, dtype=np.uint64)
+    least = np.full(n, np.iinfo(np.uint64).max, np.uint64)
+    for at in range(0, len(shingles), 4096):
+        x = shingles[at : at + 4096, None] * factors + offsets
+        least = np.minimum(least, (x ^ (x >> np.uint64(32))).min(axis=0))
+    least = least.reshape(rule.bands, rule.rows)
+    out = np.arange(rule.bands, dtype=np.uint64)
+    for r in range(rule.rows):
+        out = (out ^ least[:, r]) * np.uint64(0x9E3779B97F4A7C15)
+        out ^= out >> np.uint64(29)
+    return out.view(np.int64)
+
+
+def _text_keys(docs: DataFrame, rule: SimilarityRule) -> DataFrame:
+    """(node, key) of all texts with a word; ``docs``: node, text."""
+
+    def run(batches):
+        for batch in batches:
+            nodes, keys = [], []
+            for node, t in zip(batch.column(0).to_pylist(), text_bytes(batch.column(1)), strict=True):
+                shingles = _shingle_set(t or b"", rule.words)
+                if len(shingles):
+                    nodes += [node] * rule.bands
+                    keys.append(_band_keys(shingles, rule))
+            yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(np.concatenate(keys) if keys else np.zeros(0, np.int64))], names=["node", "key"])
+
+    return docs.mapInArrow(run, "node long, key long")
+
+
+def _alike(sets: list[np.ndarray], least: float) -> list[tuple[int, int]]:
+    """Links (index, earlier index) of a spanning forest of the pairs with enough similarity; every text is expanded once at most."""
+    sizes = np.fromiter(map(len, sets), np.int64, len(sets))
+    flat = np.concatenate(sets)
+    owner = np.repeat(np.arange(len(sets)), sizes)
+    values, flat = np.unique(flat, return_inverse=True)
+    order = np.argsort(flat, kind="stable")
+    holders, first = owner[order], np.append(0, np.cumsum(np.bincount(flat, minlength=len(values))))
+    starts = np.cumsum(sizes) - sizes
+    new, out = np.ones(len(sets), bool), []
+    for i in range(len(sets)):
+        if not new[i]:
+            continue
+        new[i] = False
+        wave = [i]
+        while wave:
+            j = wave.pop()
+            own = flat[starts[j] : starts[j] + sizes[j]]
+            common = np.bincount(np.concatenate([holders[first[v] : first[v + 1]] for v in own]), minlength=len(sets))
+            near = np.flatnonzero(new & (common >= least * (sizes + sizes[j] - common) - 1e-9))
+            new[near] = False
+            out += [(int(k), j) for k in near]
+            wave += near.tolist()
+    return out
+
+
+def similar_links(texts: DataFrame, rule: SimilarityRule = SimilarityRule()) -> DataFrame:
+    """(a, b) node pairs that connect all texts of at least that similarity; ``texts`` has distinct (node, text)."""
+    keys = durable(_text_keys(texts, rule))
+    low = keys.groupBy("key").agg(F.min("node").alias("low"), F.max("node").alias("high")).filter("low < high").select("key", "low")
+    groups = durable(connected(keys.join(low, "key").filter("node <> low").select(F.col("node").alias("a"), F.col("low").alias("b"))))
+    members = groups.unionByName(groups.select(F.col("root").alias("node"), "root").distinct())
+    sizes = groups.groupBy("root").agg((F.count("*") + 1).alias("size"))
+    blocks = F.ceil(F.col("size") / rule.block).cast("int")
+    dealt = members.join(sizes, "root").withColumn("blocks", blocks).withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    # a group of one block is one task; of more, each pair of blocks is one
+    pairs = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.struct(F.least(F.col("block"), o).alias("x"), F.greatest(F.col("block"), o).alias("y")))
+    dealt = dealt.select("node", "root", F.explode(pairs).alias("at")).select(F.col("node").alias("_node"), "root", "at.x", "at.y")
+
+    def run(batches):
+        held, nodes, open_key = [], [], None
+
+        def close():
+            found = _alike(held, rule.least) if len(held) > 1 else []
+            return pa.RecordBatch.from_arrays([pa.array([nodes[i] for i, _ in found], pa.int64()), pa.array([nodes[j] for _, j in found], pa.int64())], names=["a", "b"])
+
+        for batch in batches:
+            for root, x, y, node, t in zip(*(batch.column(i).to_pylist() for i in range(4)), text_bytes(batch.column(4)), strict=True):
+                if (root, x, y) != open_key:
+                    if len(held) > 1:
+                        yield close()
+                    held, nodes, open_key = [], [], (root, x, y)
+                held.append(_shingle_set(t or b"", rule.words))
+                nodes.append(node)
+        yield close()
+
+    rows = texts.join(dealt, F.col("node") == F.col("_node")).select("root", "x", "y", "node", "text")
+    return rows.repartition("root", "x", "y").sortWithinPartitions("root", "x", "y", "node").mapInArrow(run, "a long, b long")
+
+
+def one_of_each_group(docs: DataFrame, rule: SimHashRule = SimHashRule(), similarity: SimilarityRule | None = SimilarityRule()) -> DataFrame:
+    """The rows of ``docs``, all columns, whose doc_id is the smallest of their group.
+
+    Texts are linked if their fingerprints are, or (unless ``similarity`` is None) if their shingle sets are similar
+    enough. Rows without a doc_id stay only where no row of the group has one, one of them. Of rows that repeat a
+    doc_id and text one stays; a doc_id with several texts stays for each group that it names.
+    """
     names = docs.columns
-    kept = duplicate_groups(docs, rule).filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id", "fp").distinct()
-    marked = docs.withColumn("_id", F.col("doc_id").cast("long"))
-    stay = kept.groupBy("doc_id").agg(F.min("fp").alias("fp")).select(F.col("doc_id").alias("_kept"))
-    rows = marked.join(stay, F.col("_id").eqNullSafe(F.col("_kept")), "left_semi")
-    place = F.row_number().over(Window.partitionBy("_id").orderBy(F.col("text").asc_nulls_first()))
+    none = -(1 << 63)
+    hashed = pick(docs, "doc_id", "text").select(F.coalesce(F.col("doc_id").cast("long"), F.lit(none)).alias("id"), F.xxhash64("text").alias("h"), "text")
+    fps = durable(fingerprints(hashed.select(F.col("h").alias("doc_id"), "text"), rule).distinct())  # one row a text, told by its hash
+    ids = durable(hashed.select("id", "h"))
+    texts = ids.groupBy("h").agg(F.min(F.when(F.col("id") != none, F.col("id"))).alias("least"))
+    # nodes of the graph are text hashes; a fingerprint links its texts through the smallest of them
+    nodes = fps.groupBy("fp").agg(F.min("doc_id").alias("node"))
+    same = fps.join(nodes, "fp").select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
+    near = links(nodes.select("fp"), rule)
+    left, right = nodes.select(F.col("fp").alias("a"), F.col("node").alias("na")), nodes.select(F.col("fp").alias("b"), F.col("node").alias("nb"))
+    edges = same.unionByName(near.join(left, "a").join(right, "b").select(F.col("na").alias("a"), F.col("nb").alias("b")))
+    if similarity:
+        # each text once: by the row with the smallest id that has it
+        firsts = ids.groupBy("h").agg(F.min("id").alias("id"))
+        once = hashed.join(firsts.select(F.col("id").alias("_id"), F.col("h").alias("_h")), (F.col("id") == F.col("_id")) & (F.col("h") == F.col("_h"))).select(F.col("h").alias("node"), "text").dropDuplicates(["node"])
+        edges = edges.unionByName(durable(similar_links(once, similarity)))
+    groups = connected(edges)
+    named = texts.join(groups, F.col("h") == F.col("node"), "left").select("h", "least", F.coalesce("root", "h").alias("root"))
+    names_of = named.groupBy("root").agg(F.coalesce(F.min("least"), F.lit(none)).alias("id"))
+    stay = named.join(names_of, "root").select("h", "id").join(ids.distinct(), ["h", "id"], "left_semi")
+    # a group without any doc_id keeps its smallest text only
+    stay = stay.join(named.select("h", "root"), "h").groupBy("root", "id").agg(F.min("h").alias("h")).select(F.col("id").alias("_sid"), F.col("h").alias("_sh"))
+    rows = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(none))).withColumn("_h", F.xxhash64("text"))
+    rows = rows.join(stay, (F.col("_id") == F.col("_sid")) & (F.col("_h") == F.col("_sh")), "left_semi")
+    place = F.row_number().over(Window.partitionBy("_id", "_h").orderBy("_id"))
     return rows.withColumn("_place", place).filter("_place = 1").select(*names)

@@ -1,13 +1,53 @@
 """The pipeline against a brute-force version of its stages."""
 
+import random
 from collections import Counter
 
 import corpus_pipeline
 from evencut.llm import mixing
 from evencut.llm.quality_rules import RepetitionRules
+from evencut.llm.simhash import SimilarityRule, one_of_each_group
 from tests.llm.test_operators import brute_components, brute_contamination, brute_fingerprint, brute_quality, jump, rows_of
 
 
+def brute_survivors(rows):
+    """Smallest ids of the groups linked by fingerprints of at most 2 differing bits or 5-word shingles of similarity 0.8."""
+    fps = {i: brute_fingerprint(t) for i, t in rows}
+    sets = {i: {tuple(ws[k : k + 5]) for k in range(max(1, len(ws) - 4))} for i, t in rows for ws in [t.split()]}
+    root = {i: i for i, _ in rows}
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    ids = sorted(root)
+    for n, i in enumerate(ids):
+        for j in ids[:n]:
+            common = len(sets[i] & sets[j])
+            if (fps[i] ^ fps[j]).bit_count() <= 2 or common >= 0.8 * (len(sets[i]) + len(sets[j]) - common):
+                a, b = sorted((find(i), find(j)))
+                root[b] = a
+    return {i for i in ids if find(i) == i}
+
+
+def test_near_copies(spark):
+    rng = random.Random(1)
+    rows = []
+    for g in range(12):
+        ws = [f"w{rng.randrange(10_000)}" for _ in range(rng.choice([60, 300]))]
+        for c in range(8):
+            new = list(ws)
+            for _ in range(rng.choice([0, 1, 2, 5, 12])):
+                new[rng.randrange(len(new))] = f"x{rng.randrange(10_000)}"
+            rows.append((g * 8 + c, " ".join(new)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    for rule in (SimilarityRule(), SimilarityRule(block=3)):
+        assert {r.doc_id for r in one_of_each_group(docs, similarity=rule).collect()} == brute_survivors(rows)
+    only = {i for i, _, c in brute_components([(i, brute_fingerprint(t)) for i, t in rows]) if i == c}
+    assert {r.doc_id for r in one_of_each_group(docs, similarity=None).collect()} == only
+
+
 def test_stages(spark, sf, odd_docs):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     rules = RepetitionRules()
@@ -18,8 +58,7 @@ def test_stages(spark, sf, odd_docs):
     rows = [rows_of(f) for f in frames]
     kept = {i for i, t in rows[0] if not (q := brute_quality(t, rules))[5] and q[6] <= rules.max_covered_share * q[0]}
     assert {i for i, _ in rows[1]} <= kept and len(kept) - len(rows[1]) <= 3  # the longest repeat may still reject a few
-    groups = brute_components([(i, brute_fingerprint(t)) for i, t in rows[1]])
-    assert {i for i, _ in rows[2]} == {i for i, _, c in groups if i == c}
+    assert {i for i, _ in rows[2]} == brute_survivors(rows[1])
     bench = [(r.item_id, r.text) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
     assert sorted(rows[3]) == sorted((i, t) for i, t in rows[2] if not brute_contamination(t, bench)[-1])
     copies = {r.doc_id: r.copies for r in mixing.mix_report(frames[3]).collect()}
