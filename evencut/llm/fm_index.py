@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 
-from .suffix import suffix_array
+from .suffix import suffix_order
 
 
 class PackedBits:
@@ -32,7 +32,7 @@ class FMIndex:
 
     def __init__(self, symbols: np.ndarray, ends: np.ndarray, starts: np.ndarray, alphabet: int):
         n = len(symbols)
-        self.suffixes, _ = suffix_array(symbols, ends)
+        self.suffixes = suffix_order(symbols, ends)
         # 0 stands for "no symbol before" (a segment's first position)
         previous = np.where(self.suffixes > starts[self.suffixes], symbols[np.maximum(self.suffixes - 1, 0)] + 1, 0)
         self.first = np.append(0, np.cumsum(np.bincount(symbols, minlength=alphabet)))
@@ -60,15 +60,15 @@ class FMIndex:
         both = self._walk(np.concatenate([symbol, symbol]) + 1, np.concatenate([low, high]))
         return base + both[: len(low)], base + both[len(low) :]
 
-    def matches(self, symbols: np.ndarray, starts: np.ndarray, cap: int, least: int = 1) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    def matches(self, symbols: np.ndarray, starts: np.ndarray, cap: int, least: int = 1, ends: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Capped matching statistics of streamed segments, from right to left.
 
-        For each end position: the length, up to ``cap``, of the longest string ending there that occurs at least
+        For each end position (or only those of ``ends``; the others are left at 0): the length, up to ``cap``, of the longest string ending there that occurs at least
         ``least`` times in the index, and its interval. Symbols outside the alphabet (-1) match nothing.
         """
         n = len(symbols)
         length, low, high = np.zeros(n, np.int64), np.zeros(n, np.int64), np.zeros(n, np.int64)
-        live = np.flatnonzero(symbols >= 0)
+        live = np.flatnonzero(symbols >= 0) if ends is None else ends[symbols[ends] >= 0]
         lo, hi = self.first[symbols[live]], self.first[symbols[live] + 1]
         for step in range(1, cap + 1):
             ok = hi - lo >= least

@@ -73,3 +73,14 @@ SELECT d.doc_id, len(ws)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hit
        sha256(coalesce(ids, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(ws) AS contaminated
 FROM d LEFT JOIN c USING (r) LEFT JOIN t USING (r)
 """
+
+SQL["op9_fm_index_passages"] = r"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS ws FROM documents),
+w AS (SELECT r, doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS k FROM d),
+g AS (SELECT r, doc_id, k, string_agg(word, ' ') OVER (PARTITION BY r ORDER BY k ROWS BETWEEN CURRENT ROW AND 12 FOLLOWING) AS g,
+             count(*) OVER (PARTITION BY r ORDER BY k ROWS BETWEEN CURRENT ROW AND 12 FOLLOWING) AS n FROM w),
+m AS (SELECT g, min(doc_id) AS least FROM g WHERE n = 13 GROUP BY g),
+x AS (SELECT DISTINCT r, unnest(range(k, k + 13)) AS k FROM g JOIN m USING (g) WHERE n = 13 AND least < doc_id),
+kept AS (SELECT w.r, count(*) AS n, string_agg(word, ' ' ORDER BY w.k) AS t FROM w ANTI JOIN x ON x.r = w.r AND x.k = w.k GROUP BY w.r)
+SELECT doc_id, len(ws)::BIGINT AS n_words, (len(ws) - coalesce(n, 0))::BIGINT AS n_removed, sha256(coalesce(t, '')) AS kept_sha256 FROM d LEFT JOIN kept USING (r)
+"""

@@ -233,11 +233,11 @@ def search_shard(passages: list[bytes], least_doc: np.ndarray, most_doc: np.ndar
     owner = np.repeat(np.arange(len(words)), sizes)
     starts = (stop - sizes)[owner]
     index = FMIndex(symbols, stop[owner], starts, len(numbers))
-    length, low, high = index.matches(symbols, starts, window, least=2)
+    place = np.arange(len(symbols)) - window + 1 - starts
+    length, low, high = index.matches(symbols, starts, window, least=2, ends=np.flatnonzero(place >= 0))
     least = least_doc[owner]  # a window that stands nowhere else has its passage's documents
     found = np.flatnonzero(length >= window)
     least[found] = interval_minima(least_doc[owner][index.suffixes], low[found], high[found])
-    place = np.arange(len(symbols)) - window + 1 - starts
     ends = np.flatnonzero((place >= 0) & (least < most_doc[owner]))
     out: list[list[tuple[int, int, int]]] = [[] for _ in passages]
     if len(ends):

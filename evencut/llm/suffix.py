@@ -58,6 +58,11 @@ def doubling_ranks(symbols: np.ndarray, ends: np.ndarray) -> list[np.ndarray]:
     return levels
 
 
+def suffix_order(symbols: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Suffix array alone."""
+    return np.argsort(doubling_ranks(symbols, ends)[-1], kind="stable") if len(symbols) else np.zeros(0, np.int64)
+
+
 def suffix_array(symbols: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Suffix array, and the longest common prefix of each suffix with the one before it (0 for the first)."""
     n = len(symbols)

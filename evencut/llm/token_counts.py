@@ -109,10 +109,10 @@ class PieceCounter:
 
 def token_counts(docs: DataFrame, vocabulary: UnigramVocabulary) -> DataFrame:
     """One row for each row of ``docs`` (doc_id, text): n_tokens and best_score. Null and empty texts have no tokens, score 0."""
-    shared = docs.sparkSession.sparkContext.broadcast(vocabulary)
+    shared = docs.sparkSession.sparkContext.broadcast((vocabulary.pieces, vocabulary.byte_fallback, vocabulary.add_prefix))
 
     def run(batches):
-        solver = PieceCounter(shared.value)
+        solver = PieceCounter(UnigramVocabulary(*shared.value))
         for batch in batches:
             found = [solver.solve(t or "") for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([c for _, c in found], pa.int64()), pa.array([s for s, _ in found], pa.float64())], names=["doc_id", "n_tokens", "best_score"])
