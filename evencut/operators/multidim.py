@@ -39,6 +39,7 @@ def shares(weights: dict[int, float], total: int) -> dict[int, int]:
 def nested_splitters(df: DataFrame, x: str, y: str, kx: int, ky: int, budget: int | None = None, by: str = "rows") -> tuple[SplitterSet, DataFrame]:
     """The x set, and (px, ordinal, key, bound) rows of the optimal y set of each x part.
 
+    Each x part is solved in one task from its (y key, count) rows, so the distinct y keys of a part have to fit a task.
     With a ``budget``, that many y splitters are shared out by the parts' rows, distinct y keys or y range
     (``by``: rows, y_distinct, y_range) instead of ky each.
     """

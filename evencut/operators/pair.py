@@ -11,7 +11,7 @@ from ..model import PairSplitters, SplitterSet
 from . import costs
 from .cdf import key_frequencies, pair_cdf
 from .costs import Cost
-from .search import FAN_OUT, Effort
+from .search import FAN_OUT, Effort, Keys
 
 
 @dataclass
@@ -86,9 +86,9 @@ def optimum(ranks: PairRanks, k: int, cost: Cost) -> tuple[int, list[int]]:
 
 
 def _collected(cdf: DataFrame):
-    rows = cdf.orderBy("key").select("key", "n1", "n2").collect()
-    n1, n2 = (np.array([r[c] for r in rows], np.int64) for c in ("n1", "n2"))
-    return [r["key"] for r in rows], n1, n2, _ranks(n1, n2)
+    rows = cdf.orderBy("key").select("key", "n1", "n2").toArrow()
+    n1, n2 = (rows.column(c).to_numpy().astype(np.int64) for c in ("n1", "n2"))
+    return Keys(rows.column("key")), n1, n2, _ranks(n1, n2)
 
 
 def _named(cost: str | Cost) -> Cost:

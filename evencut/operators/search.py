@@ -7,9 +7,12 @@ this: all keys on the driver; exact with a few anchors a round; one round with a
 
 from __future__ import annotations
 
+from collections.abc import Sequence
 from dataclasses import dataclass, field
+from typing import Any
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -100,12 +103,26 @@ def ranks_of(counts: np.ndarray) -> Ranks:
     return Ranks(hi - counts, hi, int(hi[-1]) if len(hi) else 0)
 
 
-def local_keys(frequencies: DataFrame) -> tuple[Ranks, list]:
-    """All keys in Spark's order and their ranks; the driver never compares keys itself."""
-    rows = frequencies.orderBy("key").collect()
-    ranks = ranks_of(np.array([r["cnt"] for r in rows], np.int64))
-    ranks.effort.rows += len(rows)
-    return ranks, [r["key"] for r in rows]
+class Keys(Sequence):
+    """Keys by ordinal, kept as an Arrow column; only those that are asked for become Python values."""
+
+    def __init__(self, column: pa.ChunkedArray):
+        self.column = column
+
+    def __len__(self) -> int:
+        return len(self.column)
+
+    def __getitem__(self, j: int) -> Any:
+        value = self.column[int(j)].as_py()
+        return tuple(value.values()) if isinstance(value, dict) else value
+
+
+def local_keys(frequencies: DataFrame) -> tuple[Ranks, Keys]:
+    """All keys in Spark's order and their ranks, as two Arrow columns; the driver never compares keys itself."""
+    rows = frequencies.orderBy("key").select("key", "cnt").toArrow()
+    ranks = ranks_of(rows.column("cnt").to_numpy().astype(np.int64))
+    ranks.effort.rows += rows.num_rows
+    return ranks, Keys(rows.column("key"))
 
 
 def optimum(ranks: Ranks, k: int, min_bound: int = 0) -> tuple[int, list[int]]:

@@ -217,3 +217,22 @@ def test_profiles(spark):
     zipf = tables.numbers(spark, 40_000, key=distributions.zipf("i", 2048, distributions.SPARK))
     heavy = optimal_splitters(zipf, "key", 511)
     assert measures.largest_equal_over_bound(heavy) > 3 and measures.equality_mass(heavy) > 0.25
+
+
+def test_stream_counts_and_late_rows(spark, tmp_path):
+    from evencut.streaming import counts
+
+    base = datetime.datetime(2024, 1, 1)
+    batches = [[(base + datetime.timedelta(hours=h), h % 5) for h in range(0, 10)], [(base + datetime.timedelta(hours=h), h % 5) for h in (30, 31, 2)], [(base + datetime.timedelta(hours=h), h % 5) for h in (60, 3)]]
+    one = optimal_splitters(spark.createDataFrame([(i % 5,) for i in range(20)], "user long"), "user", 2)
+    for i, rows in enumerate(batches):
+        spark.createDataFrame(rows, "ts timestamp_ntz, user long").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        events = tables.stream(spark, str(tmp_path / "in"), "ts timestamp_ntz, user long")
+        out = counts.windowed(events, "user", one, "1 day")
+        out.writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "state")).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+        del i
+    got = {}
+    for r in spark.read.parquet(str(tmp_path / "out")).collect():
+        got[r.start] = got.get(r.start, 0) + r.cnt
+    # the row of hour 3 comes when the watermark is past its window, the one of hour 2 may still be counted with it or not
+    assert got[base] in (10, 11) and got[base + datetime.timedelta(days=1)] == 2
