@@ -376,20 +376,29 @@ def _alike(sets: list[np.ndarray], least: float) -> list[tuple[int, int]]:
     owner = np.repeat(np.arange(len(sets)), sizes)
     values, flat = np.unique(flat, return_inverse=True)
     order = np.argsort(flat, kind="stable")
-    holders, first = owner[order], np.append(0, np.cumsum(np.bincount(flat, minlength=len(values))))
+    value, holders = flat[order], owner[order]
+    first = np.append(0, np.cumsum(np.bincount(value, minlength=len(values))))
     starts = np.cumsum(sizes) - sizes
-    new, out = np.ones(len(sets), bool), []
+    new, out, left, posted = np.ones(len(sets), bool), [], len(sets), len(sets)
     for i in range(len(sets)):
         if not new[i]:
             continue
         new[i] = False
+        left -= 1
         wave = [i]
-        while wave:
+        while wave and left:
             j = wave.pop()
+            if left < posted / 2:  # postings of texts that are placed already only cost time
+                keep = new[holders]
+                value, holders, posted = value[keep], holders[keep], left
+                first = np.append(0, np.cumsum(np.bincount(value, minlength=len(values))))
             own = flat[starts[j] : starts[j] + sizes[j]]
-            common = np.bincount(np.concatenate([holders[first[v] : first[v + 1]] for v in own]), minlength=len(sets))
+            a, n = first[own], first[own + 1] - first[own]
+            at = np.repeat(a - np.cumsum(n) + n, n) + np.arange(n.sum())
+            common = np.bincount(holders[at], minlength=len(sets))
             near = np.flatnonzero(new & (common >= least * (sizes + sizes[j] - common) - 1e-9))
             new[near] = False
+            left -= len(near)
             out += [(int(k), j) for k in near]
             wave += near.tolist()
     return out
