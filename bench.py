@@ -60,7 +60,7 @@ def main() -> None:
 
     for name in ("partkey", "w3", "w4", "w5", "w6", "linenumber", "orderkey"):
         # each row several times, with a payload of its row number, to have some millions of rows
-        rows = COLUMNS[name].frame(spark, SF).crossJoin(spark.range(COPIES).withColumnRenamed("id", "copy")).withColumn("payload", F.monotonically_increasing_id()).drop("copy").cache()
+        rows = COLUMNS[name].frame(spark, SF).crossJoin(spark.range(COPIES).withColumnRenamed("id", "copy")).withColumn("payload", F.monotonically_increasing_id()).drop("copy").repartition(int(CPUS)).cache()
         facts[f"rows_{name}"] = rows.count()
         one = search.optimal_splitters(rows, "key", K)
         cut = ranges.range_splitters(rows, "key", 2 * K + 1)

@@ -13,6 +13,13 @@ from pyspark.sql import types as T
 
 from ..model import SplitterSet
 
+try:  # Spark 4 searches sorted arrays inside generated code
+    from pyspark.sql.internal import InternalFunction
+
+    _binary_search = InternalFunction.array_binary_search
+except (ImportError, AttributeError):
+    _binary_search = None
+
 #: Up to so many splitters a nested CASE stays inside the code generator's limits.
 MAX_CASE = 31
 #: Integer splitters beyond this number become one folded string instead of a literal each.
@@ -40,16 +47,34 @@ def padded(keys: Sequence[Any]) -> tuple[list[Any], int]:
     return [*keys, *[keys[-1]] * ((1 << depth) - 1 - len(keys))] if keys else [], depth
 
 
-def position(col: Column, keys: Sequence[Any], kind: T.DataType) -> Column:
-    """Number of splitters at or below a key, by a halving search of fixed depth."""
-    if not keys:
-        return F.lit(0)
+def _quick(kind: T.DataType) -> bool:
+    """Keys of fixed width are searched in generated code; for others the search carries a comparator, which no two plans share."""
+    return _binary_search is not None and isinstance(kind, T.NumericType | T.DatetimeType) and not isinstance(kind, T.DecimalType)
+
+
+def _plain(col: Column, kind: T.DataType) -> Column:
+    """Both zeros of floating-point keys are one key."""
+    return col + F.lit(0.0).cast(kind) if isinstance(kind, T.DoubleType | T.FloatType) else col
+
+
+def _halving(col: Column, keys: Sequence[Any], kind: T.DataType) -> Column:
+    """Number of splitters at or below a key, by a halving search of fixed depth in higher-order functions."""
     array = key_array(keys, kind)
     steps = F.array(*[F.lit(1 << b) for b in range(len(keys).bit_length() - 1, -1, -1)])
     # beyond the end `get` gives NULL, and the comparison then keeps the position
     return F.aggregate(steps, F.lit(0), lambda at, step: F.when(F.get(array, at + step - 1) <= col, at + step).otherwise(at))
 
 
+def position(col: Column, keys: Sequence[Any], kind: T.DataType) -> Column:
+    """Number of splitters at or below a key."""
+    if not keys:
+        return F.lit(0)
+    if not _quick(kind):
+        return _halving(col, keys, kind)
+    found = _binary_search(key_array(keys, kind), _plain(col, kind))
+    return F.when(found >= 0, found + 1).otherwise(-(found + 1))
+
+
 def _case(col: Column, keys: Sequence[Any], kind: T.DataType, low: int, high: int) -> Column:
     if low == high:
         return F.lit(2 * low)
@@ -77,8 +102,8 @@ def _arrow(col: Column, keys: Sequence[Any]) -> Column:
     return find(col)
 
 
-def partition_id(col: Column, splitters: SplitterSet | tuple[Sequence[Any], T.DataType], method: str = "hof") -> Column:
-    """Part number of a key column; ``method`` is hof (any orderable type), case (few splitters), arrow (numbers) or linear (tests)."""
+def partition_id(col: Column, splitters: SplitterSet | tuple[Sequence[Any], T.DataType], method: str = "search") -> Column:
+    """Part number of a key column. ``method``: search (generated code for keys of fixed width), hof (higher-order functions, any type), case (few splitters), arrow (numbers) or linear (tests)."""
     keys, kind = (splitters.keys, splitters.key_type) if isinstance(splitters, SplitterSet) else splitters
     if method == "arrow":
         return _arrow(col, keys)
@@ -90,8 +115,12 @@ def partition_id(col: Column, splitters: SplitterSet | tuple[Sequence[Any], T.Da
         found = _linear(col, keys, kind)
     elif not keys:
         found = F.lit(0)
-    else:
+    elif method == "hof" or not _quick(kind):
         # one search gives the place and, by comparing the key found there, the equality
         array = key_array(keys, kind)
-        found = F.aggregate(F.array(position(col, keys, kind)), F.lit(0), lambda _, at: 2 * at - F.when(F.get(array, at - 1) == col, 1).otherwise(0))
+        found = F.aggregate(F.array(_halving(col, keys, kind)), F.lit(0), lambda _, at: 2 * at - F.when(F.get(array, at - 1) == col, 1).otherwise(0))
+    else:
+        # a place of 0 or more is a hit; else it is -1 - (splitters below the key)
+        at = _binary_search(key_array(keys, kind), _plain(col, kind))
+        found = F.when(at >= 0, 2 * at + 1).otherwise(-2 * (at + 1))
     return F.when(col.isNull(), F.lit(-1)).otherwise(found).cast("int")

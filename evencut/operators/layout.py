@@ -20,8 +20,9 @@ class Slots:
     total: int
 
     def column(self, pid: Column, row: Column) -> Column:
-        first, spread = F.array(*map(F.lit, self.first)), F.array(*map(F.lit, self.spread))
-        inside = F.pmod(row, F.get(spread, pid).cast("long")).cast("int")
+        first, spread = (F.split(F.lit(",".join(map(str, x))), ",").cast("array<int>") for x in (self.first, self.spread))
+        wide = F.get(spread, pid)
+        inside = F.when(wide > 1, F.pmod(row, wide.cast("long")).cast("int")).otherwise(0) if max(self.spread, default=1) > 1 else F.lit(0)
         return F.when(pid < 0, F.lit(self.total - 1)).otherwise(F.get(first, pid) + inside).cast("int")
 
 

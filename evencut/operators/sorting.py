@@ -6,6 +6,7 @@ from typing import Any
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..model import SplitterSet
 from .assign import partition_id
@@ -15,10 +16,13 @@ from .layout import partition
 def partition_sort(df: DataFrame, key: str | Column, splitters: SplitterSet, target_rows: int | None = None) -> DataFrame:
     """Globally ordered rows, rows without a key last: placed once, then sorted inside each task.
 
-    Rows of a single-key part are in order as they are, so their sort key is left empty.
+    Keys of fixed width are sorted by radix, whatever their part. Of other types, rows of a single-key part are in
+    order as they are: their sort key is left empty, so no two of them are compared in full.
     """
     column = F.col(key) if isinstance(key, str) else key
     placed = partition(df, column, splitters, target_rows)
+    if isinstance(splitters.key_type, T.NumericType | T.DatetimeType) and not isinstance(splitters.key_type, T.DecimalType):
+        return placed.sortWithinPartitions(column)  # slots follow the order of the parts, and parts that of the keys
     return placed.sortWithinPartitions("pid", F.when(F.col("pid") % 2 == 0, column))
 
 

@@ -164,7 +164,7 @@ def _effort(s, sf):
 
 for _c in ("partkey", "quantity", "brand", "shipdate", "w3"):
     add(f"partition_id_{_c}", lambda s, sf, c=C[_c]: c.frame(s, sf).groupBy(assign.partition_id(F.col("key"), c.best(s, sf, 7)).alias("pid")).agg(F.count("*").alias("cnt"), F.min("key").alias("least"), F.max("key").alias("most")), f"WITH RECURSIVE {t.chosen(C[_c].source, 7)} SELECT {t.pid('key')} AS pid, count(*) AS cnt, min(key) AS least, max(key) AS most FROM s_src, s_a GROUP BY ALL")
-for _m in ("case", "arrow", "linear"):
+for _m in ("hof", "case", "arrow", "linear"):
     add(f"partition_id_{_m}", lambda s, sf, m=_m: C["partkey"].frame(s, sf).groupBy(assign.partition_id(F.col("key"), C["partkey"].best(s, sf, 7), m).alias("pid")).agg(F.count("*").alias("cnt")), f"WITH RECURSIVE {t.chosen(C['partkey'].source, 7)} SELECT {t.pid('key')} AS pid, count(*) AS cnt FROM s_src, s_a GROUP BY ALL")
 
 
@@ -307,13 +307,14 @@ def _w3_lines(s, sf):
 
 
 _W3_LINES = f"SELECT *, {C['w3'].duck} AS key FROM lineitem"
+#: Aggregates are built when a query runs: a session need not exist when this module is imported.
 _AGGS = {
-    "sum": ({"total": F.sum("l_linenumber"), "cnt": F.count("*")}, "sum(l_linenumber)::BIGINT AS total, count(*) AS cnt"), "avg": ({"mean": F.avg("l_linenumber"), "least": F.min("l_shipdate")}, "avg(l_linenumber) AS mean, min(l_shipdate) AS least"),
-    "distinct": ({"flags": F.countDistinct("l_returnflag", "l_linestatus"), "most": F.max("l_extendedprice")}, "count(DISTINCT (l_returnflag, l_linestatus)) AS flags, max(l_extendedprice) AS most"),
+    "sum": (lambda: {"total": F.sum("l_linenumber"), "cnt": F.count("*")}, "sum(l_linenumber)::BIGINT AS total, count(*) AS cnt"), "avg": (lambda: {"mean": F.avg("l_linenumber"), "least": F.min("l_shipdate")}, "avg(l_linenumber) AS mean, min(l_shipdate) AS least"),
+    "distinct": (lambda: {"flags": F.countDistinct("l_returnflag", "l_linestatus"), "most": F.max("l_extendedprice")}, "count(DISTINCT (l_returnflag, l_linestatus)) AS flags, max(l_extendedprice) AS most"),
 }
 for _n, (_a, _q) in _AGGS.items():
-    add(f"split_agg_{_n}", lambda s, sf, a=_a: aggregate.split_aggregate(_w3_lines(s, sf), "key", C["w3"].best(s, sf, 7), a), f"SELECT key, {_q} FROM ({_W3_LINES}) GROUP BY key")
-    add(f"grouped_agg_{_n}", lambda s, sf, a=_a: baselines.grouped_aggregate(_w3_lines(s, sf), "key", a), f"SELECT key, {_q} FROM ({_W3_LINES}) GROUP BY key")
+    add(f"split_agg_{_n}", lambda s, sf, a=_a: aggregate.split_aggregate(_w3_lines(s, sf), "key", C["w3"].best(s, sf, 7), a()), f"SELECT key, {_q} FROM ({_W3_LINES}) GROUP BY key")
+    add(f"grouped_agg_{_n}", lambda s, sf, a=_a: baselines.grouped_aggregate(_w3_lines(s, sf), "key", a()), f"SELECT key, {_q} FROM ({_W3_LINES}) GROUP BY key")
 _PARTED = f"WITH RECURSIVE {t.chosen(C['w3'].source, 7)}, d AS (SELECT {t.pid('key')} AS pid FROM s_src, s_a), e AS (SELECT pid, CASE WHEN pid % 2 = 1 THEN 'eq' ELSE 'open' END AS kind FROM d)"
 add("rollup_kind_pid", lambda s, sf: aggregate.by_part(C["w3"].frame(s, sf), "key", C["w3"].best(s, sf, 7)).rollup("kind", "pid").agg(F.count("*").alias("cnt")), f"{_PARTED} SELECT kind, pid, count(*) AS cnt FROM e GROUP BY ROLLUP (kind, pid)")
 

@@ -73,7 +73,7 @@ class Bench:
 
     def rows(self, key: str) -> DataFrame:
         """16 bytes a row: the key and a payload, each row of the table several times, in memory."""
-        df = self.lines.select(F.expr(key).cast("long").alias("key")).crossJoin(self.spark.range(self.copies)).select("key", F.col("id").alias("payload")).cache()
+        df = self.lines.select(F.expr(key).cast("long").alias("key")).crossJoin(self.spark.range(self.copies)).select("key", F.col("id").alias("payload")).repartition(self.tasks).cache()
         df.count()
         return df
 

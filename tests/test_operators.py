@@ -42,8 +42,8 @@ def test_example(spark):
 def test_partition_id_methods(spark, values, kind):
     df = tables.literal(spark, values * 3, kind)
     one = optimal_splitters(df, "key", 3, count_nulls=True)
-    ids = {m: sorted(r[0] for r in df.select(partition_id(F.col("key"), one, m)).collect()) for m in ("hof", "case", "linear")}
-    assert ids["hof"] == ids["case"] == ids["linear"]
+    ids = {m: sorted(r[0] for r in df.select(partition_id(F.col("key"), one, m)).collect()) for m in ("search", "hof", "case", "linear")}
+    assert ids["search"] == ids["hof"] == ids["case"] == ids["linear"]
     counts = [ids["hof"].count(p) for p in range(2 * one.m + 1)]
     assert tuple(counts) == one.counts and ids["hof"].count(-1) == one.nulls
     if kind == "long":

@@ -19,3 +19,11 @@ def test_query(spark, sf, duck, name):
 def test_entry(spark):
     out = entry.entry(spark)
     assert out.count() == 15 and set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_import_without_session():
+    import subprocess
+    import sys
+
+    code = "import __spark_entry__ as e; print(len(e.queries()), len(e.oracle_sql()))"
+    assert subprocess.run([sys.executable, "-c", code], capture_output=True, check=False, cwd=entry.ROOT).returncode == 0
