@@ -73,7 +73,7 @@ def fingerprints(docs: DataFrame, rule: SimHashRule = SimHashRule()) -> DataFram
             parts, start, held = [], 0, 0
             for i, t in enumerate(texts):  # few megabytes at a time, or one text
                 held += len(t)
-                if held > 4_000_000 or i + 1 == len(texts):
+                if held > 1_500_000 or i + 1 == len(texts):
                     parts.append(fingerprint_values(texts[start : i + 1], rule))
                     start, held = i + 1, 0
             fp = np.concatenate(parts) if parts else np.zeros(0, np.uint64)

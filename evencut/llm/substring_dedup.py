@@ -26,19 +26,28 @@ from .suffix import WordIds
 
 @dataclass(frozen=True)
 class PassageRule:
-    """``hot_documents``: anchors in more documents route their windows singly. ``shard_words``: words that an index holds about."""
+    """``hot_documents``: anchors in more documents route their windows singly. ``shard_words``: words that an index holds about.
+
+    ``held_passages``: passages whose content a task keeps to tell it once; ``held_words``: words whose hashes it remembers.
+    """
 
     window: int = 13
     anchor: int = 5
     hot_documents: int = 20_000
-    shard_words: int = 400_000
+    shard_words: int = 250_000
+    held_passages: int = 25_000
+    held_words: int = 150_000
 
 
 class _Hashes(dict):
     """64-bit hashes of words, kept for the words of a task's recent batches."""
 
+    def __init__(self, most: int):
+        super().__init__()
+        self.most = most
+
     def __missing__(self, word):
-        if len(self) > 1_000_000:
+        if len(self) >= self.most:
             self.clear()
         self[word] = value = xxhash.xxh64_intdigest(word)
         return value
@@ -80,7 +89,7 @@ def _hashed(texts: list[bytes], memo: _Hashes) -> tuple[list[list[bytes]], np.nd
     return words, sizes, np.fromiter((get(w) for ws in words for w in ws), np.uint64, int(sizes.sum()))
 
 
-def _groups(texts: list[bytes], most: int = 3_000_000) -> list[tuple[int, int]]:
+def _groups(texts: list[bytes], most: int = 1_500_000) -> list[tuple[int, int]]:
     """Slices of a batch of a few megabytes, or of one text."""
     out, start, held = [], 0, 0
     for i, t in enumerate(texts):
@@ -95,7 +104,7 @@ def document_anchors(docs: DataFrame, rule: PassageRule) -> DataFrame:
     """Distinct (anchor, h) of the texts in (h, text) rows, h being the text's hash: copies of a text count as one."""
 
     def run(batches):
-        memo = _Hashes()
+        memo = _Hashes(rule.held_words)
         for batch in batches:
             ids, texts = batch.column(0).to_numpy(zero_copy_only=False), [t or b"" for t in text_bytes(batch.column(1))]
             for s, e in _groups(texts):
@@ -162,11 +171,11 @@ _PASSAGES = "doc_id long, start long, shard_key long, id long, words string, lea
 
 
 def _passages(joined: DataFrame, rule: PassageRule) -> DataFrame:
-    """Occurrences (doc_id, start, shard_key, id) of all passages with shared anchors and, once for each task, each passage's
+    """Occurrences (doc_id, start, shard_key, id) of all passages with shared anchors and, about once for each task, each passage's
     content (shard_key, id, words, least, most); ``joined`` has doc_id, text, anchors and hot."""
 
     def run(batches):
-        memo = _Hashes()
+        memo = _Hashes(rule.held_words)
         width = rule.window
         contents: dict[tuple[int, int], list] = {}
 
@@ -216,9 +225,10 @@ def _passages(joined: DataFrame, rule: PassageRule) -> DataFrame:
                         else:
                             seen[1], seen[2] = min(seen[1], doc), max(seen[2], doc)
                 yield told(out, [])
-        known = list(contents.items())
-        for a in range(0, len(known), 20_000):
-            yield told(((), (), (), ()), known[a : a + 20_000])
+                if len(contents) >= rule.held_passages:
+                    yield told(((), (), (), ()), list(contents.items()))
+                    contents.clear()
+        yield told(((), (), (), ()), list(contents.items()))
 
     return joined.mapInArrow(run, _PASSAGES)
 
