@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, pick
+from .common import durable, pick, slices
 
 #: The kinds in the order of the report.
 KINDS = ("email", "ip", "card", "phone")
@@ -124,7 +124,7 @@ def _extracted(docs: DataFrame, rule: ContextRule) -> DataFrame:
         def instance(x: str) -> int:
             return xxhash.xxh64_intdigest(x) - (1 << 63)
 
-        for batch in batches:
+        for batch in slices(batches):
             rows = []
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 text = text or ""

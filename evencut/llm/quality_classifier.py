@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import IS_BLANK, IS_START, byte_class, byte_totals, durable, pick, text_bytes
+from .common import IS_BLANK, IS_START, byte_class, byte_totals, durable, pick, slices, text_bytes
 
 FEATURES = (
     "log_words", "mean_word", "symbols", "upper", "digits", "sentence_marks", "exclaims", "bars", "lines", "distinct_words",
@@ -70,7 +70,7 @@ def document_features(docs: DataFrame) -> DataFrame:
     """(doc_id, features array<double>) for each row of ``docs`` (doc_id, text); null texts count as empty."""
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches):
             texts = [t or b"" for t in text_bytes(batch.column(1))]
             x = features_of(texts) if texts else np.zeros((0, len(FEATURES)))
             flat = pa.array(x.ravel())

@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import durable, pick, text_bytes
+from .common import durable, pick, slices, text_bytes
 
 BITS = 64
 
@@ -68,7 +68,7 @@ def fingerprints(docs: DataFrame, rule: SimHashRule = SimHashRule()) -> DataFram
     """(doc_id, fp) for each row of ``docs`` (doc_id, text); fp is the fingerprint as a signed long. Null and empty texts: 0."""
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches):
             texts = [t or b"" for t in text_bytes(batch.column(1))]
             parts, start, held = [], 0, 0
             for i, t in enumerate(texts):  # few megabytes at a time, or one text
@@ -357,7 +357,7 @@ def _text_keys(docs: DataFrame, rule: SimilarityRule) -> DataFrame:
     """(node, key) of all texts with a word; ``docs``: node, text."""
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches):
             nodes, keys = [], []
             for node, t in zip(batch.column(0).to_pylist(), text_bytes(batch.column(1)), strict=True):
                 shingles = _shingle_set(t or b"", rule.words)

@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, pick, text_bytes
+from .common import durable, pick, slices, text_bytes
 from .fm_index import FMIndex, interval_minima
 from .suffix import WordIds
 
@@ -105,7 +105,7 @@ def document_anchors(docs: DataFrame, rule: PassageRule) -> DataFrame:
 
     def run(batches):
         memo = _Hashes(rule.held_words)
-        for batch in batches:
+        for batch in slices(batches):
             ids, texts = batch.column(0).to_numpy(zero_copy_only=False), [t or b"" for t in text_bytes(batch.column(1))]
             for s, e in _groups(texts):
                 _, sizes, hashes = _hashed(texts[s:e], memo)
@@ -185,7 +185,7 @@ def _passages(joined: DataFrame, rule: PassageRule) -> DataFrame:
             words = pa.array([None] * n + [v[0] for _, v in known], pa.binary()).cast(pa.string())
             return pa.RecordBatch.from_arrays([*first, words, *[pa.array([None] * n + [v[i] for _, v in known], pa.int64()) for i in (1, 2)]], names=[c.split()[0] for c in _PASSAGES.split(", ")])
 
-        for batch in batches:
+        for batch in slices(batches):
             ids, texts = batch.column(0).to_pylist(), [t or b"" for t in text_bytes(batch.column(1))]
             lists, hots = batch.column(2), batch.column(3)
             for s, e in _groups(texts):
@@ -321,7 +321,7 @@ def _cut(docs: DataFrame, rule: PassageRule, columns: str, make) -> DataFrame:
     names = [c.split()[0] for c in columns.split(", ")]
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches):
             ids, texts = batch.column(0).to_pylist(), text_bytes(batch.column(1))
             firsts, stops = batch.column(2), batch.column(3)
             rows = []

@@ -17,7 +17,7 @@ import ahocorasick
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import pick
+from .common import pick, slices
 
 #: The mark that stands for a blank, and what an unknown character scores below the worst piece.
 BLANK_MARK, UNKNOWN_PENALTY = "▁", 10.0
@@ -113,7 +113,7 @@ def token_counts(docs: DataFrame, vocabulary: UnigramVocabulary) -> DataFrame:
 
     def run(batches):
         solver = PieceCounter(UnigramVocabulary(*shared.value))
-        for batch in batches:
+        for batch in slices(batches):
             found = [solver.solve(t or "") for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([c for _, c in found], pa.int64()), pa.array([s for s, _ in found], pa.float64())], names=["doc_id", "n_tokens", "best_score"])
 
