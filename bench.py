@@ -39,7 +39,7 @@ def main() -> None:
     times: dict[str, float] = {}
     facts: dict[str, float] = {}
 
-    def timed(name: str, run, repeat: int = 3) -> None:
+    def timed(name: str, run, repeat: int = 2) -> None:
         run()
         spans = []
         for _ in range(repeat):
@@ -58,7 +58,7 @@ def main() -> None:
         timed(f"splitters_{name}", lambda n=name: COLUMNS[n].best(spark, SF, K))
     timed("key_cdf", lambda: consume(cdf.key_cdf(COLUMNS["orderkey"].frame(spark, SF), "key")))
 
-    for name in ("partkey", "w3", "w4", "w5", "w6", "linenumber", "orderkey"):
+    for name in ("partkey", "w3", "w5", "linenumber"):
         # each row several times, with a payload of its row number, to have some millions of rows
         rows = COLUMNS[name].frame(spark, SF).crossJoin(spark.range(COPIES).withColumnRenamed("id", "copy")).withColumn("payload", F.monotonically_increasing_id()).drop("copy").repartition(int(CPUS)).cache()
         facts[f"rows_{name}"] = rows.count()
