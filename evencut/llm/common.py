@@ -17,6 +17,8 @@ BLANK_WORD = r"[^\x20\x09-\x0D]+"
 #: ASCII letters and digits and all of non-ASCII: the contract's class, as two tests that Java's engine answers by table.
 ALNUM_WORD = r"[\p{Alnum}[^\p{ASCII}]]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+#: The same fold for UTF-8 bytes, where bytes below 128 stand for ASCII alone.
+FOLD_BYTES = bytes.maketrans(UPPER.encode(), LOWER.encode())
 
 
 def pick(docs: DataFrame, *names: str) -> DataFrame:

@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import durable, pick, slices, text_bytes
+from .common import FOLD_BYTES, durable, pick, slices, text_bytes
 
 BITS = 64
 
@@ -40,11 +40,11 @@ class SimHashRule:
 
 
 def fingerprint_values(texts: list[bytes], rule: SimHashRule) -> np.ndarray:
-    """uint64 fingerprints: a bit is 1 if it is set in over half of the shingle hashes; no word, no bit."""
+    """uint64 fingerprints: a bit is 1 if it is set in over half of the hashes of the shingles, A-Z folded; no word, no bit."""
     digest, seed, size = xxhash.xxh64_intdigest, rule.seed, rule.shingle_words
     hashes, counts = [], np.zeros(len(texts), np.int64)
     for i, t in enumerate(texts):
-        ws = t.split()
+        ws = t.translate(FOLD_BYTES).split()
         if not ws:
             continue
         if len(ws) <= size:

@@ -278,6 +278,17 @@ def test_simhash(odd_docs, no_docs, small_docs, limit):
     assert simhash.one_of_each_group(odd_docs, rule).columns == odd_docs.columns
 
 
+def test_simhash_folds_ascii_capitals(spark, odd_docs, small_docs):
+    text = "the quick brown fox jumps over a lazy dog and naïve élan near the old mill"
+    rows = [(1, text), (2, text.translate({v: k for k, v in FOLD.items()})), (3, "The " + text[4:]), (4, text.upper()), (5, "Z"), (6, "z")]
+    for docs in (spark.createDataFrame(rows, "doc_id long, text string"), odd_docs, small_docs):
+        want = brute_components([(i, brute_fingerprint((t or "").translate(FOLD))) for i, t in rows_of(docs)])
+        assert Counter(map(tuple, simhash.simhash_report(docs).collect())) == want
+    got = {r.doc_id: r for r in simhash.simhash_report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert [got[i].component_id for i in (1, 2, 3, 5, 6)] == [1, 1, 1, 5, 5]
+    assert got[4].fingerprint != got[1].fingerprint  # letters beyond ASCII stay as they are
+
+
 @pytest.mark.parametrize("limit", [4096, 20])
 def test_simhash_clusters(spark, limit):
     rng = random.Random(9)
