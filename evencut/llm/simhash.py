@@ -330,7 +330,7 @@ class SimilarityRule:
 
 
 def _shingle_set(text: bytes, words: int) -> np.ndarray:
-    ws = text.split()
+    ws = text.translate(FOLD_BYTES).split()
     if not ws:
         return np.zeros(0, np.uint64)
     parts = [ws] if len(ws) < words else list(zip(*(ws[k:] for k in range(words)), strict=False))

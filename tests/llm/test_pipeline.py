@@ -6,7 +6,7 @@ from collections import Counter
 import corpus_pipeline
 from evencut.llm import mixing
 from evencut.llm.quality_rules import RepetitionRules
-from evencut.llm.simhash import SimilarityRule, one_of_each_group
+from evencut.llm.simhash import SimilarityRule, _shingle_set, one_of_each_group
 from tests.llm.test_operators import brute_components, brute_contamination, brute_fingerprint, brute_quality, jump, rows_of
 
 
@@ -48,6 +48,18 @@ def test_near_copies(spark):
     assert {r.doc_id for r in one_of_each_group(docs, similarity=None).collect()} == only
 
 
+def test_near_copies_in_capitals(spark):
+    rng = random.Random(2)
+    base = [" ".join(f"w{rng.randrange(10_000)} part" for _ in range(60)) for _ in range(4)]
+    rows = [(g * 10 + c, t) for g, b in enumerate(base) for c, t in enumerate((b, b.upper(), b.title()))]
+    # one word of a copy in capitals changed
+    rows += [(g * 10 + 3, " ".join(w if k != 40 else "other" for k, w in enumerate(b.upper().split()))) for g, b in enumerate(base)]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    assert sorted(r.doc_id for r in corpus_pipeline.near_duplicates(spark, docs, "").collect()) == [0, 10, 20, 30]
+    a, b = (_shingle_set(t.encode(), 5) for t in (base[0], base[0].upper()))
+    assert a.tolist() == b.tolist()
+
+
 def test_stages(spark, sf, odd_docs):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     rules = RepetitionRules()
