@@ -1,6 +1,6 @@
 """Licence scans with a positional index of rare words.
 
-Each template word has postings (template, offset). Of the licence words in a file the rarest of the corpus are
+The rarest words of each template's key phrase have postings (template, offset). All of them in a file are
 looked up; postings that agree on the relative position place a template in the file; its mandatory key phrase is
 then verified at that place and the rest of the template is compared word by word.
 """
@@ -35,13 +35,12 @@ TEMPLATES = {
 
 @dataclass(frozen=True)
 class LicenceRule:
-    """``rarest``: words of a file that are looked up. ``min_agreeing``: of them, at one relative position. ``min_match``: share of the template's words there.
+    """``min_agreeing``: looked-up words at one relative position. ``min_match``: share of the template's words there.
 
-    Words in more than ``max_document_share`` of the documents are looked up only if they are one of the two rarest of a key phrase.
+    Looked up are the ``min_agreeing`` rarest words of every key phrase, however many of them a file has. As the key
+    phrase must stand whole in its place, no template that can be verified is left unplaced.
     """
 
-    rarest: int = 6
-    max_document_share: float = 0.2
     min_agreeing: int = 2
     min_match: float = 0.7
 
@@ -64,11 +63,9 @@ def document_shares(docs: DataFrame, templates: dict[str, tuple[str, str]] = TEM
     return {w: seen.get(w, 0) / max(1, n) for w in vocabulary}
 
 
-def lookup_words(shares: dict[str, float], rule: LicenceRule, templates: dict[str, tuple[str, str]] = TEMPLATES) -> list[str]:
-    """Words worth a lookup, the highest inverse document frequency first, ties by the word."""
-    rank = lambda w: (shares[w], w)
-    always = {w for _, _, _, phrase in _split(templates) for w in sorted(set(phrase), key=rank)[:2]}
-    return sorted((w for w in shares if shares[w] <= rule.max_document_share or w in always), key=rank)
+def lookup_words(shares: dict[str, float], rule: LicenceRule, templates: dict[str, tuple[str, str]] = TEMPLATES) -> list[list[str]]:
+    """For each template, in the order of labels, the words of its key phrase of the highest inverse document frequency, ties by the word."""
+    return [sorted(set(phrase), key=lambda w: (shares[w], w))[: rule.min_agreeing] for _, _, _, phrase in _split(templates)]
 
 
 def _count(text: Column, phrase: str) -> Column:
@@ -86,10 +83,10 @@ def licence_report(docs: DataFrame, rule: LicenceRule = LicenceRule(), templates
     A null or empty text has no words and no labels, score 0. A base place scores 1, else the score is the
     matched share of the best template that was placed and verified.
     """
-    ranked = lookup_words(document_shares(docs, templates), rule, templates)
     split = _split(templates)
-    postings = F.array(*[F.struct(F.lit(w).alias("word"), F.lit(t).alias("template"), F.lit(o).alias("offset")) for t, (_, words, _, _) in enumerate(split) for o, w in enumerate(words)])
-    by_rank = F.lit(ranked)
+    looked_up = lookup_words(document_shares(docs, templates), rule, templates)
+    postings = F.array(*[F.struct(F.lit(w).alias("word"), F.lit(t).alias("template"), F.lit(at + o).alias("offset")) for t, (_, _, at, phrase) in enumerate(split) for o, w in enumerate(phrase) if w in looked_up[t]])
+    known = F.lit(sorted({w for ws in looked_up for w in ws}))
     rows = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), alnum_words(F.col("text")).alias("words"))
     rows = rows.select("doc_id", "words", F.size("words").cast("long").alias("n_words"), F.concat(F.lit(" "), F.array_join("words", " "), F.lit(" ")).alias("norm"))
 
@@ -103,11 +100,9 @@ def licence_report(docs: DataFrame, rule: LicenceRule = LicenceRule(), templates
         lasts.append(F.when(has, F.col("n_words") - len(phrase.split()) - _word_number(F.substring_index("norm", f" {phrase} ", -1))))
         labels.append(F.when(has, F.lit(label)))
     # the rare-word index
-    known = F.array_intersect("words", by_rank)
-    chosen = F.slice(F.array_sort(F.transform(known, lambda w: F.array_position(by_rank, w))), 1, rule.rarest)
-    rows = rows.withColumn("_rare", F.transform(chosen, lambda r: F.get(by_rank, (r - 1).cast("int"))))
+    rows = rows.withColumn("_rare", F.array_intersect("words", known))
     places = F.filter(
-        F.transform(F.when(F.size("_rare") > 0, F.col("words")).otherwise(F.array().cast("array<string>")), lambda w, i: F.struct(w.alias("word"), i.alias("at"))),
+        F.transform(F.when(F.size("_rare") >= rule.min_agreeing, F.col("words")).otherwise(F.array().cast("array<string>")), lambda w, i: F.struct(w.alias("word"), i.alias("at"))),
         lambda s: F.array_contains("_rare", s["word"]),
     )
     rows = rows.withColumn("_places", places)

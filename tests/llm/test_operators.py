@@ -340,6 +340,29 @@ def test_licence_templates_are_found(spark):
     assert got[1] == ("mit-grant", 1.0) and got[2] == ("", 0.0) and got[3] == ("", 0.0)
 
 
+def brute_licences(text, templates=licences.TEMPLATES):
+    """Labels of all templates whose key phrase stands in its place and that match well enough, tried at every place."""
+    ws, out = ALNUM.findall(text.translate(FOLD)), set()
+    for label, (words, key) in templates.items():
+        words, key = words.split(), key.split()
+        at = next(i for i in range(len(words)) if words[i : i + len(key)] == key)
+        for k in range(len(ws)):
+            start = k - at
+            if ws[k : k + len(key)] == key and sum(0 <= start + o < len(ws) and ws[start + o] == w for o, w in enumerate(words)) >= 0.7 * len(words):
+                out.add(label)
+    return out
+
+
+def test_licences_of_a_bundle(spark, small_docs):
+    bundle = "\n\n".join(f"Part {i}. {text.capitalize()}." for i, (text, _) in enumerate(licences.TEMPLATES.values()))
+    rows = [(1, bundle)] + [(10 + i, text) for i, (text, _) in enumerate(licences.TEMPLATES.values())]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").unionByName(small_docs.select("doc_id", "text").filter("doc_id > 100"))
+    got = {r.doc_id: set(r.labels.split(",")) - set(r.base_labels.split(",")) - {""} for r in licences.licence_report(docs).collect()}
+    assert got[1] == set(licences.TEMPLATES)
+    for i, t in rows_of(docs):
+        assert got[i] == brute_licences(t or ""), i
+
+
 def brute_passages(items, width=13):
     first = {}
     for i, t in items:
