@@ -31,6 +31,20 @@ TEMPLATES = {
     "mpl-2-notice": ("subject to the terms of the mozilla public license v 2 0", "mozilla public license"),
     "unlicense-grant": ("this is free and unencumbered software released into the public domain", "unencumbered software"),
 }
+# short notices; one with a version has the version in its key phrase, so that another version is not taken for it
+for _label, _name, _versions in (
+    ("gpl", "gnu general public license", ("1", "2", "3")),
+    ("lgpl", "gnu lesser general public license", ("2 1", "3")),
+    ("agpl", "gnu affero general public license", ("1", "3")),
+):
+    TEMPLATES[f"{_label}-notice"] = (f"licensed under the {_name}", f"under the {_name}")
+    TEMPLATES |= {f"{_label}-{v.replace(' ', '.')}-notice": (f"licensed under the {_name} version {v}", f"under the {_name} version {v}") for v in _versions}
+for _label, _code, _name in (("cc-by", "cc by", "attribution"), ("cc-by-sa", "cc by sa", "attribution sharealike")):
+    for _v in ("1 0", "2 0", "2 5", "3 0", "4 0"):
+        TEMPLATES[f"{_label}-{_v.replace(' ', '.')}-notice"] = (f"licensed under {_code} {_v}", f"under {_code} {_v}")
+        TEMPLATES[f"{_label}-{_v.replace(' ', '.')}-full-notice"] = (f"licensed under a creative commons {_name} {_v}", f"creative commons {_name} {_v}")
+TEMPLATES |= {f"bsd-{n}-notice": (f"licensed under the bsd {n} clause license", f"bsd {n} clause license") for n in "234"}
+TEMPLATES["bsd-notice"] = ("licensed under the bsd license", "under the bsd license")
 
 
 @dataclass(frozen=True)

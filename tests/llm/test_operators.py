@@ -363,6 +363,21 @@ def test_licences_of_a_bundle(spark, small_docs):
         assert got[i] == brute_licences(t or ""), i
 
 
+def test_licence_notices(spark, small_docs):
+    rows = [
+        ("This work is licensed under the GNU General Public License, version 3.", "gpl-3-notice,gpl-notice"), ("Licensed under the GNU Lesser General Public License, version 2.1.", "lgpl-2.1-notice,lgpl-notice"),
+        ("Licensed under the GNU Affero General Public License", "agpl-notice"), ("Licensed under CC BY 4.0", "cc-by-4.0-notice"), ("Licensed under CC BY-SA 3.0.", "cc-by-sa-3.0-notice"),
+        ("licensed under a Creative Commons Attribution-ShareAlike 4.0 International License", "cc-by-sa-4.0-full-notice"), ("Licensed under the BSD 3-Clause License", "bsd-3-notice"), ("the general public has a license", ""),
+    ]
+    docs = spark.createDataFrame([(i, f"Some words. {t}") for i, (t, _) in enumerate(rows)], "doc_id long, text string")
+    got = {r.doc_id: r.labels for r in licences.licence_report(docs).collect()}
+    assert [got[i] for i in range(len(rows))] == [x for _, x in rows]
+    # every licence line of the documents table has a label
+    told = {r.doc_id: r.labels for r in licences.licence_report(small_docs).collect()}
+    lines = [i for i, t in rows_of(small_docs) if re.search(r"(licensed|released) under ", t or "", re.IGNORECASE)]
+    assert lines and all(told[i] for i in lines)
+
+
 def brute_passages(items, width=13):
     first = {}
     for i, t in items:
