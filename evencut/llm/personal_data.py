@@ -1,9 +1,9 @@
 """Personal data by patterns, and by contexts learnt from them.
 
-Entities with a known form (mail, IP, card and phone) are seeds. The two words before an entity are its lexical
-pattern. Spark scores the graph of patterns and instances in rounds: a pattern is as good as the share of its
-instances that are known, an instance as good as the best of its patterns make it. Good patterns then mark other
-identifier-like tokens that follow them.
+Entities with a known form (mail, IP, card and phone) are seeds. The lexical patterns of an entity are the two words
+before it, and the word before or after it with the entity's shape. Spark scores the graph of patterns and instances in rounds: a pattern is as good as the share of its
+instances that are known, an instance as good as the best of its patterns make it. What good patterns find counts as
+known in the next round. In the end they mark the other identifier-like tokens that stand in them.
 """
 
 from __future__ import annotations
@@ -28,13 +28,14 @@ _IP = re.compile(r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++")
 _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _DIGIT = re.compile("[0-9]")
+_LETTERS = re.compile(r"[^\W0-9_]+")
 _BLANK = re.compile(r"[\x20\x09-\x0D]")
 _TRIM = ".,;:!?()[]{}<>\"'|*#$%&"
 
 
 @dataclass(frozen=True)
 class ContextRule:
-    """Patterns need ``min_seeds`` distinct known instances and a score of ``min_score``; ``rounds`` of scoring; tokens of ``min_length`` characters."""
+    """Patterns need ``min_seeds`` distinct known or discovered instances and a score of ``min_score``; ``rounds`` of scoring; tokens of ``min_length`` characters."""
 
     min_seeds: int = 5
     min_score: float = 0.6
@@ -82,10 +83,22 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(out)
 
 
-def _pattern(text: str, start: int) -> str | None:
-    """The two words before a place, folded; None at the start of a text."""
-    before = text[max(0, start - 80) : start].split()
-    return " ".join(w.lower()[-30:] for w in before[-2:]) if before else None
+def _shape(token: str, rule: ContextRule) -> str | None:
+    """Digits as 0, runs of letters as a. None if a shorter token of this shape could be too short for a candidate: of a shape, all count or none."""
+    shape = _LETTERS.sub("a", _DIGIT.sub("0", token))
+    return shape if len(shape) >= rule.min_length else None
+
+
+def _patterns(text: str, start: int, stop: int, rule: ContextRule) -> list[str]:
+    """The two words before a place, and the word on either side with the shape of what stands there; words are folded."""
+    before = [w.lower()[-30:] for w in text[max(0, start - 80) : start].split()[-2:]]
+    after = [w.lower()[:30] for w in text[stop : stop + 80].split()[:1]]
+    shape = _shape(text[start:stop], rule)
+    out = [" ".join(before)] if before else []
+    if shape:
+        out += [f"{before[-1]} \n{shape}"] if before else []
+        out += [f"\n{shape} {after[0]}"] if after else []
+    return out
 
 
 def candidate_tokens(text: str, taken: list[tuple[int, int, int]], rule: ContextRule) -> list[tuple[int, int]]:
@@ -132,8 +145,8 @@ def _extracted(docs: DataFrame, rule: ContextRule) -> DataFrame:
                 counts = [0, 0, 0, 0]
                 for _, k, _ in base:
                     counts[k] += 1
-                seen = [(p, instance(text[s:e]), True, s, e) for s, _, e in base if (p := _pattern(text, s))]
-                seen += [(p, instance(text[s:e]), False, s, e) for s, e in candidate_tokens(text, base, rule) if (p := _pattern(text, s))]
+                seen = [(p, instance(text[s:e]), True, s, e) for s, _, e in base for p in _patterns(text, s, e, rule)]
+                seen += [(p, instance(text[s:e]), False, s, e) for s, e in candidate_tokens(text, base, rule) for p in _patterns(text, s, e, rule)]
                 digest = hashlib.sha256(",".join(f"{KINDS[k]}:{s}:{e}" for s, k, e in base).encode()).hexdigest()
                 rows.append((doc_id, counts, digest, [dict(zip(("start", "kind", "stop"), b, strict=True)) for b in base], [dict(zip(("pattern", "instance", "known", "start", "stop"), x, strict=True)) for x in seen]))
             yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], schema.field(i).type) for i in range(5)], schema=schema)
@@ -145,10 +158,12 @@ def trusted_patterns(seen: DataFrame, rule: ContextRule = ContextRule()) -> Data
     """(pattern, score) of the patterns to trust, from (pattern, instance, known) rows of the whole corpus.
 
     Each round, a pattern's score is the sum of its distinct instances' scores over their number plus one; the
-    score of an instance that is not known is that of its best trusted pattern.
+    score of an instance that is not known is that of its best trusted pattern. All patterns are judged anew in
+    every round, with the instances discovered so far.
     """
     edges = durable(seen.groupBy("pattern", "instance").agg(F.max(F.col("known").cast("double")).alias("known")))
-    enough = edges.groupBy("pattern").agg(F.sum("known").alias("seeds"), F.count("*").alias("n")).filter(F.col("seeds") >= rule.min_seeds)
+    # a pattern with fewer instances in all can never have enough that are known or discovered
+    enough = edges.groupBy("pattern").agg(F.count("*").alias("n")).filter(F.col("n") >= rule.min_seeds)
     edges = durable(edges.join(enough.select("pattern"), "pattern"))
     patterns = None
     for _ in range(rule.rounds):
@@ -157,7 +172,8 @@ def trusted_patterns(seen: DataFrame, rule: ContextRule = ContextRule()) -> Data
         else:
             best = edges.join(patterns, "pattern").groupBy("instance").agg(F.max("score").alias("reached"))
             scored = edges.join(best, "instance", "left").withColumn("score", F.greatest("known", F.coalesce("reached", F.lit(0.0))))
-        patterns = durable(scored.groupBy("pattern").agg((F.sum("score") / (F.count("*") + 1)).alias("score")).filter(F.col("score") >= rule.min_score))
+        judged = scored.groupBy("pattern").agg((F.sum("score") / (F.count("*") + 1)).alias("score"), F.count_if(F.col("score") >= rule.min_score).alias("support"))
+        patterns = durable(judged.filter((F.col("score") >= rule.min_score) & (F.col("support") >= rule.min_seeds)).select("pattern", "score"))
     return patterns
 
 

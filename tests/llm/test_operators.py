@@ -240,6 +240,19 @@ def test_contexts_find_unseen_identifiers(spark):
     assert cut[100] == "please write to contact: [id] today"
 
 
+def test_discovered_instances_induce_patterns(spark):
+    rows = [(i, f"please write to contact: user{i}@mail.org today") for i in range(30)]
+    for i in range(8):
+        rows += [(100 + i, f"please write to contact: ID-7781-22{i}x now"), (200 + i, f"his account number ID-7781-22{i}x is old")]
+    rows += [(300, "her account number ID-9900-31x was new"), (301, "the parcel label ID-9900-44x came")]
+    # seeds that share one word and the form only, on either side
+    rows += [(400 + i, f"w{i} address 10.0.0.{100 + i} v{i}") for i in range(30)] + [(450, "that address 10.0.0.999 again"), (451, "that place 10.0.0.998 again")]
+    rows += [(500 + i, f"q{i} 77.0.{100 + i}.10 joined") for i in range(30)] + [(550, "there 77.0.999.10 joined")]
+    got = {r.doc_id: r.spans for r in personal_data.personal_data_report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got[300] == "id:19:30" and got[301] == ""
+    assert got[450] == "id:13:23" and got[451] == "" and got[550] == "id:6:17"
+
+
 def brute_fingerprint(text):
     ws = BLANK.findall(text or "")
     shingles = [" ".join(ws[i : i + 3]) for i in range(len(ws) - 2)] or ([" ".join(ws)] if ws else [])
