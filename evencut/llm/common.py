@@ -3,12 +3,15 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -49,11 +52,22 @@ def text_bytes(column: pa.Array | pa.ChunkedArray) -> list[bytes | None]:
     return column.cast(pa.large_binary()).to_pylist()
 
 
-def slices(batches: Iterator[pa.RecordBatch], rows: int = 1000) -> Iterator[pa.RecordBatch]:
-    """The same rows in smaller batches, without copying, so that few texts at a time become Python objects."""
+def slices(batches: Iterator[pa.RecordBatch], rows: int = 1000, most: int = 8_000_000) -> Iterator[pa.RecordBatch]:
+    """The same rows in smaller batches, without copying, so that few texts at a time become Python objects.
+
+    A slice has at most ``rows`` rows and, unless one row alone has more, about ``most`` bytes in its string columns.
+    """
     for batch in batches:
-        for at in range(0, batch.num_rows, rows):
-            yield batch.slice(at, rows)
+        sizes = np.zeros(batch.num_rows, np.int64)
+        for column in batch.columns:
+            if pa.types.is_string(column.type) or pa.types.is_large_string(column.type):
+                sizes += pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False)
+        upto, at = np.cumsum(sizes), 0
+        while at < batch.num_rows:
+            done = int(upto[at - 1]) if at else 0
+            stop = min(at + rows, max(at + 1, int(np.searchsorted(upto, done + most, side="right"))))
+            yield batch.slice(at, stop - at)
+            at = stop
 
 
 def byte_totals(texts: list[bytes], classes: np.ndarray) -> np.ndarray:
@@ -81,24 +95,33 @@ IS_START = np.array([(b & 0xC0) != 0x80 for b in range(256)], np.uint8)
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The shared checkpoint folder of the session; one of our own is set only where none is configured."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-        spark.sparkContext.setCheckpointDir(base or tempfile.mkdtemp(prefix="evencut-checkpoint-"))
-    return spark.sparkContext._jsc.sc().getCheckpointDir().get()
+    """The shared checkpoint folder of the session. Where none is configured, a local session gets one of its own; on a
+    cluster that is an error, since a folder of one machine would not be seen by the others."""
+    context = spark.sparkContext
+    if context._jsc.sc().getCheckpointDir().isEmpty():
+        base = spark.conf.get("spark.checkpoint.dir", None)
+        if not base and not re.match(r"local(\[|$)", context.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        context.setCheckpointDir(base or tempfile.mkdtemp(prefix="evencut-checkpoint-"))
+    return context._jsc.sc().getCheckpointDir().get()
 
 
 #: Runtime setting of Spark 4.1: shuffle files of an execution go when it ends.
 _CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+#: Tables written inside the open ``scratch`` blocks, innermost last.
+_OPEN: list[list[str]] = []
 
 
 def durable(df: DataFrame) -> DataFrame:
     """Cuts the lineage through a Parquet table in the shared folder, which survives the loss of executors.
 
-    The shuffle files behind the table are of no use once it is written, so they are removed with it.
+    The shuffle files behind the table are of no use once it is written, so they are removed with it. The table itself
+    goes with the ``scratch`` block around, if there is one.
     """
     spark = df.sparkSession
     path = os.path.join(shared_dir(spark), f"table-{uuid.uuid4().hex}")
+    if _OPEN:
+        _OPEN[-1].append(path)
     before = spark.conf.get(_CLEANUP, None)
     spark.conf.set(_CLEANUP, "true")
     try:
@@ -106,3 +129,30 @@ def durable(df: DataFrame) -> DataFrame:
     finally:
         spark.conf.unset(_CLEANUP) if before is None else spark.conf.set(_CLEANUP, before)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    """Deletes a folder, in whatever store it is."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
+@contextmanager
+def scratch(spark: SparkSession) -> Iterator[None]:
+    """Deletes the ``durable`` tables of the block at its end: for callers that write their result inside it."""
+    _OPEN.append([])
+    try:
+        yield
+    finally:
+        for path in _OPEN.pop():
+            remove(spark, path)
+
+
+def packed(docs: DataFrame, *names: str) -> DataFrame:
+    """The whole row as one struct, ``_row``, next to the named columns: no working column can meet one of the caller's."""
+    return docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("_row"), *[docs[n].alias(n) for n in names])
+
+
+def unpacked(rows: DataFrame, names: list[str], *more: Column) -> DataFrame:
+    """The caller's columns again, in their order, and ``more``."""
+    return rows.select(*[F.col("_row").getField(n).alias(n) for n in names], *more)
