@@ -32,7 +32,7 @@ class FMIndex:
 
     def __init__(self, symbols: np.ndarray, ends: np.ndarray, starts: np.ndarray, alphabet: int):
         n = len(symbols)
-        self.suffixes = suffix_order(symbols, ends)
+        self.suffixes = suffix_order(symbols, ends).astype(np.int32 if n < 1 << 31 else np.int64)
         # 0 stands for "no symbol before" (a segment's first position)
         previous = np.where(self.suffixes > starts[self.suffixes], symbols[np.maximum(self.suffixes - 1, 0)] + 1, 0)
         self.first = np.append(0, np.cumsum(np.bincount(symbols, minlength=alphabet)))

@@ -167,12 +167,12 @@ def shared_anchors(anchors: DataFrame, rule: PassageRule) -> DataFrame:
     return dealt.mapInArrow(run, "h long, anchor long, hot boolean")
 
 
-_PASSAGES = "doc_id long, start long, shard_key long, id long, words string, least long, most long"
+_PASSAGES = "doc_id long, h long, start long, shard_key long, id long, words string, least long, most long"
 
 
 def _passages(joined: DataFrame, rule: PassageRule) -> DataFrame:
-    """Occurrences (doc_id, start, shard_key, id) of all passages with shared anchors and, about once for each task, each passage's
-    content (shard_key, id, words, least, most); ``joined`` has doc_id, text, anchors and hot."""
+    """Occurrences (doc_id, h, start, shard_key, id) of all passages with shared anchors and, about once for each task, each passage's
+    content (shard_key, id, words, least, most); ``joined`` has doc_id, h (the text's hash), text, anchors and hot."""
 
     def run(batches):
         memo = _Hashes(rule.held_words)
@@ -181,15 +181,15 @@ def _passages(joined: DataFrame, rule: PassageRule) -> DataFrame:
 
         def told(occurrences: tuple, known: list) -> pa.RecordBatch:
             n, m = len(occurrences[0]), len(known)
-            first = [pa.array([*a, *b], pa.int64()) for a, b in ((occurrences[0], [None] * m), (occurrences[1], [None] * m), (occurrences[2], [k[0] for k, _ in known]), (occurrences[3], [k[1] for k, _ in known]))]
+            first = [pa.array([*a, *b], pa.int64()) for a, b in (*[(o, [None] * m) for o in occurrences[:3]], (occurrences[3], [k[0] for k, _ in known]), (occurrences[4], [k[1] for k, _ in known]))]
             words = pa.array([None] * n + [v[0] for _, v in known], pa.binary()).cast(pa.string())
             return pa.RecordBatch.from_arrays([*first, words, *[pa.array([None] * n + [v[i] for _, v in known], pa.int64()) for i in (1, 2)]], names=[c.split()[0] for c in _PASSAGES.split(", ")])
 
         for batch in slices(batches):
-            ids, texts = batch.column(0).to_pylist(), [t or b"" for t in text_bytes(batch.column(1))]
-            lists, hots = batch.column(2), batch.column(3)
+            ids, hs, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist(), [t or b"" for t in text_bytes(batch.column(2))]
+            lists, hots = batch.column(3), batch.column(4)
             for s, e in _groups(texts):
-                out: tuple[list, list, list, list] = ([], [], [], [])
+                out: tuple[list, ...] = ([], [], [], [], [])
                 words, sizes, hashes = _hashed(texts[s:e], memo)
                 at = np.cumsum(sizes) - sizes
                 for i in range(e - s):
@@ -215,9 +215,10 @@ def _passages(joined: DataFrame, rule: PassageRule) -> DataFrame:
                     parts = [b" ".join(ws[a:b]) for a, b in zip(begin.tolist(), stop.tolist(), strict=True)]
                     names = [xxhash.xxh64_intdigest(p) - (1 << 63) for p in parts]
                     out[0].extend([doc] * len(parts))
-                    out[1].extend(begin.tolist())
-                    out[2].extend(keys)
-                    out[3].extend(names)
+                    out[1].extend([hs[s + i]] * len(parts))
+                    out[2].extend(begin.tolist())
+                    out[3].extend(keys)
+                    out[4].extend(names)
                     for key, part in zip(zip(keys, names, strict=True), parts, strict=True):
                         seen = contents.get(key)
                         if seen is None:
@@ -226,9 +227,9 @@ def _passages(joined: DataFrame, rule: PassageRule) -> DataFrame:
                             seen[1], seen[2] = min(seen[1], doc), max(seen[2], doc)
                 yield told(out, [])
                 if len(contents) >= rule.held_passages:
-                    yield told(((), (), (), ()), list(contents.items()))
+                    yield told(((),) * 5, list(contents.items()))
                     contents.clear()
-        yield told(((), (), (), ()), list(contents.items()))
+        yield told(((),) * 5, list(contents.items()))
 
     return joined.mapInArrow(run, _PASSAGES)
 
@@ -296,9 +297,9 @@ EVERYTHING = 1 << 31
 
 
 def repeated_windows(docs: DataFrame, rule: PassageRule = PassageRule()) -> DataFrame:
-    """(doc_id, first, stop): word spans covered by windows that also start in a document with a smaller doc_id.
+    """(doc_id, h, first, stop): word spans covered by windows that also start in a document with a smaller doc_id; h is the text's hash.
 
-    Equal texts are streamed once: all but the copy with the smallest doc_id lose every word (if they have a window).
+    Rows that repeat a doc_id with other texts are told apart by h. Equal texts are streamed once: all but the copy with the smallest doc_id lose every word (if they have a window).
     """
     base = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null and text is not null")
     hashed = base.withColumn("h", F.xxhash64("text"))
@@ -307,17 +308,17 @@ def repeated_windows(docs: DataFrame, rule: PassageRule = PassageRule()) -> Data
     ids = hashed.select("doc_id", "h", F.xxhash64(F.lit("b"), "text").alias("h2"))
     firsts = ids.groupBy("h", "h2").agg(F.min("doc_id").alias("least"))
     streamed = hashed.join(lists.join(firsts, "h").select(F.col("h").alias("_h"), "least", "anchors", "hot"), (F.col("doc_id") == F.col("least")) & (F.col("h") == F.col("_h")))
-    passages = durable(_passages(streamed.select("doc_id", "text", "anchors", "hot"), rule))
+    passages = durable(_passages(streamed.select("doc_id", "h", "text", "anchors", "hot"), rule))
     found = _searched(passages.filter("words is not null").select("shard_key", "id", "words", "least", "most"), rule)
-    places = passages.filter("words is null").select("doc_id", "start", "shard_key", "id").join(found, ["shard_key", "id"]).filter("least < doc_id")
-    spans = places.select("doc_id", (F.col("start") + F.col("first")).alias("first"), (F.col("start") + F.col("stop") + (rule.window - 1)).alias("stop"))
-    copies = ids.join(firsts, ["h", "h2"]).filter("least < doc_id").select("doc_id", F.lit(0).cast("long").alias("first"), F.lit(EVERYTHING).cast("long").alias("stop"))
+    places = passages.filter("words is null").select("doc_id", "h", "start", "shard_key", "id").join(found, ["shard_key", "id"]).filter("least < doc_id")
+    spans = places.select("doc_id", "h", (F.col("start") + F.col("first")).alias("first"), (F.col("start") + F.col("stop") + (rule.window - 1)).alias("stop"))
+    copies = ids.join(firsts, ["h", "h2"]).filter("least < doc_id").select("doc_id", "h", F.lit(0).cast("long").alias("first"), F.lit(EVERYTHING).cast("long").alias("stop"))
     return spans.unionByName(copies)
 
 
 def _cut(docs: DataFrame, rule: PassageRule, columns: str, make) -> DataFrame:
-    spans = repeated_windows(docs, rule).distinct().groupBy("doc_id").agg(F.collect_list("first").alias("firsts"), F.collect_list("stop").alias("stops"))
-    base = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    spans = repeated_windows(docs, rule).distinct().groupBy("doc_id", "h").agg(F.collect_list("first").alias("firsts"), F.collect_list("stop").alias("stops"))
+    base = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("h"))
     names = [c.split()[0] for c in columns.split(", ")]
 
     def run(batches):
@@ -338,7 +339,7 @@ def _cut(docs: DataFrame, rule: PassageRule, columns: str, make) -> DataFrame:
                 rows.append((ids[i], *make(t, ws, kept)))
             yield pa.RecordBatch.from_pylist([dict(zip(names, r, strict=True)) for r in rows], schema=_arrow(columns))
 
-    return base.join(spans, "doc_id", "left").select("doc_id", "text", "firsts", "stops").mapInArrow(run, columns)
+    return base.join(spans, ["doc_id", "h"], "left").select("doc_id", "text", "firsts", "stops").mapInArrow(run, columns)
 
 
 def _arrow(columns: str) -> pa.Schema:
@@ -350,11 +351,11 @@ def passage_report(docs: DataFrame, rule: PassageRule = PassageRule()) -> DataFr
     """One row for each row of ``docs`` (doc_id, text): words, removed words, and the checksum of what is kept.
 
     Null and empty texts have no words. Rows without a doc_id lose nothing and take nothing. Rows that repeat a
-    doc_id are one document for the order, so that the result assumes equal texts under equal ids.
+    doc_id stand at one place of the order, and each is judged on its own text. An empty table gives no rows.
     """
     return _cut(docs, rule, "doc_id long, n_words long, n_removed long, kept_sha256 string", lambda t, ws, kept: (len(ws), len(ws) - len(kept), hashlib.sha256(b" ".join(kept)).hexdigest()))
 
 
 def without_repeats(docs: DataFrame, rule: PassageRule = PassageRule()) -> DataFrame:
-    """(doc_id, text) with repeated passages taken out; texts that lose nothing stay as they are."""
+    """(doc_id, text) with repeated passages taken out; texts that lose nothing stay as they are, null texts stay null. Odd rows as in ``passage_report``."""
     return _cut(docs, rule, "doc_id long, text string", lambda t, ws, kept: ((t if len(kept) == len(ws) else b" ".join(kept)).decode() if t is not None else None,))

@@ -254,7 +254,7 @@ def test_discovered_instances_induce_patterns(spark):
 
 
 def brute_fingerprint(text):
-    ws = BLANK.findall(text or "")
+    ws = BLANK.findall((text or "").translate(FOLD))
     shingles = [" ".join(ws[i : i + 3]) for i in range(len(ws) - 2)] or ([" ".join(ws)] if ws else [])
     hashes = [xxhash.xxh64_intdigest(s.encode(), 42) for s in shingles]
     return sum(1 << b for b in range(64) if 2 * sum((h >> b) & 1 for h in hashes) > len(hashes))
@@ -295,7 +295,7 @@ def test_simhash_folds_ascii_capitals(spark, odd_docs, small_docs):
     text = "the quick brown fox jumps over a lazy dog and naïve élan near the old mill"
     rows = [(1, text), (2, text.translate({v: k for k, v in FOLD.items()})), (3, "The " + text[4:]), (4, text.upper()), (5, "Z"), (6, "z")]
     for docs in (spark.createDataFrame(rows, "doc_id long, text string"), odd_docs, small_docs):
-        want = brute_components([(i, brute_fingerprint((t or "").translate(FOLD))) for i, t in rows_of(docs)])
+        want = brute_components([(i, brute_fingerprint(t)) for i, t in rows_of(docs)])
         assert Counter(map(tuple, simhash.simhash_report(docs).collect())) == want
     got = {r.doc_id: r for r in simhash.simhash_report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert [got[i].component_id for i in (1, 2, 3, 5, 6)] == [1, 1, 1, 5, 5]
@@ -414,12 +414,24 @@ def brute_passages(items, width=13):
 @pytest.mark.parametrize(("hot", "words"), [(20_000, 400_000), (1, 50)])
 def test_passages(odd_docs, no_docs, small_docs, hot, words):
     rule = substring_dedup.PassageRule(hot_documents=hot, shard_words=words)
-    for docs in (odd_docs.filter("doc_id is null or doc_id <> 3"), small_docs):
+    for docs in (odd_docs, small_docs):
         assert Counter(map(tuple, substring_dedup.passage_report(docs, rule).collect())) == brute_passages(rows_of(docs))
     assert substring_dedup.passage_report(no_docs, rule).count() == 0
     assert substring_dedup.without_repeats(small_docs, rule).count() == small_docs.count()
 
 
+def test_passages_of_repeated_ids(spark):
+    """Rows that share a doc_id are judged each on its own text."""
+    w, tail, other = (" ".join(f"{c}{i}" for i in range(n)) for c, n in (("w", 30), ("t", 20), ("o", 30)))
+    rows = [(1, w), (2, f"{w} {tail}"), (2, other), (2, f"{tail} {other}"), (3, other), (3, w), (3, None), (3, w), (None, w), (4, f"{tail} x {w}")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    for hot in (20_000, 1):
+        rule = substring_dedup.PassageRule(hot_documents=hot)
+        assert Counter(map(tuple, substring_dedup.passage_report(docs, rule).collect())) == brute_passages(rows)
+    cut = Counter((r.doc_id, r.text) for r in substring_dedup.without_repeats(docs).collect())
+    assert cut == Counter([(1, w), (2, tail), (2, other), (2, f"{tail} {other}"), (3, ""), (3, ""), (3, None), (3, ""), (None, w), (4, "x")])
+
+
 def test_fm_index_matches():
     from evencut.llm.fm_index import FMIndex
 
