@@ -1,20 +1,23 @@
 """Personal data by patterns, and by contexts learnt from them.
 
-Entities with a known form (mail, IP, card and phone) are seeds. The lexical patterns of an entity are the two words
-before it, and the word before or after it with the entity's shape. Spark scores the graph of patterns and instances in rounds: a pattern is as good as the share of its
-instances that are known, an instance as good as the best of its patterns make it. What good patterns find counts as
-known in the next round. In the end they mark the other identifier-like tokens that stand in them.
+Entities with a known form are seeds: mail, IP, card and phone, and keys of published formats. Long hexadecimal
+strings hint at a secret but are never marked for their form alone. The lexical patterns of an entity are the two words
+before it, the word before or after it with the entity's shape, and the name that it is assigned to. Spark scores the
+graph of patterns and instances in rounds: a pattern is as good as the share of its instances that are known, an
+instance as good as the best of its patterns make it. What good patterns find counts as known in the next round. In the
+end they mark the other tokens that stand in them.
 """
 
 from __future__ import annotations
 
 import hashlib
 import re
+from bisect import bisect_left, bisect_right
 from dataclasses import dataclass
 
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import durable, pick, slices
@@ -31,17 +34,44 @@ _DIGIT = re.compile("[0-9]")
 _LETTERS = re.compile(r"[^\W0-9_]+")
 _BLANK = re.compile(r"[\x20\x09-\x0D]")
 _TRIM = ".,;:!?()[]{}<>\"'|*#$%&"
+_WORD = re.compile(r"[^\x20\x09-\x0D]+")
+_ASSIGN = re.compile("[=:]")
+_NAME = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789_.-")
+_VALUE = re.compile(r"""[\x20\t]*["']?([^\x20\x09-\x0D"'<>|,;=]+)""")
+#: A long machine-made string: hexadecimal digits, letters and numerals mixed, of 64 bits or more.
+_HINT = re.compile(r"(?<![0-9A-Za-z])(?=[a-f]*[0-9])(?=[0-9]*[a-f])[0-9a-f]{16,}(?![0-9A-Za-z])")
+
+#: Published formats of access keys and tokens, each with the text that it must hold.
+KEY_FORMS = (
+    ("AKIA", r"AKIA[A-Z0-9]{16}"),
+    ("ASIA", r"ASIA[A-Z0-9]{16}"),
+    ("AIza", r"AIza[A-Za-z0-9_-]{35}"),
+    ("ghp_", r"ghp_[A-Za-z0-9]{36}"),
+    ("gho_", r"gho_[A-Za-z0-9]{36}"),
+    ("ghs_", r"ghs_[A-Za-z0-9]{36}"),
+    ("xox", r"xox[abprs]-[A-Za-z0-9-]{10,}"),
+    ("sk_live_", r"sk_live_[A-Za-z0-9]{16,}"),
+    ("eyJ", r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]+"),
+)
+_KEYS = tuple((head, re.compile(rf"(?<![A-Za-z0-9_]){form}(?![A-Za-z0-9_])")) for head, form in KEY_FORMS)
+#: All kinds of the report: the base kinds, keys of a published format, and what contexts discover.
+ALL_KINDS = (*KINDS, "key", "id")
 
 
 @dataclass(frozen=True)
 class ContextRule:
-    """Patterns need ``min_seeds`` distinct known or discovered instances and a score of ``min_score``; ``rounds`` of scoring; tokens of ``min_length`` characters."""
+    """Patterns need ``min_seeds`` distinct known or discovered instances and a score of ``min_score``; ``rounds`` of scoring.
+
+    Only tokens of ``min_length`` characters are marked; outside assignments they need ``min_digits`` digits as well. A
+    hint counts ``hint`` of a known instance.
+    """
 
     min_seeds: int = 5
     min_score: float = 0.6
     rounds: int = 3
     min_length: int = 6
     min_digits: int = 3
+    hint: float = 0.8
 
 
 def _emails(text: str) -> list[tuple[int, int]]:
@@ -89,18 +119,104 @@ def _shape(token: str, rule: ContextRule) -> str | None:
     return shape if len(shape) >= rule.min_length else None
 
 
-def _patterns(text: str, start: int, stop: int, rule: ContextRule) -> list[str]:
-    """The two words before a place, and the word on either side with the shape of what stands there; words are folded."""
-    before = [w.lower()[-30:] for w in text[max(0, start - 80) : start].split()[-2:]]
-    after = [w.lower()[:30] for w in text[stop : stop + 80].split()[:1]]
-    shape = _shape(text[start:stop], rule)
+class _Words:
+    """The words of one text, cut when first asked for."""
+
+    def __init__(self, text: str):
+        self.text = text
+        self.starts: list[int] | None = None
+        self.stops: list[int] = []
+
+    def _cut(self) -> None:
+        if self.starts is None:
+            places = [m.span() for m in _WORD.finditer(self.text)]
+            self.starts, self.stops = [s for s, _ in places], [e for _, e in places]
+
+    def before(self, at: int) -> list[str]:
+        """The last two words before a place; of a word that reaches over it, the part before."""
+        self._cut()
+        i = bisect_left(self.starts, at)
+        return [_told(self.text[self.starts[k] : min(self.stops[k], at)]) for k in range(max(0, i - 2), i)]
+
+    def after(self, at: int) -> list[str]:
+        """The next word from a place on, or the rest of the one that reaches over it."""
+        self._cut()
+        i = bisect_right(self.stops, at)
+        return [_told(self.text[max(self.starts[i], at) : self.stops[i]])] if i < len(self.starts) else []
+
+
+def _told(word: str) -> str:
+    """A folded word; very long ones are told by their hash."""
+    return word.lower() if len(word) <= 64 else "\x00" + xxhash.xxh64_hexdigest(word.lower())
+
+
+def _patterns(text: str, start: int, stop: int, rule: ContextRule, words: _Words, names: dict[int, str]) -> list[str]:
+    """The two words before a place, the word on either side with the shape of what stands there, the name it is assigned to; all folded."""
+    before, after, shape = words.before(start), words.after(stop), _shape(text[start:stop], rule)
     out = [" ".join(before)] if before else []
     if shape:
         out += [f"{before[-1]} \n{shape}"] if before else []
         out += [f"\n{shape} {after[0]}"] if after else []
+    if start in names:
+        out.append(f"{names[start]}\t=")
     return out
 
 
+def assignments(text: str) -> list[tuple[int, int, str]]:
+    """(start, stop, folded name) of values that follow a name and = or :, quotes and closing marks left out."""
+    out = []
+    if "=" not in text and ":" not in text:
+        return out
+    for m in _ASSIGN.finditer(text):
+        stop = m.start()
+        while stop and text[stop - 1] in " \t":
+            stop -= 1
+        start = stop
+        while start and text[start - 1] in _NAME:
+            start -= 1
+        value = _VALUE.match(text, m.end()) if start < stop else None
+        if value:
+            token = value[1].rstrip(_TRIM)
+            if token:
+                out.append((value.start(1), value.start(1) + len(token), _told(text[start:stop])))
+    return out
+
+
+def key_spans(text: str) -> list[tuple[int, int]]:
+    """Keys of published formats."""
+    return sorted({m.span() for head, form in _KEYS if head in text for m in form.finditer(text)})
+
+
+def entities(text: str, base: list[tuple[int, int, int]], rule: ContextRule) -> list[tuple[int, int, float, bool, list[str]]]:
+    """(start, stop, how well known, whether it may be marked, patterns) of seeds, hints and other tokens; none but base entities overlap one another."""
+    values = assignments(text)
+    digits = _DIGIT.search(text) is not None
+    keys = key_spans(text)
+    if not (base or values or digits or keys):
+        return []
+    taken = sorted((s, k, e) for s, k, e in base)
+    found: list[tuple[int, int, float, bool]] = [(s, e, 1.0, False) for s, _, e in base]
+
+    def free(start: int, stop: int) -> bool:
+        i = bisect_left(taken, (start,))
+        return not (i < len(taken) and taken[i][0] < stop) and not (i and max(x[2] for x in taken[max(0, i - 4) : i]) > start)
+
+    def take(spans: list[tuple[int, int, float, bool]]) -> None:
+        fresh = [x for x in spans if free(x[0], x[1])]
+        found.extend(fresh)
+        taken.extend((s, 9, e) for s, e, _, _ in fresh)
+        taken.sort()
+
+    take([(s, e, 1.0, False) for s, e in keys])
+    if digits:
+        take([(*m.span(), rule.hint, True) for m in _HINT.finditer(text)])
+    take([(s, e, 0.0, e - s >= rule.min_length) for s, e, _ in {s: (s, e, n) for s, e, n in reversed(values)}.values()])
+    if digits:
+        take([(s, e, 0.0, True) for s, e in candidate_tokens(text, taken, rule)])
+    words, names = _Words(text), {s: n for s, _, n in values}
+    return [(s, e, known, may, _patterns(text, s, e, rule, words, names)) for s, e, known, may in found]
+
+
 def candidate_tokens(text: str, taken: list[tuple[int, int, int]], rule: ContextRule) -> list[tuple[int, int]]:
     """Identifier-like tokens outside the base spans: enough characters and digits, trimmed of marks."""
     out, at, i = [], 0, 0
@@ -124,14 +240,14 @@ def candidate_tokens(text: str, taken: list[tuple[int, int, int]], rule: Context
             out.append((begin, end))
 
 
-_ROWS = "doc_id long, counts array<long>, base_sha256 string, base array<struct<start:long,kind:long,stop:long>>, seen array<struct<pattern:string,instance:long,known:boolean,start:long,stop:long>>"
+_ROWS = "doc_id long, h long, counts array<long>, base_sha256 string, base array<struct<start:long,kind:long,stop:long>>, seen array<struct<pattern:string,instance:long,known:double,start:long,stop:long>>"
+_SPAN = pa.struct([("start", pa.int64()), ("kind", pa.int64()), ("stop", pa.int64())])
+_SEEN = pa.struct([("pattern", pa.string()), ("instance", pa.int64()), ("known", pa.float64()), ("start", pa.int64()), ("stop", pa.int64())])
 
 
 def _extracted(docs: DataFrame, rule: ContextRule) -> DataFrame:
-    """For each row: base entities, and all entities and candidate tokens with their patterns."""
-    span = pa.struct([("start", pa.int64()), ("kind", pa.int64()), ("stop", pa.int64())])
-    seen_type = pa.struct([("pattern", pa.string()), ("instance", pa.int64()), ("known", pa.bool_()), ("start", pa.int64()), ("stop", pa.int64())])
-    schema = pa.schema([("doc_id", pa.int64()), ("counts", pa.list_(pa.int64())), ("base_sha256", pa.string()), ("base", pa.list_(span)), ("seen", pa.list_(seen_type))])
+    """For each row: base entities and keys, and all entities and candidate tokens with their patterns. ``seen`` has stop 0 where nothing may be marked."""
+    schema = pa.schema([("doc_id", pa.int64()), ("h", pa.int64()), ("counts", pa.list_(pa.int64())), ("base_sha256", pa.string()), ("base", pa.list_(_SPAN)), ("seen", pa.list_(_SEEN))])
 
     def run(batches):
         def instance(x: str) -> int:
@@ -139,23 +255,23 @@ def _extracted(docs: DataFrame, rule: ContextRule) -> DataFrame:
 
         for batch in slices(batches):
             rows = []
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            for doc_id, h, text in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
                 text = text or ""
                 base = base_spans(text)
                 counts = [0, 0, 0, 0]
                 for _, k, _ in base:
                     counts[k] += 1
-                seen = [(p, instance(text[s:e]), True, s, e) for s, _, e in base for p in _patterns(text, s, e, rule)]
-                seen += [(p, instance(text[s:e]), False, s, e) for s, e in candidate_tokens(text, base, rule) for p in _patterns(text, s, e, rule)]
+                seen = [(p, instance(text[s:e]), known, s, e if may else 0) for s, e, known, may, patterns in entities(text, base, rule) for p in patterns]
                 digest = hashlib.sha256(",".join(f"{KINDS[k]}:{s}:{e}" for s, k, e in base).encode()).hexdigest()
-                rows.append((doc_id, counts, digest, [dict(zip(("start", "kind", "stop"), b, strict=True)) for b in base], [dict(zip(("pattern", "instance", "known", "start", "stop"), x, strict=True)) for x in seen]))
-            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], schema.field(i).type) for i in range(5)], schema=schema)
+                sure = sorted([*base, *[(s, len(KINDS), e) for s, e in key_spans(text)]])
+                rows.append((doc_id, h, counts, digest, [dict(zip(("start", "kind", "stop"), b, strict=True)) for b in sure], [dict(zip(("pattern", "instance", "known", "start", "stop"), x, strict=True)) for x in seen]))
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], schema.field(i).type) for i in range(6)], schema=schema)
 
-    return pick(docs, "doc_id", "text").selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(run, _ROWS)
+    return pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("h"), "text").mapInArrow(run, _ROWS)
 
 
 def trusted_patterns(seen: DataFrame, rule: ContextRule = ContextRule()) -> DataFrame:
-    """(pattern, score) of the patterns to trust, from (pattern, instance, known) rows of the whole corpus.
+    """(pattern, score) of the patterns to trust, from (pattern, instance, known: 0 to 1) rows of the whole corpus.
 
     Each round, a pattern's score is the sum of its distinct instances' scores over their number plus one; the
     score of an instance that is not known is that of its best trusted pattern. All patterns are judged anew in
@@ -177,43 +293,59 @@ def trusted_patterns(seen: DataFrame, rule: ContextRule = ContextRule()) -> Data
     return patterns
 
 
-def personal_data(docs: DataFrame, rule: ContextRule = ContextRule()) -> DataFrame:
-    """One row for each row of ``docs`` (doc_id, text): base counts and checksum, base spans and discovered spans.
-
-    Spans are in code points, end exclusive. Null texts count as empty. Repeated rows get a row each.
-    """
+def _found(docs: DataFrame, rule: ContextRule) -> DataFrame:
     rows = durable(_extracted(docs, rule).withColumn("row", F.monotonically_increasing_id()))
     seen = rows.select("row", F.explode("seen").alias("x")).select("row", "x.*")
-    trusted = trusted_patterns(seen, rule)
-    found = seen.filter("not known").join(trusted, "pattern")
-    more = found.groupBy("row").agg(F.collect_set(F.struct("start", F.lit(len(KINDS)).cast("long").alias("kind"), "stop")).alias("more"))
+    trusted = trusted_patterns(seen.select("pattern", "instance", "known"), rule)
+    found = seen.filter("stop > 0").join(trusted, "pattern")
+    more = found.groupBy("row").agg(F.collect_set(F.struct("start", F.lit(len(KINDS) + 1).cast("long").alias("kind"), "stop")).alias("more"))
     empty = F.array().cast("array<struct<start:long,kind:long,stop:long>>")
     out = rows.join(more, "row", "left").withColumn("all", F.array_sort(F.concat("base", F.coalesce("more", empty))))
-    return out.select("doc_id", "counts", "base_sha256", "all")
+    return out.select("doc_id", "h", "counts", "base_sha256", "all")
+
+
+def personal_data(docs: DataFrame, rule: ContextRule = ContextRule()) -> DataFrame:
+    """One row for each row of ``docs`` (doc_id, text): base counts and checksum, and all spans: base, keys and discovered ones.
+
+    Spans are in code points, end exclusive. Null texts count as empty. Repeated rows get a row each, null doc_ids stay
+    null, an empty table gives no rows, other columns are ignored.
+    """
+    return _found(docs, rule).drop("h")
 
 
 def personal_data_report(docs: DataFrame, rule: ContextRule = ContextRule()) -> DataFrame:
+    """The spans as text, with counts by kind: base kinds, ``n_key``, ``n_id`` (discovered) and ``n_spans`` (all). Odd rows as in ``personal_data``."""
     out = personal_data(docs, rule)
-    names = F.array(*[F.lit(k) for k in (*KINDS, "id")])
+    names = F.array(*[F.lit(k) for k in ALL_KINDS])
     told = F.transform("all", lambda s: F.concat_ws(":", F.get(names, s["kind"].cast("int")), s["start"].cast("string"), s["stop"].cast("string")))
-    return out.select("doc_id", *[F.get("counts", F.lit(i)).alias(f"n_{k}") for i, k in enumerate(KINDS)], "base_sha256", F.array_join(told, ",").alias("spans"))
+    counts = [F.get("counts", F.lit(i)).alias(f"n_{k}") for i, k in enumerate(KINDS)]
+
+    def number(kind: int) -> Column:
+        return F.size(F.filter("all", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{ALL_KINDS[kind]}")
+
+    counts += [number(i) for i in range(len(KINDS), len(ALL_KINDS))]
+    return out.select("doc_id", *counts, F.size("all").cast("long").alias("n_spans"), "base_sha256", F.array_join(told, ",").alias("spans"))
 
 
 def redacted(docs: DataFrame, rule: ContextRule = ContextRule()) -> DataFrame:
-    """(doc_id, text) with every span replaced by its kind in brackets, for tables whose doc_ids are unique."""
-    spans = personal_data(docs, rule).select(F.col("doc_id").alias("_id"), "all")
-    base = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    """(doc_id, text) with every span replaced by its kind in brackets; one row for each row of ``docs``, null texts stay null.
+
+    Spans are told by doc_id and the text's hash, so rows that repeat a doc_id are each redacted by their own text.
+    """
+    spans = _found(docs, rule).select(F.col("doc_id").alias("_id"), F.col("h").alias("_h"), "all").filter(F.size("all") > 0).dropDuplicates(["_id", "_h"])
+    base = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("h"))
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches):
             texts = []
             for text, found in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
                 done, parts = 0, []
                 for s in found or []:
                     if s["start"] >= done:
-                        parts += [text[done : s["start"]], f"[{(*KINDS, 'id')[s['kind']]}]"]
+                        parts += [text[done : s["start"]], f"[{ALL_KINDS[s['kind']]}]"]
                         done = s["stop"]
                 texts.append(None if text is None else "".join(parts) + text[done:])
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.string())], names=["doc_id", "text"])
 
-    return base.join(spans, F.col("doc_id").eqNullSafe(F.col("_id")), "left").select("doc_id", "text", "all").mapInArrow(run, "doc_id long, text string")
+    same = F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("h") == F.col("_h"))
+    return base.join(spans, same, "left").select("doc_id", "text", "all").mapInArrow(run, "doc_id long, text string")

@@ -2,6 +2,7 @@
 
 import hashlib
 import math
+import os
 import random
 import re
 import zlib
@@ -253,6 +254,69 @@ def test_discovered_instances_induce_patterns(spark):
     assert got[450] == "id:13:23" and got[451] == "" and got[550] == "id:6:17"
 
 
+def brute_trusted(rows, rule):
+    """(pattern, instance, known) rows: trusted patterns and scores, by plain loops."""
+    edges = defaultdict(dict)
+    for p, i, known in rows:
+        edges[p][i] = max(known, edges[p].get(i, 0.0))
+    trusted = {}
+    for _ in range(rule.rounds):
+        reached = defaultdict(float)
+        for p, score in trusted.items():
+            for i in edges[p]:
+                reached[i] = max(reached[i], score)
+        after = {}
+        for p, instances in edges.items():
+            scores = [max(known, reached[i]) for i, known in instances.items()]
+            score = sum(scores) / (len(scores) + 1)
+            if score >= rule.min_score and sum(x >= rule.min_score for x in scores) >= rule.min_seeds:
+                after[p] = score
+        trusted = after
+    return trusted
+
+
+def test_pattern_scores_brute(spark):
+    rng = random.Random(8)
+    for rule in (personal_data.ContextRule(), personal_data.ContextRule(min_seeds=2, min_score=0.4, rounds=5)):
+        rows = []
+        for p in range(60):
+            share = rng.random()
+            rows += [(f"p{p}", rng.randrange(300), rng.choice([1.0, 0.8]) if rng.random() < share else 0.0) for _ in range(rng.randrange(1, 30))]
+        got = {r.pattern: r.score for r in personal_data.trusted_patterns(spark.createDataFrame(rows, "pattern string, instance long, known double"), rule).collect()}
+        want = brute_trusted(rows, rule)
+        assert want and got.keys() == want.keys() and all(got[p] == pytest.approx(want[p]) for p in want)
+
+
+def test_planted_secrets_are_found(spark, sf):
+    """Keys, passwords and tokens of the documents table: at least nine in ten are marked, and so is little else."""
+    form = re.compile(r'token = "([0-9a-f]{40})"|(AKIA[A-Z0-9]{16})|password=([0-9a-f]{18})')
+    docs = spark.read.parquet(f"{os.path.dirname(sf)}/sf0.1/documents.parquet")
+    spans = {r.doc_id: {tuple(map(int, x.split(":")[1:])) for x in r.spans.split(",") if x.split(":")[0] in ("key", "id")} for r in personal_data.personal_data_report(docs).collect()}
+    planted = {i: {m.span(m.lastindex) for m in form.finditer(t or "")} for i, t in rows_of(docs)}
+    n = sum(map(len, planted.values()))
+    hit, told = sum(len(planted[i] & spans[i]) for i in planted), sum(map(len, spans.values()))
+    assert n > 5 and hit >= 0.9 * n and hit >= 0.9 * told
+
+
+def test_secrets_in_contexts(spark):
+    rng = random.Random(3)
+    digits = lambda n: "1a" + "".join(rng.choice("0123456789abcdef") for _ in range(n - 2))
+    rows = [(i, f"r{i} secret={digits(20)} q{i}") for i in range(12)] + [(20, "r secret=hunter.two q"), (21, "x colour=hunter.two q"), (22, f"see {digits(40)} there"), (23, "an ASIAABCDEFGH12345678 b"), (24, "xASIAABCDEFGH12345678 b")]
+    rows += [(30 + i, f"note: word{'abcdefghijkl'[i]}") for i in range(12)] + [(50, "y" * 100_000 + "=" * 1000 + " 1234567"), (51, None), (20, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = [(r.doc_id, r.spans, r.n_key, r.n_id, r.n_spans) for r in personal_data.personal_data_report(docs).collect()]
+    assert (20, "id:9:19", 0, 1, 1) in got and (20, "", 0, 0, 0) in got and (23, "key:3:23", 1, 0, 1) in got
+    assert all(not x[1] for x in got if x[0] in (21, 22, 24, 51) or x[0] >= 30) and sum(x[3] for x in got) == 13 and len(got) == len(rows)
+    cut = Counter((r.doc_id, r.text) for r in personal_data.redacted(docs).collect())
+    assert cut[(20, "r secret=[id] q")] == 1 and cut[(20, None)] == 1 and sum(cut.values()) == len(rows)
+
+
+def test_redaction_of_repeated_rows(spark):
+    rows = [(1, "write to a.b@mail.org"), (1, "no data here"), (1, "write to a.b@mail.org"), (None, "ip 10.0.0.1"), (None, "")]
+    cut = Counter((r.doc_id, r.text) for r in personal_data.redacted(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert cut == Counter([(1, "write to [email]"), (1, "no data here"), (1, "write to [email]"), (None, "ip [ip]"), (None, "")])
+
+
 def brute_fingerprint(text):
     ws = BLANK.findall((text or "").translate(FOLD))
     shingles = [" ".join(ws[i : i + 3]) for i in range(len(ws) - 2)] or ([" ".join(ws)] if ws else [])
