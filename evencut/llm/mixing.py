@@ -2,7 +2,11 @@
 
 Documents of a source queue in a hashed order, up to ``max_passes`` times in a row. A copy's virtual finish
 time is the source's words up to and including it, divided by the source's target. Copies of all sources are
-taken by virtual finish time until the budget is spent.
+range-partitioned by virtual finish time, the ranges' words are added up in order, and the range in which the budget is
+spent is sorted and truncated. The mixture is sorted by virtual finish time over all partitions.
+
+Running sums are taken in two steps, inside cells and over cells. There are about as many cells as a cell has rows, the
+square root of the table's rows, so neither step ever has a task that grows with the table.
 """
 
 from __future__ import annotations
@@ -12,12 +16,10 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import blank_word_count, durable, pick
+from .common import blank_word_count, durable, unpacked
 
-#: Rows that one numbering cell or one time bin should hold about; bins are at most 65,536.
-CELL_ROWS, MAX_BINS = 20_000, 65_536
-#: Up to so many sources the table of targets is broadcast; beyond, it is joined by a shuffle.
-BROADCAST_SOURCES = 100_000
+#: Bits of the hash that orders a source's documents.
+KEY_BITS = 60
 
 
 @dataclass(frozen=True)
@@ -52,20 +54,17 @@ def source_targets(sizes: DataFrame, rule: MixRule = MixRule()) -> DataFrame:
     return ranked.select("source", "_source_rank", "source_size", target.alias("target"))
 
 
-def _queued(rows: DataFrame, targets: DataFrame, cells: int, rule: MixRule, small: bool) -> DataFrame:
-    """Adds the source's figures and _reached, the source's words up to and including the row in hashed order."""
-    digest = F.md5(F.concat(F.lit(rule.seed), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(":"), F.col("size").cast("string")))
-    rows = rows.withColumn("_key", F.conv(F.substring(digest, 1, 12), 16, 10).cast("long")).withColumn("_cell", F.pmod(F.expr("shiftright(_key, 28)"), F.lit(cells)))
+def _queued(rows: DataFrame, targets: DataFrame, cells: int, rule: MixRule) -> DataFrame:
+    """Adds the source's figures and _reached, the source's words up to and including the row in hashed order. ``cells`` is a power of two."""
     name = F.struct(F.col("source"))  # a struct is never null, so the null source joins and groups like any other
-    rows = rows.withColumn("_name", name)
+    rows = rows.withColumn("_cell", F.shiftright("key", KEY_BITS - (cells.bit_length() - 1))).withColumn("_name", name)
     targets = targets.withColumn("_name", name).drop("source")
     cell_sizes = rows.groupBy("_name", "_cell").agg(F.sum("size").alias("_words"))
     before = Window.partitionBy("_name").orderBy("_cell").rowsBetween(Window.unboundedPreceding, -1)
     starts = cell_sizes.select("_name", "_cell", F.coalesce(F.sum("_words").over(before), F.lit(0)).alias("_before"))
-    inside = Window.partitionBy("_name", "_cell").orderBy("_key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
-    out = rows.withColumn("_inside", F.sum("size").over(inside)).join(starts, ["_name", "_cell"])
-    out = out.join(F.broadcast(targets) if small else targets, "_name")
-    return out.withColumn("_reached", F.col("_before") + F.col("_inside")).drop("_name", "_cell", "_before", "_inside", "_key")
+    inside = Window.partitionBy("_name", "_cell").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
+    out = rows.withColumn("_inside", F.sum("size").over(inside)).join(starts, ["_name", "_cell"]).join(targets, "_name")
+    return out.withColumn("_reached", F.col("_before") + F.col("_inside")).drop("_name", "_cell", "_before", "_inside")
 
 
 def _finish(turn: int) -> Column:
@@ -83,26 +82,21 @@ class MixPlan:
     targets: DataFrame
     last: tuple | None
     cells: int
-    small: bool
     rule: MixRule
 
 
 def plan_mix(sizes: DataFrame, rule: MixRule = MixRule()) -> MixPlan:
-    """Fixes the cut from (doc_id, source, size) rows. The driver gets single rows only."""
-    total = sizes.agg(F.count("*"), F.coalesce(F.sum("size"), F.lit(0)).cast("long"), F.approx_count_distinct("source")).first()
-    rows, words, n_sources = total
-    cells = 1
-    while cells * CELL_ROWS < rows and cells < MAX_BINS:
-        cells *= 2
-    targets = source_targets(sizes, rule)
-    small = n_sources <= BROADCAST_SOURCES
-    queued = _queued(sizes.filter("size > 0"), targets, cells, rule, small).filter("target > 0")
+    """Fixes the cut from (doc_id, source, size, key) rows. The driver gets single rows only."""
+    rows, words = sizes.agg(F.count("*"), F.coalesce(F.sum("size"), F.lit(0)).cast("long")).first()
+    cells = 1 << ((rows.bit_length() + 1) // 2)
+    targets = durable(source_targets(sizes, rule))
+    queued = _queued(sizes.filter("size > 0"), targets, cells, rule).filter("target > 0")
     tickets = queued.select("size", F.explode(F.array(*[_ticket(t) for t in range(rule.max_passes)])).alias("ticket"))
-    bins = min(MAX_BINS, max(16, 4 * cells))
+    bins = 4 * cells
     tickets = tickets.withColumn("bin", F.least(F.floor(F.col("ticket.at") * bins), F.lit(4 * bins)).cast("int"))
     budget = words * rule.budget_share
     by_bin = tickets.groupBy("bin").agg(F.sum("size").alias("words"))
-    upto = Window.orderBy("bin").rowsBetween(Window.unboundedPreceding, 0)
+    upto = Window.orderBy("bin").rowsBetween(Window.unboundedPreceding, 0)  # over the ranges, not the rows
     crossing = by_bin.withColumn("upto", F.sum("words").over(upto)).filter(F.col("upto") > budget).orderBy("bin").first()
     if crossing is None:
         last = tickets.agg(F.max("ticket")).first()[0]
@@ -111,40 +105,47 @@ def plan_mix(sizes: DataFrame, rule: MixRule = MixRule()) -> MixPlan:
         run = F.sum("size").over(Window.orderBy("ticket").rowsBetween(Window.unboundedPreceding, 0)) + (crossing["upto"] - crossing["words"])
         last = inside.withColumn("run", run).filter(F.col("run") <= budget).agg(F.max("ticket")).first()[0]
         last = last or tickets.filter(F.col("bin") < crossing["bin"]).agg(F.max("ticket")).first()[0]
-    return MixPlan(targets, tuple(last) if last else None, cells, small, rule)
+    return MixPlan(targets, tuple(last) if last else None, cells, rule)
 
 
 def apply_mix(rows: DataFrame, plan: MixPlan) -> DataFrame:
-    """Adds source_size, target and copies (how often the mix takes the row) to rows with doc_id, source and size."""
-    out = _queued(rows, plan.targets, plan.cells, plan.rule, plan.small)
+    """Adds source_size, target, _tickets (of all copies that the mix takes) and _first (the first copy's) to rows with doc_id, source, size and key."""
+    out = _queued(rows, plan.targets, plan.cells, plan.rule)
+    every = [F.when((F.col("size") > 0) & (F.col("target") > 0), _ticket(t)) for t in range(plan.rule.max_passes)]
+    out = out.withColumn("_first", every[0])
     if plan.last is None:
-        copies = F.lit(0)
-    else:
-        at, rank, reached, turn = plan.last
-        last = F.struct(F.lit(at).cast("double").alias("at"), F.lit(rank).cast("int").alias("rank"), F.lit(reached).cast("long").alias("reached"), F.lit(turn).cast("int").alias("turn"))
-        taken = [F.when((F.col("size") > 0) & (F.col("target") > 0) & (_ticket(t) <= last), 1).otherwise(0) for t in range(plan.rule.max_passes)]
-        copies = sum(taken[1:], taken[0])
-    return out.withColumn("copies", copies.cast("int")).drop("_reached", "_source_rank")
+        return out.withColumn("_tickets", F.filter(F.array(every[0]), lambda x: F.lit(False)))
+    at, rank, reached, turn = plan.last
+    last = F.struct(F.lit(at).cast("double").alias("at"), F.lit(rank).cast("int").alias("rank"), F.lit(reached).cast("long").alias("reached"), F.lit(turn).cast("int").alias("turn"))
+    return out.withColumn("_tickets", F.filter(F.array(*every), lambda x: x.isNotNull() & (x <= last)))
 
 
-def sized(docs: DataFrame) -> DataFrame:
-    return pick(docs, "doc_id", "source", "text").select(F.col("doc_id").cast("long").alias("doc_id"), "source", blank_word_count(F.col("text")).alias("size"))
+def sized(docs: DataFrame, rule: MixRule = MixRule()) -> DataFrame:
+    """(doc_id, source, size, key, _row): words, and the hash of doc_id and text that orders a source; _row has all columns."""
+    digest = F.md5(F.concat(F.lit(rule.seed), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(":"), F.md5(F.coalesce(F.col("_row.text"), F.lit("")))))
+    rows = docs.select(F.struct(*docs.columns).alias("_row")).select(F.col("_row.doc_id").cast("long").alias("doc_id"), F.col("_row.source").alias("source"), blank_word_count(F.col("_row.text")).alias("size"), "_row")
+    return rows.withColumn("key", F.conv(F.substring(digest, 1, KEY_BITS // 4), 16, 10).cast("long"))
 
 
 def mix_report(docs: DataFrame, rule: MixRule = MixRule()) -> DataFrame:
-    """One row for each row of ``docs`` (doc_id, source, text): its size, its source's size and target, the words taken.
+    """One row for each row of ``docs`` (doc_id, source, text): its size, its source's size and target, the words taken, the
+    copies taken and the virtual finish time of its first copy (null where there is nothing to take).
 
     Null and empty texts have size 0 and nothing to take; the null source is a source like any other, last in
-    order. Reruns agree: the order hashes doc_id and size, and rows equal in both are interchangeable.
+    order. Reruns agree: the order hashes doc_id and text, and rows equal in both are interchangeable. An empty table
+    gives no rows; other columns are ignored.
     """
-    sizes = durable(sized(docs))
+    sizes = durable(sized(docs, rule).drop("_row"))
     out = apply_mix(sizes, plan_mix(sizes, rule))
-    return out.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).cast("long").alias("taken"), "copies")
+    copies = F.size("_tickets")
+    return out.select("doc_id", "size", "source_size", "target", (F.col("size") * copies).cast("long").alias("taken"), copies.alias("copies"), F.col("_first.at").alias("finish"))
 
 
 def mixed(docs: DataFrame, rule: MixRule = MixRule()) -> DataFrame:
-    """The mixture itself: the rows of ``docs``, with all their columns, each as often as the mix takes it."""
-    plan = plan_mix(durable(sized(docs)), rule)
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "source", blank_word_count(F.col("text")).alias("size"), F.struct(*docs.columns).alias("_row"))
-    out = apply_mix(rows, plan).filter("copies > 0")
-    return out.select(F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("_copy"), "_row").select("_row.*")
+    """The mixture itself: the rows of ``docs``, with all their columns, each as often as the mix takes it, in the order of virtual finish times.
+
+    Rows without words never come; an empty table gives no rows; odd rows otherwise as in ``mix_report``.
+    """
+    plan = plan_mix(durable(sized(docs, rule).drop("_row")), rule)
+    out = apply_mix(sized(docs, rule), plan).select("_row", F.explode("_tickets").alias("_ticket"))
+    return unpacked(out.orderBy("_ticket"), docs.columns)

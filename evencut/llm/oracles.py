@@ -27,7 +27,8 @@ FROM m
 """
 
 SQL["op5_fair_queue_mix"] = r"""
-WITH d AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size FROM documents),
+WITH d AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size,
+                  ('0x' || substr(md5('mix' || coalesce(doc_id::VARCHAR, '') || ':' || md5(coalesce(text, ''))), 1, 15))::BIGINT AS key FROM documents),
 s AS (SELECT source, sum(size)::BIGINT AS source_size FROM d GROUP BY source),
 r AS (SELECT *, row_number() OVER (ORDER BY source NULLS LAST) AS rk FROM s),
 w AS (SELECT *, [5, 2, 1][(rk - 1) % 3 + 1] AS weight, source_size * 3 AS most FROM r),
@@ -38,15 +39,14 @@ f AS (SELECT *, most <= level * weight AS full_ FROM v),
 o AS (SELECT arg_min(level, (most / weight, rk)) AS level FROM f WHERE NOT full_),
 t AS (SELECT f.source, f.rk, f.source_size, CASE WHEN full_ OR o.level IS NULL THEN most::DOUBLE ELSE least(most::DOUBLE, o.level * weight) END AS target FROM f, o),
 q AS (SELECT d.doc_id, d.size, t.rk, t.source_size, t.target,
-             sum(d.size) OVER (PARTITION BY t.rk ORDER BY (key48 // 268435456) % cells, key48, d.doc_id, d.size ROWS UNBOUNDED PRECEDING)::BIGINT AS reached
-      FROM (SELECT *, ('0x' || substr(md5('mix' || coalesce(doc_id::VARCHAR, '') || ':' || size::VARCHAR), 1, 12))::BIGINT AS key48,
-                   (SELECT 2 ** greatest(0, least(16, ceil(log2(greatest(1, count(*)) / 20000.0))))::INT FROM d)::BIGINT AS cells FROM d) d
-      JOIN t ON t.source IS NOT DISTINCT FROM d.source),
+             sum(d.size) OVER (PARTITION BY t.rk ORDER BY d.key, d.doc_id, d.size ROWS UNBOUNDED PRECEDING)::BIGINT AS reached
+      FROM d JOIN t ON t.source IS NOT DISTINCT FROM d.source),
 p AS (SELECT q.*, turn, (reached + source_size * turn)::DOUBLE / target AS fin FROM q, range(3) AS x(turn) WHERE size > 0 AND target > 0),
 z AS (SELECT *, sum(size) OVER (ORDER BY fin, rk, reached, turn ROWS UNBOUNDED PRECEDING) AS run FROM p),
 k AS (SELECT rk, reached, count(*) FILTER (WHERE run <= (SELECT sum(size) FROM d)) AS copies FROM z GROUP BY rk, reached)
 SELECT q.doc_id, q.size, q.source_size, q.target, (q.size * CASE WHEN q.size > 0 THEN coalesce(k.copies, 0) ELSE 0 END)::BIGINT AS taken,
-       (CASE WHEN q.size > 0 THEN coalesce(k.copies, 0) ELSE 0 END)::INT AS copies
+       (CASE WHEN q.size > 0 THEN coalesce(k.copies, 0) ELSE 0 END)::INT AS copies,
+       CASE WHEN q.size > 0 AND q.target > 0 THEN q.reached::DOUBLE / q.target END AS finish
 FROM q LEFT JOIN k ON q.rk = k.rk AND q.reached = k.reached AND q.size > 0
 """
 
