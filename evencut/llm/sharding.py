@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import pick
+from .common import pick, unpacked
 
 #: Fixed value: the multiplier of the published generator, in four 16-bit limbs, lowest first.
 LIMBS = (0xB0FD, 0x87B0, 0x2EE6, 0x27BB)
@@ -52,46 +52,65 @@ def stable_key(column: Column, kind: str) -> Column:
 
 
 def assign_shards(docs: DataFrame, shards: int = 8, key: str = "doc_id", grow_by: int = 1) -> DataFrame:
-    """All columns of ``docs`` plus _shard and _grown_shard (with ``grow_by`` more shards).
+    """All columns of ``docs`` plus shard and grown_shard (with ``grow_by`` more shards), which replace columns of these names.
 
     Rows with the same key share a shard, a null key counts as 0, and only the key and the number of shards
     decide, so reruns and other tables agree.
     """
-    kind = dict(docs.dtypes)[key]
-    k = stable_key(docs[key], kind)
-    return docs.withColumn("_shard", jump_shard(k, shards)).withColumn("_grown_shard", jump_shard(k, shards + grow_by))
+    k = stable_key(docs[key], dict(docs.dtypes)[key])
+    names = [c for c in docs.columns if c not in ("shard", "grown_shard")]
+    return docs.select(*[docs[c] for c in names], jump_shard(k, shards).alias("shard"), jump_shard(k, shards + grow_by).alias("grown_shard"))
 
 
 def numbered(rows: DataFrame, shards: int, order: list[str]) -> DataFrame:
-    """Adds _slot: 0, 1, ... without gaps in each _shard, by cells of the hashed ``order`` columns, then by those columns.
+    """Adds slot: 0, 1, ... without gaps in each shard, by cells of the hashed ``order`` columns, then by those columns.
 
     Each shard is dealt over many cells; cell sizes are counted first (a table of at most ``CELLS`` rows), then
-    rows are numbered inside their cell, so no task ever holds a shard.
+    rows are numbered inside their cell, so no task ever holds a shard. ``rows`` has no columns but those of
+    ``shard_report`` or a packed row, so the working names meet none of a caller's.
     """
     cells = max(1, CELLS // shards)
     digest = F.md5(F.concat_ws(":", *[F.coalesce(F.col(c).cast("string"), F.lit("")) for c in order]))
     rows = rows.withColumn("_cell", F.pmod(F.conv(F.substring(digest, 1, 6), 16, 10).cast("long"), F.lit(cells)).cast("int"))
-    counts = rows.groupBy("_shard", "_cell").count()
-    before = Window.partitionBy("_shard").orderBy("_cell").rowsBetween(Window.unboundedPreceding, -1)
-    starts = counts.select("_shard", "_cell", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("_before"))
-    place = F.row_number().over(Window.partitionBy("_shard", "_cell").orderBy(*order))
-    return rows.withColumn("_place", place).join(F.broadcast(starts), ["_shard", "_cell"]).withColumn("_slot", F.col("_before") + F.col("_place") - 1).drop("_cell", "_place", "_before")
+    counts = rows.groupBy("shard", "_cell").count()
+    before = Window.partitionBy("shard").orderBy("_cell").rowsBetween(Window.unboundedPreceding, -1)
+    starts = counts.select("shard", "_cell", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("_before"))
+    place = F.row_number().over(Window.partitionBy("shard", "_cell").orderBy(*order))
+    out = rows.withColumn("_place", place).join(F.broadcast(starts), ["shard", "_cell"])
+    return out.withColumn("slot", (F.col("_before") + F.col("_place") - 1).cast("long")).drop("_cell", "_place", "_before")
+
+
+def _measured(rows: DataFrame, doc_id: Column, text: Column, *more: str) -> DataFrame:
+    return rows.select(
+        doc_id.cast("long").alias("doc_id"),
+        (F.coalesce(F.octet_length(text), F.lit(0)) + 1).cast("long").alias("size"),
+        F.coalesce(F.crc32(text.cast("binary")), F.lit(0)).cast("long").alias("text_crc32"),
+        *more,
+    )
+
+
+def in_shards(docs: DataFrame, shards: int = 8) -> DataFrame:
+    """All columns of ``docs`` (doc_id, text) plus shard and slot, which replace columns of these names.
+
+    A null doc_id counts as key 0, a null text as empty; repeated rows get slots of their own.
+    """
+    names = [c for c in docs.columns if c not in ("shard", "slot")]
+    rows = _measured(docs.select(F.struct(*names).alias("_row")), F.col("_row.doc_id"), F.col("_row.text"), "_row")
+    return unpacked(numbered(assign_shards(rows, shards), shards, ["doc_id", "size", "text_crc32"]), names, F.col("shard"), F.col("slot"))
 
 
 def shard_report(docs: DataFrame, shards: int = 8) -> DataFrame:
     """One row for each row of ``docs`` (doc_id, text): size, checksum, shard, slot in the shard and shard after growth.
 
-    Null texts have size 1 and checksum 0. Rows that repeat a doc_id share its shard and get slots of their own.
+    Null texts have size 1 and checksum 0. Rows that repeat a doc_id share its shard and get slots of their own. An
+    empty table gives no rows; other columns are ignored.
     """
-    skinny = pick(docs, "doc_id", "text").select(
-        F.col("doc_id").cast("long").alias("doc_id"),
-        (F.coalesce(F.octet_length("text"), F.lit(0)) + 1).cast("long").alias("size"),
-        F.coalesce(F.crc32(F.col("text").cast("binary")), F.lit(0)).cast("long").alias("text_crc32"),
-    )
+    skinny = _measured(pick(docs, "doc_id", "text"), F.col("doc_id"), F.col("text"))
     out = numbered(assign_shards(skinny, shards), shards, ["doc_id", "size", "text_crc32"])
-    return out.select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), F.col("_shard").alias("shard"), F.col("_slot").cast("long").alias("slot"), F.col("_grown_shard").alias("grown_shard"))
+    return out.select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", "slot", "grown_shard")
 
 
 def write_shards(docs: DataFrame, path: str, shards: int = 8, key: str = "doc_id") -> None:
-    """Writes ``docs`` as Parquet below ``path``, a folder ``shard=i`` for each shard."""
-    assign_shards(docs, shards, key).drop("_grown_shard").withColumnRenamed("_shard", "shard").write.partitionBy("shard").parquet(path)
+    """Writes ``docs`` as Parquet below ``path``, a folder ``shard=i`` for each shard that has rows; a column named shard is replaced, null keys count as 0."""
+    rows = assign_shards(docs, shards, key)
+    rows.select(*[c for c in docs.columns if c != "shard"], "shard").write.partitionBy("shard").parquet(path)
