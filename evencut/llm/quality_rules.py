@@ -12,7 +12,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import IS_BLANK, IS_START, byte_class, byte_totals, pick, text_bytes
+from .common import IS_BLANK, IS_START, byte_class, byte_totals, pick, slices, text_bytes
 from .suffix import WordIds, covered, lcp_intervals, repeat_lengths, suffix_array
 
 
@@ -76,7 +76,7 @@ def repetition_report(docs: DataFrame, rules: RepetitionRules = RepetitionRules(
     """
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches):
             ids, texts = batch.column(0).to_pylist(), [t or b"" for t in text_bytes(batch.column(1))]
             start, words, total = 0, [], 0
             for i, t in enumerate(texts):
@@ -110,12 +110,15 @@ def repeated_spans(text: str | None, least: int = 10) -> list[tuple[int, int, in
 
 
 def keep_unrepetitive(docs: DataFrame, rules: RepetitionRules = RepetitionRules()) -> DataFrame:
-    """The rows of ``docs``, all columns, that pass the rules; measured in place, so nothing is shuffled or joined."""
+    """The rows of ``docs``, all columns, that pass the rules; measured in place, so nothing is shuffled or joined.
+
+    Null, empty and short texts do not pass; repeated rows pass or fail together; doc_id is not looked at.
+    """
     schema = docs.schema
     at_text = schema.fieldNames().index("text")
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches):
             texts = [t or b"" for t in text_bytes(batch.column(at_text))]
             start, words, total = 0, [], 0
             for i, t in enumerate(texts):

@@ -14,6 +14,7 @@ hashes, and verifies each link on the shingle sets.
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import lru_cache
 from itertools import combinations
 
 import numpy as np
@@ -309,6 +310,7 @@ def duplicate_groups(docs: DataFrame, rule: SimHashRule = SimHashRule()) -> Data
 
 
 def simhash_report(docs: DataFrame, rule: SimHashRule = SimHashRule()) -> DataFrame:
+    """The groups with fingerprints as 16 hex digits; odd rows as in ``duplicate_groups``. An empty table gives no rows."""
     out = duplicate_groups(docs, rule)
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
@@ -337,10 +339,15 @@ def _shingle_set(text: bytes, words: int) -> np.ndarray:
     return np.unique(np.fromiter((xxhash.xxh64_intdigest(b" ".join(p)) for p in parts), np.uint64, len(parts)))
 
 
+@lru_cache
+def _permutations(n: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
+    rng = np.random.default_rng(seed)
+    return rng.integers(1, 1 << 63, n, dtype=np.uint64) | np.uint64(1), rng.integers(0, 1 << 63, n, dtype=np.uint64)
+
+
 def _band_keys(shingles: np.ndarray, rule: SimilarityRule) -> np.ndarray:
     n = rule.bands * rule.rows
-    rng = np.random.default_rng(rule.seed)
-    factors, offsets = rng.integers(1, 1 << 63, n, dtype=np.uint64) | np.uint64(1), rng.integers(0, 1 << 63, n, dtype=np.uint64)
+    factors, offsets = _permutations(n, rule.seed)
     least = np.full(n, np.iinfo(np.uint64).max, np.uint64)
     for at in range(0, len(shingles), 4096):
         x = shingles[at : at + 4096, None] * factors + offsets
@@ -468,7 +475,7 @@ def one_of_each_group(docs: DataFrame, rule: SimHashRule = SimHashRule(), simila
     stay = named.join(names_of, "root").select("h", "id").join(ids.distinct(), ["h", "id"], "left_semi")
     # a group without any doc_id keeps its smallest text only
     stay = stay.join(named.select("h", "root"), "h").groupBy("root", "id").agg(F.min("h").alias("h")).select(F.col("id").alias("_sid"), F.col("h").alias("_sh"))
-    rows = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(none))).withColumn("_h", F.xxhash64("text"))
+    rows = docs.select(F.struct(*names).alias("_row")).withColumn("_id", F.coalesce(F.col("_row.doc_id").cast("long"), F.lit(none))).withColumn("_h", F.xxhash64("_row.text"))
     rows = rows.join(stay, (F.col("_id") == F.col("_sid")) & (F.col("_h") == F.col("_sh")), "left_semi")
     place = F.row_number().over(Window.partitionBy("_id", "_h").orderBy("_id"))
-    return rows.withColumn("_place", place).filter("_place = 1").select(*names)
+    return rows.withColumn("_place", place).filter("_place = 1").select(*[F.col("_row").getField(n).alias(n) for n in names])

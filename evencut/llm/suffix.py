@@ -28,7 +28,8 @@ def doubling_ranks(symbols: np.ndarray, ends: np.ndarray) -> list[np.ndarray]:
     starts = np.flatnonzero(head)
     rank = np.empty(n, np.int64)
     rank[order] = np.repeat(starts, np.diff(np.append(starts, n)))
-    levels, width = [rank], 1
+    narrow = np.int32 if n < 1 << 31 else np.int64  # what is kept of each doubling
+    levels, width = [rank.astype(narrow)], 1
     sizes = np.diff(np.append(starts, n))
     open_ = order[np.repeat(sizes > 1, sizes)]
     while len(open_):
@@ -52,7 +53,7 @@ def doubling_ranks(symbols: np.ndarray, ends: np.ndarray) -> list[np.ndarray]:
         sizes = np.diff(np.append(heads, len(key)))
         rank = rank.copy()
         rank[open_] = np.repeat((old + within)[heads], sizes)
-        levels.append(rank)
+        levels.append(rank.astype(narrow))
         open_ = open_[np.repeat(sizes > 1, sizes)]
         width *= 2
     return levels

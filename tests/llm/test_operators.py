@@ -119,6 +119,16 @@ def test_jump_shards(spark, odd_docs, no_docs, small_docs):
     assert sharding.shard_report(no_docs).count() == 0
 
 
+def test_shards_keep_all_columns(spark, odd_docs, tmp_path):
+    clash = odd_docs.selectExpr("*", "7 as _cell2", "'x' as shard", "1.5 as _slot", "'s' as slot", "3 as _place", "4 as grown_shard")
+    out = sharding.in_shards(clash, 8)
+    assert out.columns == [c for c in clash.columns if c not in ("shard", "slot")] + ["shard", "slot"]
+    assert Counter((r.doc_id, r.shard) for r in out.collect()) == Counter((i, jump(i or 0, 8)) for i, _ in rows_of(odd_docs))
+    sharding.write_shards(clash, f"{tmp_path}/shards", 8)
+    back = spark.read.parquet(f"{tmp_path}/shards")
+    assert Counter((r.doc_id, r.text, r.shard) for r in back.collect()) == Counter((i, t, jump(i or 0, 8)) for i, t in rows_of(odd_docs))
+
+
 def test_token_counts(spark, odd_docs, small_docs, no_docs):
     from tokenizers import Tokenizer, models, pre_tokenizers
 
@@ -180,11 +190,93 @@ def test_decontamination(spark, odd_docs, no_docs):
     assert len(cut[6].split()) == len(ws) - brute_contamination(texts[6][1], bench)[1]
 
 
-def test_decontamination_beyond_the_bitmap(spark, odd_docs, monkeypatch):
-    b = spark.createDataFrame([(1, "one two")], "item_id long, text string")
-    want = Counter(map(tuple, decontamination.contamination_report(odd_docs, b).collect()))
-    monkeypatch.setattr(decontamination, "BROADCAST_WINDOWS", 0)
-    assert Counter(map(tuple, decontamination.contamination_report(odd_docs, b).collect())) == want
+def test_decontamination_with_a_full_bitmap(spark, odd_docs, monkeypatch):
+    """The same rows where the bitmap lets every block pass and no table is broadcast."""
+    texts = rows_of(odd_docs)
+    bench = [(1, "one two"), (2, " ".join(texts[6][1].split()[5:30])), (3, " ".join(texts[10][1].split()[100:140]))]
+    b = spark.createDataFrame(bench, "item_id long, text string")
+    want = Counter((i, *brute_contamination(t, bench)) for i, t in texts)
+    monkeypatch.setattr(decontamination, "_bitmap", lambda blocks, n: [-1])
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        assert Counter((r.doc_id, r.n_words, r.n_hit, r.n_items, r.items_sha256, r.contaminated) for r in decontamination.contamination_report(odd_docs, b).collect()) == want
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+
+
+def brute_without(text, bench, width=13):
+    ws = ALNUM.findall((text or "").translate(FOLD))
+    gone = set()
+    for _, b in bench:
+        bw = ALNUM.findall((b or "").translate(FOLD))
+        n = min(width, len(bw))
+        grams = {tuple(bw[i : i + n]) for i in range(len(bw) - n + 1)} if n else set()
+        for i in range(len(ws) - n + 1) if n else ():
+            if tuple(ws[i : i + n]) in grams:
+                gone.update(range(i, i + n))
+    return " ".join(w for i, w in enumerate(ws) if i not in gone)
+
+
+def test_spans_are_taken_out(spark, odd_docs):
+    texts = rows_of(odd_docs)
+    bench = [(1, " ".join(texts[6][1].split()[5:30])), (2, "One TWO"), (3, " ".join(texts[10][1].split()[100:140])), (4, " ".join(texts[10][1].split()[-20:]))]
+    b = spark.createDataFrame(bench, "item_id long, text string")
+    want = Counter((i, brute_without(t, bench)) for i, t in texts)
+    assert Counter(map(tuple, decontamination.without_spans(odd_docs, b).collect())) == want
+    assert Counter(map(tuple, decontamination.without_spans(odd_docs, b.filter("false")).collect())) == Counter((i, brute_without(t, [])) for i, t in texts)
+
+
+def brute_mix(rows, weights=(5, 2, 1), passes=3):
+    """(doc_id, source, text) rows: copies of each row, the queue walked ticket by ticket."""
+    sizes = Counter()
+    for _, s, t in rows:
+        sizes[s] += len(BLANK.findall(t or ""))
+    order = sorted(sizes, key=lambda s: (s is None, (s or "").encode()))
+    weight = {s: weights[i % len(weights)] for i, s in enumerate(order)}
+    left, open_, target = sum(sizes.values()), set(order), {}
+    while open_:
+        share = left / sum(weight[s] for s in open_)
+        full = {s for s in open_ if passes * sizes[s] <= share * weight[s]}
+        for s in full or open_:
+            target[s] = float(passes * sizes[s]) if full else share * weight[s]
+            left -= target[s]
+        open_ -= full or open_
+    queues = defaultdict(list)
+    for n, (i, s, t) in enumerate(rows):
+        inner = hashlib.md5((t or "").encode()).hexdigest()
+        key = int(hashlib.md5(f"mix{'' if i is None else i}:{inner}".encode()).hexdigest()[:15], 16)
+        queues[s].append((key, -1 if i is None else i, len(BLANK.findall(t or "")), n))
+    tickets = []
+    for rank, s in enumerate(order):
+        reached = 0
+        for turn in range(passes):
+            for _, _, size, n in sorted(queues[s]):
+                if size and target[s]:
+                    reached += size
+                    tickets.append((reached / target[s], rank, reached - turn * sizes[s], turn, size, n))
+    spent, copies = 0, Counter()
+    for *_, size, n in sorted(tickets):
+        spent += size
+        if spent > sum(sizes.values()):
+            break
+        copies[n] += 1
+    return copies
+
+
+def test_mixing_brute(spark, small_docs, odd_docs):
+    for docs in (small_docs, odd_docs):
+        rows = [(r.doc_id, r.source, r.text) for r in docs.collect()]
+        copies = brute_mix(rows)
+        want = Counter((i, len(BLANK.findall(t or "")), copies[n]) for n, (i, s, t) in enumerate(rows))
+        assert Counter((r.doc_id, r.size, r.copies) for r in mixing.mix_report(docs).collect()) == want
+        # the mixture comes in the order of finish times
+        times = {(r.doc_id, r.size): r.finish for r in mixing.mix_report(docs).collect()}
+        first = {}
+        for at, r in enumerate(mixing.mixed(docs).collect()):
+            first.setdefault((r.doc_id, len(BLANK.findall(r.text or ""))), at)
+        got = [times[k] for k in sorted(first, key=first.get)]
+        assert got == sorted(got)
 
 
 def test_mixing(odd_docs, no_docs, small_docs):
@@ -198,6 +290,7 @@ def test_mixing(odd_docs, no_docs, small_docs):
         assert total - largest <= sum(r.taken for r in got) <= total
         assert all(r.taken in (0, r.size, 2 * r.size, 3 * r.size) for r in got)
         assert mixing.mixed(docs).count() == sum(r.copies for r in got)
+        assert all((r.finish is None) == (r.size == 0) for r in got)
         assert mixing.mixed(docs).columns == docs.columns
     assert mixing.mix_report(no_docs).count() == 0 and mixing.mixed(no_docs).count() == 0
 

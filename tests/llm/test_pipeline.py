@@ -31,6 +31,13 @@ def brute_survivors(rows):
     return {i for i in ids if find(i) == i}
 
 
+def repeats_beyond(text, most):
+    """Whether some run of more than ``most`` words stands twice in the text."""
+    ws = (text or "").split()
+    runs = [tuple(ws[i : i + most + 1]) for i in range(len(ws) - most)]
+    return len(set(runs)) < len(runs)
+
+
 def test_near_copies(spark):
     rng = random.Random(1)
     rows = []
@@ -68,8 +75,8 @@ def test_stages(spark, sf, odd_docs):
         frames.append(stage(spark, frames[-1], sf).cache())
         assert name == "shards" or frames[-1].columns == docs.columns
     rows = [rows_of(f) for f in frames]
-    kept = {i for i, t in rows[0] if not (q := brute_quality(t, rules))[5] and q[6] <= rules.max_covered_share * q[0]}
-    assert {i for i, _ in rows[1]} <= kept and len(kept) - len(rows[1]) <= 3  # the longest repeat may still reject a few
+    kept = {i for i, t in rows[0] if not (q := brute_quality(t, rules))[5] and q[6] <= rules.max_covered_share * q[0] and not repeats_beyond(t, rules.max_repeat_words)}
+    assert {i for i, _ in rows[1]} == kept
     assert {i for i, _ in rows[2]} == brute_survivors(rows[1])
     bench = [(r.item_id, r.text) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
     assert sorted(rows[3]) == sorted((i, t) for i, t in rows[2] if not brute_contamination(t, bench)[-1])
@@ -83,10 +90,13 @@ def test_stages(spark, sf, odd_docs):
 
 
 def test_odd_and_empty_rows(spark, sf, odd_docs, no_docs):
-    for docs in (odd_docs, no_docs):
+    clash = odd_docs.selectExpr("*", "1 as _row", "2 as _id", "3 as _h", "4 as _place", "5 as shard", "6 as _text_hash", "7 as key", "8 as _ticket")
+    for docs in (odd_docs, no_docs, clash):
+        names = [c for c in docs.columns if c not in ("shard", "slot")]
         for _, stage in corpus_pipeline.STAGES:
             docs = stage(spark, docs, sf)
         docs.count()
+        assert docs.columns == [*names, "shard", "slot"]
 
 
 def test_run(spark, sf):
