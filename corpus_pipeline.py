@@ -9,43 +9,51 @@ import os
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
-from evencut.llm.common import shared_dir
+from evencut.llm.common import remove, scratch, shared_dir
 from evencut.llm.decontamination import decontaminated
 from evencut.llm.mixing import mixed
 from evencut.llm.quality_rules import keep_unrepetitive
-from evencut.llm.sharding import assign_shards, numbered
+from evencut.llm.sharding import in_shards
 from evencut.llm.simhash import one_of_each_group
 
-COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
-
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose repetition inside stays within the rules."""
-    return keep_unrepetitive(docs.select(*COLUMNS))
+    """Documents whose repetition inside stays within the rules, all columns.
+
+    Null, empty and short texts (under 50 words) do not pass; repeated rows pass or fail together.
+    """
+    return keep_unrepetitive(docs)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest doc_id of each SimHash group."""
+    """The document with the smallest doc_id of each near-duplicate group, all columns.
+
+    Of equal rows one stays; rows without a doc_id stay only where no row of their group has one; null and empty texts
+    form one group.
+    """
     return one_of_each_group(docs)
 
 
 def benchmark_overlap(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that no benchmark item contaminates."""
+    """Documents that no benchmark item contaminates, all columns. Null and empty texts are clean; repeated rows stay or go together."""
     return decontaminated(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
 def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as the mixture takes it, from not at all to three times."""
+    """Each document as often as the mixture takes it, from not at all to three times, in the order of virtual finish times, all columns.
+
+    Texts without words never come; the null source is a source like any other.
+    """
     return mixed(docs)
 
 
 def shards(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every row with its shard and its place there; copies of a document share a shard."""
-    placed = assign_shards(docs, 8).withColumn("_size", F.octet_length("text"))
-    out = numbered(placed, 8, ["doc_id", "_size"])
-    return out.select(*docs.columns, F.col("_shard").alias("shard"), F.col("_slot").cast("long").alias("slot"))
+    """Every row, all columns, with its shard and its place there; copies of a document share a shard.
+
+    A null doc_id counts as key 0; columns named shard or slot are replaced.
+    """
+    return in_shards(docs, 8)
 
 
 STAGES = [
@@ -61,12 +69,15 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over the documents table, each written to the shared folder and read again."""
+    """All stages over the documents table, each written to the shared folder and read again; what a stage needed is deleted after it."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    base = os.path.join(shared_dir(spark), f"pipeline-{uuid.uuid4().hex}")
+    base, last = os.path.join(shared_dir(spark), f"pipeline-{uuid.uuid4().hex}"), None
     for number, (_, stage) in enumerate(STAGES):
-        out = stage(spark, docs, sf_dir)
         path = f"{base}/stage-{number}"
-        out.write.parquet(path)
-        docs = spark.read.schema(out.schema).parquet(path)
+        with scratch(spark):
+            out = stage(spark, docs, sf_dir)
+            out.write.parquet(path)
+        if last:
+            remove(spark, last)
+        docs, last = spark.read.schema(out.schema).parquet(path), path
     return docs
