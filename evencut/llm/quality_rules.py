@@ -1,7 +1,9 @@
 """Quality rules on repetition inside a document, by word-level suffix arrays.
 
-Neighbours in the suffix array that share a long prefix are the occurrences of repeated strings. The spans
-of the maximal repeats are united; the covered share of the words and the longest repeat are limited.
+An LCP interval of the suffix array holds the occurrences of a repeated string. Every word position is given the length of
+its deepest interval, which the LCPs with both neighbours tell without listing the intervals: nested ones can be
+quadratic in number of spans. The spans so found have the union of the spans of all maximal repeats
+(``repeated_spans`` lists those); the covered share of the words and the longest repeat are limited.
 """
 
 from __future__ import annotations

@@ -4,7 +4,7 @@ The 64 bits are dealt to m parts so that correlated bits share a part. If two fi
 bits and thresholds t_i (-1 or more) sum to r - m + 1, some part i has at most t_i differing bits. Thresholds are
 chosen by dynamic programming on the estimated cost of each part: the keys it needs and the candidates that meet.
 Candidates meet under the masked bits, are verified there, and leave as links of a spanning forest, never as
-all pairs. Meeting places that outgrow a task are split by pigeonhole again, without loss.
+all pairs. Meeting places that outgrow a task are split by pigeonhole again, without loss, before anything meets there.
 
 Texts whose word shingles have a Jaccard similarity of 0.8 differ in about 10 of 64 bits; no split of 64 bits is
 selective at the radius that would catch them. ``similar_links`` therefore finds those by keys of least shingle
@@ -199,26 +199,25 @@ def _roots(fp: np.ndarray, max_bits: int) -> np.ndarray:
 
 
 def _meet(rows: DataFrame, rule: SimHashRule) -> DataFrame:
-    """(kind, a, b) from (mask, fp) rows: links (0, fp, smaller fp of the group), or rows to deal anew (1, mask, fp)."""
-    limit, bits = rule.bucket_limit, rule.max_bits
+    """(a, b) links from (mask, fp) rows: each fp to the smallest of its group under a mask. No place has more rows than a task may hold."""
+    bits = rule.max_bits
 
     def run(batches):
         open_key, held = None, []  # the group that may go on in the next batch
-        overflow = False
-        out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+        out: list[tuple[np.ndarray, np.ndarray]] = []
 
         def close():
-            if open_key is not None and not overflow:
+            if open_key is not None:
                 fp = np.unique(np.concatenate(held))
                 if len(fp) > 1:
                     root = _roots(fp, bits)
                     at = np.flatnonzero(root != np.arange(len(fp)))
-                    out.append((np.zeros(len(at), np.int64), fp[at].view(np.int64), fp[root[at]].view(np.int64)))
+                    out.append((fp[at].view(np.int64), fp[root[at]].view(np.int64)))
 
         def emit():
-            k, a, b = (np.concatenate(x) if out else np.zeros(0, np.int64) for x in (zip(*out, strict=True) if out else ((), (), ())))
+            a, b = (np.concatenate(x) if out else np.zeros(0, np.int64) for x in (zip(*out, strict=True) if out else ((), ())))
             out.clear()
-            return pa.RecordBatch.from_arrays([pa.array(k), pa.array(a), pa.array(b)], names=["kind", "a", "b"])
+            return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
 
         for batch in batches:
             mask, fp = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
@@ -233,27 +232,21 @@ def _meet(rows: DataFrame, rule: SimHashRule) -> DataFrame:
             a, b = fp[starts[inner]], fp[starts[inner] + 1]
             near = (np.bitwise_count(a ^ b) <= bits) & (a != b)
             if near.any():
-                out.append((np.zeros(near.sum(), np.int64), np.maximum(a, b)[near].view(np.int64), np.minimum(a, b)[near].view(np.int64)))
+                out.append((np.maximum(a, b)[near].view(np.int64), np.minimum(a, b)[near].view(np.int64)))
             other = (stops - starts > 2) | (starts == 0) | (stops == len(fp))
             for s, e in zip(starts[other], stops[other], strict=True):
                 key = (mask[s], value[s])
                 if key != open_key:
                     close()
-                    open_key, held, overflow = key, [], False
+                    open_key, held = key, []
                 held.append(fp[s:e])
-                if not overflow and sum(map(len, held)) > limit and int(np.uint64(~np.int64(mask[s]))).bit_count() > bits:
-                    overflow = True
-                if overflow:
-                    for x in held:
-                        out.append((np.ones(len(x), np.int64), np.full(len(x), mask[s]), x.view(np.int64)))
-                    held = []
             yield emit()
         close()
         yield emit()
 
     value = F.col("mask").bitwiseAND(F.col("fp"))
     dealt = rows.repartition("mask", value).sortWithinPartitions("mask", value, "fp")
-    return dealt.mapInArrow(run, "kind long, a long, b long")
+    return dealt.mapInArrow(run, "a long, b long")
 
 
 def links(fps: DataFrame, rule: SimHashRule = SimHashRule()) -> DataFrame:
@@ -262,13 +255,17 @@ def links(fps: DataFrame, rule: SimHashRule = SimHashRule()) -> DataFrame:
     rows = fps.select(F.explode(F.array(*[F.lit(x).cast("long") for x in masks])).alias("mask"), "fp")
     found = None
     while True:
-        met = durable(_meet(rows, rule))
-        these = met.filter("kind = 0").select("a", "b")
-        found = these if found is None else found.unionByName(these)
-        open_ = met.filter("kind = 1").select(F.col("a").alias("mask"), F.col("b").alias("fp"))
-        tight = [r[0] for r in open_.select("mask").distinct().collect()]  # masks only: as many as this round dealt by
+        # places that outgrow a task are told by their counts, combined before the shuffle, and never meet in one
+        rows = rows.withColumn("value", F.col("mask").bitwiseAND(F.col("fp")))
+        hot = rows.groupBy("mask", "value").count().filter((F.col("count") > rule.bucket_limit) & (F.bit_count(F.bitwise_not("mask")) > rule.max_bits))
+        hot = durable(hot.select("mask", "value"))
+        tight = [r[0] for r in hot.select("mask").distinct().collect()]  # masks only: as many as this round dealt by
+        cold = rows.join(hot, ["mask", "value"], "left_anti") if tight else rows
+        met = durable(_meet(cold.select("mask", "fp"), rule))
+        found = met if found is None else found.unionByName(met)
         if not tight:
             return found.distinct()
+        open_ = rows.join(hot, ["mask", "value"], "left_semi").select("mask", "fp")
         finer = []
         for mask in tight:
             free = [b for b in range(BITS) if not (mask >> b) & 1]
@@ -319,14 +316,17 @@ def simhash_report(docs: DataFrame, rule: SimHashRule = SimHashRule()) -> DataFr
 class SimilarityRule:
     """Shingles of ``words`` words; a link needs a Jaccard similarity of ``least``. A text has ``bands`` keys of ``rows`` least hashes.
 
-    A pair at similarity 0.8 misses all keys with probability (1 - 0.8**4)**24 = 3e-6. Groups of texts that keys
-    connect are compared in blocks of ``block`` texts, each block with each.
+    A pair at similarity 0.8 misses all keys with probability (1 - 0.8**4)**24 = 3e-6. In up to ``rounds`` rounds the texts of
+    a key are compared with one of them, ``chunk`` texts a task; what is still open then is compared in blocks of
+    ``block`` texts.
     """
 
     words: int = 5
     least: float = 0.8
     bands: int = 24
     rows: int = 4
+    rounds: int = 3
+    chunk: int = 256
     block: int = 8_000
     seed: int = 11
 
@@ -411,11 +411,67 @@ def _alike(sets: list[np.ndarray], least: float) -> list[tuple[int, int]]:
     return out
 
 
-def similar_links(texts: DataFrame, rule: SimilarityRule = SimilarityRule()) -> DataFrame:
-    """(a, b) node pairs that connect all texts of at least that similarity; ``texts`` has distinct (node, text)."""
-    keys = durable(_text_keys(texts, rule))
+def _compared(texts: DataFrame, pairs: DataFrame, rule: SimilarityRule) -> DataFrame:
+    """(low, node, alike): similarity of each pair (low, node). The text of ``low`` goes to as many tasks as its pairs fill, where the others stream past it."""
+    sizes = pairs.groupBy("low").agg(F.ceil(F.count("*") / rule.chunk).cast("int").alias("parts"))
+    dealt = pairs.join(sizes, "low").select("low", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int").alias("part"), F.col("node").alias("_node"), F.lit(1).alias("place"))
+    heads = sizes.select("low", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.col("low").alias("_node"), F.lit(0).alias("place"))
+    rows = dealt.unionByName(heads).join(texts, F.col("_node") == F.col("node")).select("low", "part", "place", "node", "text")
+
+    def run(batches):
+        own = np.zeros(0, np.uint64)
+        for batch in slices(batches):
+            out: tuple[list, list, list] = ([], [], [])
+            for low, place, node, t in zip(*(batch.column(i).to_pylist() for i in (0, 2, 3)), text_bytes(batch.column(4)), strict=True):
+                shingles = _shingle_set(t or b"", rule.words)
+                if not place:
+                    own = shingles
+                    continue
+                common = len(np.intersect1d(own, shingles, assume_unique=True))
+                for column, x in zip(out, (low, node, common / max(1, len(own) + len(shingles) - common)), strict=True):
+                    column.append(x)
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.float64())], names=["low", "node", "alike"])
+
+    return rows.repartition("low", "part").sortWithinPartitions("low", "part", "place").mapInArrow(run, "low long, node long, alike double")
+
+
+def _met(keys: DataFrame) -> DataFrame:
+    """(key, node, low) of the keys that at least two nodes have; low is the smallest of them."""
     low = keys.groupBy("key").agg(F.min("node").alias("low"), F.max("node").alias("high")).filter("low < high").select("key", "low")
-    groups = durable(connected(keys.join(low, "key").filter("node <> low").select(F.col("node").alias("a"), F.col("low").alias("b"))))
+    return keys.join(low, "key").select("key", "node", "low")
+
+
+def similar_links(texts: DataFrame, rule: SimilarityRule = SimilarityRule()) -> DataFrame:
+    """(a, b) node pairs that connect all texts of at least that similarity that share a key; ``texts`` has distinct (node, text).
+
+    The texts of a key are compared with the one of the smallest node, never with all. Distances between sets keep the
+    triangle inequality: a text that is too far from that one can only be close to texts that are at least nearly
+    as far, so the others are settled. Those that are not are compared again, without the first, and after ``rounds``
+    rounds in blocks.
+    """
+    members = durable(_met(_text_keys(texts, rule)))
+    # only texts that meet another one are read again
+    texts = durable(texts.join(members.select(F.col("node").alias("_node")).distinct(), F.col("node") == F.col("_node"), "left_semi"))
+    found = None
+    for _ in range(rule.rounds):
+        others = members.filter("node <> low")
+        alike = durable(_compared(texts, others.select("low", "node").distinct(), rule))
+        these = alike.filter(F.col("alike") >= rule.least - 1e-9).select(F.col("node").alias("a"), F.col("low").alias("b"))
+        found = these if found is None else found.unionByName(these)
+        told = others.join(alike, ["low", "node"])
+        failed = F.when(F.col("alike") < rule.least - 1e-9, F.col("alike"))
+        nearest = told.groupBy("key").agg(F.max(failed).alias("nearest")).filter("nearest is not null")
+        open_ = told.join(nearest, "key").filter(F.col("alike") <= F.col("nearest") + (1 - rule.least) + 1e-9).select("key", "node")
+        members = durable(_met(open_))
+        if members.isEmpty():
+            return found
+    rest = _in_blocks(texts, members, rule)
+    return rest if found is None else found.unionByName(rest)
+
+
+def _in_blocks(texts: DataFrame, members: DataFrame, rule: SimilarityRule) -> DataFrame:
+    """(a, b) links of the groups that keys connect: within a group of one block in one task, of more blocks each with each."""
+    groups = durable(connected(members.filter("node <> low").select(F.col("node").alias("a"), F.col("low").alias("b"))))
     members = groups.unionByName(groups.select(F.col("root").alias("node"), "root").distinct())
     sizes = groups.groupBy("root").agg((F.count("*") + 1).alias("size"))
     blocks = F.ceil(F.col("size") / rule.block).cast("int")
@@ -431,7 +487,7 @@ def similar_links(texts: DataFrame, rule: SimilarityRule = SimilarityRule()) ->
             found = _alike(held, rule.least) if len(held) > 1 else []
             return pa.RecordBatch.from_arrays([pa.array([nodes[i] for i, _ in found], pa.int64()), pa.array([nodes[j] for _, j in found], pa.int64())], names=["a", "b"])
 
-        for batch in batches:
+        for batch in slices(batches):
             for root, x, y, node, t in zip(*(batch.column(i).to_pylist() for i in range(4)), text_bytes(batch.column(4)), strict=True):
                 if (root, x, y) != open_key:
                     if len(held) > 1:

@@ -87,7 +87,11 @@ def suffix_array(symbols: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.
 
 
 def repeat_lengths(symbols: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """For each position, the length of the longest string from there that occurs elsewhere in its document."""
+    """For each position, the length of the longest string from there that occurs elsewhere in its document.
+
+    That is the length of the deepest LCP interval that holds the suffix: the larger of its LCPs with both neighbours. The
+    spans of these strings have the same union as those of all maximal repeats, since each string here is the end of one.
+    """
     sa, lcp = suffix_array(symbols, ends)
     after = np.append(lcp[1:], 0) if len(lcp) else lcp
     out = np.zeros(len(sa), np.int64)

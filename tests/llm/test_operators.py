@@ -92,6 +92,22 @@ def test_repeated_spans():
     assert quality_rules.repeated_spans(text, 3) == [(0, 3, 3), (0, 5, 2), (6, 3, 3), (6, 5, 2), (12, 3, 3)]
 
 
+def test_deepest_intervals_cover_what_maximal_repeats_cover():
+    rng = random.Random(12)
+    for _ in range(150):
+        ws = [rng.choice("abc") for _ in range(rng.randrange(0, 60))]
+        passage = [rng.choice("xyz") for _ in range(6)]
+        ws = ws[:20] + passage + ws[20:40] + passage + ws[40:]
+        for least in (2, 4):
+            spans = quality_rules.repeated_spans(" ".join(ws), least)
+            want = sorted({k for s, n, _ in spans for k in range(s, s + n)})
+            symbols = np.array([ord(w) for w in ws], np.int64)
+            length = suffix.repeat_lengths(symbols, np.full(len(ws), len(ws)))
+            at = np.flatnonzero(length >= least)
+            assert np.flatnonzero(suffix.covered(at, length[at], len(ws))).tolist() == want
+            assert max((n for _, n, _ in spans), default=0) == (length.max() if length.max() >= least else 0)
+
+
 def jump(key, n):
     key &= (1 << 64) - 1
     b, j = -1, 0
@@ -649,3 +665,41 @@ def test_held_out_labels_never_teach(spark):
     flipped = [(i, 1 - y if zlib.crc32(str(i).encode()) % 5 == 0 else y) for i, y in labels]
     a, b = (sorted(map(tuple, quality_classifier.quality_scores(docs, spark.createDataFrame(x, "doc_id long, quality int")).collect())) for x in (labels, flipped))
     assert [x[:2] for x in a] == [x[:2] for x in b] and np.allclose([x[2] for x in a], [x[2] for x in b])
+
+
+def plain_discriminant(x, y, rule):
+    """Class log densities by inverse matrices and determinants, as a function of new rows."""
+    d, centre, scale = x.shape[1], x.mean(axis=0), np.maximum(x.std(axis=0), 1e-6)
+    z = (x - centre) / scale
+    covs = [np.cov(z[y == c].T, bias=True) for c in (0, 1)]
+    pooled = sum((y == c).mean() * covs[c] for c in (0, 1))
+
+    def logs(new):
+        new, out = np.clip((new - centre) / scale, -8, 8), []
+        for c in (0, 1):
+            n = (y == c).sum()
+            a = min(1.0, rule.shrinkage + d / (d + n + 1))
+            cov = (1 - a) * covs[c] + a * (0.9 * pooled + 0.1 * np.eye(d)) + rule.ridge * np.eye(d)
+            off = new - z[y == c].mean(axis=0)
+            out.append(math.log((n + 1) / (len(y) + 2)) - 0.5 * np.linalg.slogdet(cov)[1] - 0.5 * np.einsum("ij,jk,ik->i", off, np.linalg.inv(cov), off))
+        return out
+
+    return lambda new: 1 / (1 + np.exp(np.clip((a := logs(new))[0] - a[1], -700, 700)))
+
+
+def test_classifier_brute(spark, sf):
+    """Scores of the documents table against a plain discriminant, and the ranking of labelled rows that taught nothing."""
+    folder = f"{os.path.dirname(sf)}/sf0.1"
+    docs, labels = (spark.read.parquet(f"{folder}/{n}.parquet") for n in ("documents", "labels"))
+    got = {r.doc_id: r for r in quality_classifier.quality_scores(docs, labels).collect()}
+    rows = [(i, t) for i, t in rows_of(docs)]
+    x = np.concatenate([quality_classifier.features_of([(t or "").encode() for _, t in rows[a : a + 1000]]) for a in range(0, len(rows), 1000)])
+    at = {i: n for n, (i, _) in enumerate(rows)}
+    known = {r.doc_id: r.quality for r in labels.collect() if r.quality is not None}
+    out = {i for i in known if zlib.crc32(str(i).encode()) % 5 == 0}
+    teach = [i for i in known if i not in out and i in at]
+    score = plain_discriminant(x[[at[i] for i in teach]], np.array([known[i] for i in teach]), quality_classifier.ClassifierRule())(x)
+    assert all(abs(got[i].score - score[n]) < 1e-6 for i, n in at.items())
+    good, bad = ([got[i].score for i in out if i in got and known[i] == c] for c in (1, 0))
+    auc = np.mean([(g > b) + 0.5 * (g == b) for g in good for b in bad])
+    assert len(good) > 10 and len(bad) > 10 and auc >= 0.95

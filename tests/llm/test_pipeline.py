@@ -49,7 +49,7 @@ def test_near_copies(spark):
                 new[rng.randrange(len(new))] = f"x{rng.randrange(10_000)}"
             rows.append((g * 8 + c, " ".join(new)))
     docs = spark.createDataFrame(rows, "doc_id long, text string")
-    for rule in (SimilarityRule(), SimilarityRule(block=3)):
+    for rule in (SimilarityRule(), SimilarityRule(chunk=2, rounds=1), SimilarityRule(block=3, rounds=0), SimilarityRule(rounds=20)):
         assert {r.doc_id for r in one_of_each_group(docs, similarity=rule).collect()} == brute_survivors(rows)
     only = {i for i, _, c in brute_components([(i, brute_fingerprint(t)) for i, t in rows]) if i == c}
     assert {r.doc_id for r in one_of_each_group(docs, similarity=None).collect()} == only
