@@ -33,12 +33,12 @@ class SplitterTable:
 
 
 def breadth_aggregate():
-    """Grouped aggregate over part numbers: rows of the fullest open part."""
+    """Aggregate over (part number, rows) of counted parts: rows of the fullest open part. Its input has one row a part, never the table."""
 
     @F.pandas_udf("long")
-    def breadth(pid: pd.Series) -> int:
-        open_ = pid[(pid >= 0) & (pid % 2 == 0)]
-        return int(open_.value_counts().max()) if len(open_) else 0
+    def breadth(pid: pd.Series, cnt: pd.Series) -> int:
+        open_ = cnt[(pid >= 0) & (pid % 2 == 0)]
+        return int(open_.max()) if len(open_) else 0
 
     return breadth
 

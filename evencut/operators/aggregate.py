@@ -10,13 +10,19 @@ from .assign import key_array, partition_id
 
 
 def split_aggregate(df: DataFrame, key: str, splitters: SplitterSet, aggs: dict[str, Column]) -> DataFrame:
-    """(key, aggregates...) for each key. Single-key parts are grouped by part number: at most m groups per task, of small integers."""
-    rows = df.withColumn("pid", partition_id(F.col(key), splitters))
-    columns = [a.alias(n) for n, a in aggs.items()]
+    """(key, aggregates...) for each key, in one pass and one shuffle.
+
+    Rows of single-key parts are grouped by the part's number alone, a small integer whose group every task combines before
+    the shuffle; the others by their key.
+    """
+    pid = F.col("__pid")
+    rows = df.withColumn("__pid", partition_id(F.col(key), splitters))
+    single = pid % 2 == 1
+    part, own = F.when(single, pid).alias("__part"), F.when(~single, F.col(key)).alias("__key")
+    out = rows.groupBy(part, own).agg(*[a.alias(n) for n, a in aggs.items()])
     keys = key_array(splitters.keys, splitters.key_type)
-    heavy = rows.filter("pid % 2 = 1").groupBy("pid").agg(*columns).select(F.get(keys, F.floor(F.col("pid") / 2).cast("int")).alias(key), *aggs)
-    light = rows.filter("pid % 2 <> 1").groupBy(key).agg(*columns).select(key, *aggs)
-    return heavy.unionByName(light)
+    named = F.when(F.col("__part").isNotNull(), F.get(keys, F.floor(F.col("__part") / 2).cast("int"))).otherwise(F.col("__key"))
+    return out.select(named.alias(key), *aggs)
 
 
 def by_part(df: DataFrame, key: str, splitters: SplitterSet) -> DataFrame:

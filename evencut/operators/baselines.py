@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from . import search
 from .assign import position
 from .cdf import key_frequencies
+from .online import sample_expected
 from .ranges import RangeSet
 
 
@@ -24,29 +25,27 @@ def quantile_splitters(df: DataFrame, key: str | Column, k: int, dedup: bool = F
         column = F.col(key) if isinstance(key, str) else key
         out = df.select(F.percentile_approx(column, [i / (k + 1) for i in range(1, k + 1)])).first()[0] or []
     else:
-        ranks, keys = search.local_keys(key_frequencies(df, key))
-        at = [-(-i * ranks.n // (k + 1)) - 1 for i in range(1, k + 1)] if ranks.n else []
-        out = [keys[j] for j in np.searchsorted(ranks.hi, at, side="right")]
+        ranks, keys = search.quantile_keys(key_frequencies(df, key), k + 1)
+        out = [keys[j] for j in np.searchsorted(ranks.hi, search.quantile_ranks(ranks.n, k + 1), side="right")]
     return list(dict.fromkeys(out)) if dedup else list(out)
 
 
 def quantile_ranges(df: DataFrame, key: str | Column, k: int) -> RangeSet:
     """Ranges (previous, key] of the distinct quantiles."""
     frequencies = key_frequencies(df, key)
-    ranks, keys = search.local_keys(frequencies)
-    at = [-(-i * ranks.n // (k + 1)) - 1 for i in range(1, k + 1)] if ranks.n else []
-    ordinals = sorted(set(np.searchsorted(ranks.hi, at, side="right").tolist()))
+    ranks, keys = search.quantile_keys(frequencies, k + 1)
+    ordinals = sorted(set(np.searchsorted(ranks.hi, search.quantile_ranks(ranks.n, k + 1), side="right").tolist()))
     ends = [0, *[int(ranks.hi[j]) for j in ordinals], ranks.n]
     return RangeSet(tuple(keys[j] for j in ordinals), tuple(b - a for a, b in zip(ends, ends[1:], strict=False)), 0, frequencies.schema["key"].dataType)
 
 
 def sample_sort(df: DataFrame, key: str, k: int, share: float = 0.1, seed: int = 7) -> DataFrame:
-    """Sample, take quantiles of the sample, count the ranges, place the rows, sort every range."""
-    sample = df.filter(F.pmod(F.xxhash64(*df.columns, F.lit(seed)), F.lit(1000)) < int(share * 1000))
+    """Sample rows, take quantiles of the sample, count the ranges, place the rows, sort every range."""
+    sample = sample_expected(df.select(key), round(share * 1_000_000), 1_000_000, seed=seed)
     keys = quantile_splitters(sample, key, k, dedup=True)
-    rows = df.withColumn("_range", position(F.col(key), keys, df.schema[key].dataType))
-    rows.groupBy("_range").count().collect()  # the counting pass: k + 1 numbers
-    return rows.repartitionById(len(keys) + 1, F.col("_range")).sortWithinPartitions("_range", key).drop("_range")
+    place = position(F.col(key), keys, df.schema[key].dataType)
+    df.groupBy(place.alias("__range")).count().collect()  # the counting pass: k + 1 numbers
+    return df.withColumn("__range", place).repartitionById(len(keys) + 1, F.col("__range")).drop("__range").sortWithinPartitions(key)
 
 
 def hash_partition(df: DataFrame, key: str, n: int) -> DataFrame:

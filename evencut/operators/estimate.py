@@ -90,30 +90,26 @@ def quantile(splitters: SplitterSet, q: float) -> tuple[Any, Any]:
     return splitters.lower(pid), splitters.upper(pid) if pid % 2 == 0 else splitters.lower(pid)
 
 
-def equi_depth(df: DataFrame, key: str | Column, buckets: int) -> list[tuple[Any, int]]:
-    """(upper key, rows) of buckets of nearly equal depth."""
-    ranks, keys = search.local_keys(key_frequencies(df, key))
+def _depths(frequencies: DataFrame, buckets: int) -> list[tuple[Any, int]]:
+    ranks, keys = search.quantile_keys(frequencies, buckets)
     if not ranks.n:
         return []
-    at = [-(-i * ranks.n // buckets) - 1 for i in range(1, buckets + 1)]
-    ordinals = sorted(set(np.searchsorted(ranks.hi, at, side="right").tolist()))
+    ordinals = sorted(set(np.searchsorted(ranks.hi, search.quantile_ranks(ranks.n, buckets, last=True), side="right").tolist()))
     ends = [0, *[int(ranks.hi[j]) for j in ordinals]]
     return [(keys[j], b - a) for j, a, b in zip(ordinals, ends, ends[1:], strict=False)]
 
 
+def equi_depth(df: DataFrame, key: str | Column, buckets: int) -> list[tuple[Any, int]]:
+    """(upper key, rows) of buckets of nearly equal depth."""
+    return _depths(key_frequencies(df, key), buckets)
+
+
 def compressed(df: DataFrame, key: str | Column, buckets: int) -> tuple[dict[Any, int], list[tuple[Any, int]]]:
     """Exact counts of keys that would fill a bucket, and equi-depth buckets of all others."""
-    frequencies = key_frequencies(df, key)
-    ranks, keys = search.local_keys(frequencies)
-    counts = ranks.hi - ranks.lo
-    heavy = {k: int(c) for k, c in zip(keys, counts, strict=True) if c * buckets >= ranks.n > 0}
-    light = [(k, int(c)) for k, c in zip(keys, counts, strict=True) if k not in heavy]
-    rest, left = max(1, buckets - len(heavy)), sum(c for _, c in light)
-    out, held, done = [], 0, 0
-    for k, c in light:
-        held += c
-        done += c
-        if done * rest >= left * (len(out) + 1):
-            out.append((k, held))
-            held = 0
-    return heavy, out
+    frequencies = key_frequencies(df, key).persist()
+    try:
+        n = frequencies.agg(F.sum("cnt")).first()[0] or 0
+        heavy = {r["key"]: r["cnt"] for r in frequencies.filter(F.col("cnt") * buckets >= n).orderBy("key").collect()}  # `buckets` rows at most
+        return heavy, _depths(frequencies.filter(F.col("cnt") * buckets < n), max(1, buckets - len(heavy)))
+    finally:
+        frequencies.unpersist()

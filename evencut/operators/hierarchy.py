@@ -10,18 +10,28 @@ from .cdf import key_frequencies
 
 
 def build(df: DataFrame, key: str | Column, top: int) -> tuple[dict[int, SplitterSet], dict[int, int]]:
-    """Sets by k, and the probes that each took."""
-    frequencies = key_frequencies(df, key)
+    """Sets by k, and the probes that each took (beyond ``search.LOCAL_LIMIT`` distinct keys: the anchors that each brought to the driver)."""
+    frequencies = key_frequencies(df, key).persist()
     kind = frequencies.schema["key"].dataType
-    ranks, keys = search.local_keys(frequencies)
     out, probes, k = {}, {}, 1
-    while k <= top:
-        before = ranks.effort.probes
-        bound, ordinals = search.optimum(ranks, k)
-        out[k] = SplitterSet(tuple(keys[j] for j in ordinals), search.part_sizes(ranks, ordinals), bound, k, ranks.n, kind)
-        probes[k] = ranks.effort.probes - before
-        k *= 2
-    return out, probes
+    try:
+        if not search.is_local(frequencies):
+            cdf = search.cdf_of(frequencies).persist()
+            while k <= top:
+                out[k], effort = search.refine(frequencies, k, cdf=cdf)
+                probes[k] = effort.rows
+                k *= 2
+            return out, probes
+        ranks, keys = search.local_keys(frequencies)
+        while k <= top:
+            before = ranks.effort.probes
+            bound, ordinals = search.optimum(ranks, k)
+            out[k] = SplitterSet(tuple(keys[j] for j in ordinals), search.part_sizes(ranks, ordinals), bound, k, ranks.n, kind)
+            probes[k] = ranks.effort.probes - before
+            k *= 2
+        return out, probes
+    finally:
+        frequencies.unpersist()
 
 
 def choose(levels: dict[int, SplitterSet], parts: int | None = None, rows: int | None = None) -> SplitterSet:

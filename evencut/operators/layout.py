@@ -20,9 +20,9 @@ class Slots:
     total: int
 
     def column(self, pid: Column, row: Column) -> Column:
-        first, spread = (F.split(F.lit(",".join(map(str, x))), ",").cast("array<int>") for x in (self.first, self.spread))
+        first, spread = _literal(self.first), _literal(self.spread)
         wide = F.get(spread, pid)
-        inside = F.when(wide > 1, F.pmod(row, wide.cast("long")).cast("int")).otherwise(0) if max(self.spread, default=1) > 1 else F.lit(0)
+        inside = F.when(wide > 1, F.pmod(F.xxhash64(row), wide.cast("long")).cast("int")).otherwise(0) if max(self.spread, default=1) > 1 else F.lit(0)
         return F.when(pid < 0, F.lit(self.total - 1)).otherwise(F.get(first, pid) + inside).cast("int")
 
 
@@ -45,18 +45,89 @@ def slots(splitters: SplitterSet, target_rows: int) -> Slots:
     return Slots(tuple(first), tuple(spread), slot + (1 if held or not splitters.counts else 0) + 1)
 
 
+@dataclass(frozen=True)
+class EvenSlots:
+    """Slots of ``width`` rows each, laid over the parts in order.
+
+    Part p begins at row ``offsets[p]`` of the layout. A single-key part is cut wherever a slot ends, since its rows are in
+    order as they are; an open part goes whole to the slot of its middle row, so a slot misses its width by less
+    than an open part, whose size the search made small. Rows without a key have the last ``nulls`` slots.
+    """
+
+    offsets: tuple[int, ...]
+    counts: tuple[int, ...]
+    width: int
+    filled: int
+    nulls: int
+
+    @property
+    def total(self) -> int:
+        return self.filled + self.nulls
+
+    def span(self, pid: int) -> tuple[int, int]:
+        """First and last slot of a part."""
+        at, n = self.offsets[pid], self.counts[pid]
+        first, last = (at, at + max(n, 1) - 1) if pid % 2 else (at + n // 2, at + n // 2)
+        return min(first // self.width, self.filled - 1), min(last // self.width, self.filled - 1)
+
+    def column(self, pid: Column, row: Column) -> Column:
+        """Slot of a row; ``row`` numbers rows, whatever their content, so that equal rows are dealt evenly too."""
+        spans = [self.span(p) for p in range(len(self.counts))]
+        first = _literal([a for a, _ in spans])
+        dealt = F.xxhash64(row)
+        out = F.get(first, pid)
+        if any(a != b for a, b in spans):
+            wide = _literal([b - a for a, b in spans])
+            place = F.get(_literal(self.offsets, "bigint"), pid) + F.pmod(dealt, F.get(_literal([max(1, c) for c in self.counts], "bigint"), pid))
+            out = F.when(F.get(wide, pid) == 0, out).otherwise(F.least(F.floor(place / self.width), F.lit(self.filled - 1)).cast("int"))
+        last = F.lit(self.filled) if self.nulls == 1 else F.lit(self.filled) + F.pmod(dealt, F.lit(self.nulls)).cast("int")
+        return F.when(pid < 0, last).otherwise(out).cast("int")
+
+
+def _literal(values, kind: str = "int") -> Column:
+    """A foldable array of numbers, built by one cast of one string."""
+    return F.split(F.lit(",".join(map(str, values))), ",").cast(f"array<{kind}>")
+
+
+def even_slots(splitters: SplitterSet, tasks: int) -> EvenSlots:
+    """As many slots as tasks, of equal width, in the order of the keys."""
+    width = max(1, -(-splitters.n // max(1, tasks)))
+    return EvenSlots(splitters.offsets, splitters.counts, width, max(1, -(-splitters.n // width)), max(1, -(-splitters.nulls // width)))
+
+
+def own_slots(splitters: SplitterSet, tasks: int) -> Slots | None:
+    """Slots that hold one key each, for sets without rows between the splitters; None where that takes more than two slots a task."""
+    if splitters.breadth or not splitters.m or splitters.m > 2 * tasks:
+        return None
+    width, first, spread, slot = max(1, splitters.n // max(1, tasks)), [], [], 0
+    for pid, count in enumerate(splitters.counts):
+        wide = max(1, round(count / width)) if pid % 2 else 0
+        first.append(slot)
+        spread.append(max(1, wide))
+        slot += wide
+    return Slots(tuple(first), tuple(spread), slot + 1)
+
+
+def row_number() -> Column:
+    """A number for each row that does not depend on its content. A task that is run again must read its rows in the same order, as scans do."""
+    return F.monotonically_increasing_id()
+
+
+def task_count(df: DataFrame, splitters: SplitterSet, target_rows: int | None) -> int:
+    """Tasks to fill: by the rows that one should have, or as many as shuffle partitions."""
+    return max(1, -(-splitters.n // target_rows)) if target_rows else max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+
+
 def partition(df: DataFrame, key: str | Column, splitters: SplitterSet, target_rows: int | None = None) -> DataFrame:
-    """All rows with a ``pid`` column, each part in its slots. Without ``target_rows``, as many slots as shuffle partitions, about."""
+    """All rows with a ``pid`` column, each part in its slots. Without ``target_rows``, as many slots as shuffle partitions."""
     key = F.col(key) if isinstance(key, str) else key
-    if target_rows is None:
-        tasks = max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-        target_rows = max(1, -(-splitters.n // tasks))
-    plan = slots(splitters, target_rows)
+    plan = even_slots(splitters, task_count(df, splitters, target_rows))
     rows = df.withColumn("pid", partition_id(key, splitters))
-    return rows.repartitionById(plan.total, plan.column(F.col("pid"), F.xxhash64(*df.columns)))
+    return rows.repartitionById(plan.total, plan.column(F.col("pid"), row_number()))
 
 
-def hash_with_heavy(df: DataFrame, key: str, splitters: SplitterSet, buckets: int) -> DataFrame:
-    """Adds ``bucket``: splitter keys have buckets of their own (buckets, buckets + 1, ...), all others are hashed to 0..buckets-1."""
+def hash_with_heavy(df: DataFrame, key: str, splitters: SplitterSet, buckets: int, hashed: Column | None = None) -> DataFrame:
+    """Adds ``bucket``: splitter keys have buckets of their own (buckets, buckets + 1, ...), all others are hashed to 0..buckets-1; ``hashed`` is a hash of one's own."""
     pid = partition_id(F.col(key), splitters)
-    return df.withColumn("bucket", F.when(pid % 2 == 1, F.lit(buckets) + (pid - 1) / 2).otherwise(F.pmod(F.xxhash64(key), F.lit(buckets))).cast("int"))
+    own = F.xxhash64(key) if hashed is None else hashed
+    return df.withColumn("bucket", F.when(pid % 2 == 1, F.lit(buckets) + (pid - 1) / 2).otherwise(F.pmod(own, F.lit(buckets))).cast("int"))

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from ..model import SplitterSet
 from . import search
 from .assign import partition_id
+from .cdf import key_cdf
 from .search import optimal_splitters
 
 
@@ -76,11 +77,18 @@ def partition_filtered(df: DataFrame, x: str, condition: Column, k: int) -> Spli
 
 
 def kd_split(df: DataFrame, columns: list[str], depth: int) -> DataFrame:
-    """Adds ``node``: repeated median splits, a column after the other, without single-key parts. 2**depth medians reach the driver in all."""
+    """Adds ``node``: repeated median splits, a column after the other, without single-key parts.
+
+    The medians of a level are the keys at given ranks of (node, key) counts in order; 2**depth of them reach the driver in
+    all, and no task sees a whole column.
+    """
     rows = df.withColumn("node", F.lit(1))
     for level in range(depth):
         c = columns[level % len(columns)]
-        medians = {r["node"]: r["m"] for r in rows.groupBy("node").agg(F.expr(f"percentile_disc(0.5) WITHIN GROUP (ORDER BY {c})").alias("m")).collect()}
-        at = F.coalesce(*[F.when(F.col("node") == n, F.lit(m)) for n, m in medians.items()]) if medians else F.lit(None)
-        rows = rows.withColumn("node", 2 * F.col("node") + F.when(F.col(c) > at, 1).otherwise(0))
+        cdf = key_cdf(rows.filter(F.col(c).isNotNull()), F.struct("node", c)).select("key.node", F.col(f"key.{c}").alias("value"), "lo", "hi")
+        ends = cdf.groupBy("node").agg(F.min("lo").alias("first"), F.max("hi").alias("stop"))  # one row a node
+        at = cdf.join(F.broadcast(ends), "node").withColumn("rank", F.col("first") + F.floor((F.col("stop") - F.col("first") - 1) / 2))
+        medians = {r["node"]: r["value"] for r in at.filter("lo <= rank and rank < hi").select("node", "value").collect()}
+        cut = F.coalesce(*[F.when(F.col("node") == n, F.lit(m)) for n, m in medians.items()]) if medians else F.lit(None)
+        rows = rows.withColumn("node", 2 * F.col("node") + F.when(F.col(c) > cut, 1).otherwise(0))
     return rows

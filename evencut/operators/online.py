@@ -10,20 +10,35 @@ from . import search
 from .assign import partition_id
 from .cdf import key_frequencies
 
-#: Hash space of the sample: P is prime, the multiplier is odd; integers only, so that SQL can say the same.
-P, MULTIPLIER = 99_991, 2_654_435_761
+#: Hash space of numbered rows: P is prime; with the number reduced first, no product leaves 61 bits. Integers only, so that SQL can say the same.
+P, MULTIPLIER = 2_147_483_647, 506_952_114
+#: Hash space of rows without numbers.
+SPACE = 1 << 62
 
 
 def integer_hash(row_id: Column) -> Column:
-    return (row_id.cast("long") * F.lit(MULTIPLIER)) % F.lit(P)
+    return F.pmod(F.pmod(row_id.cast("long"), F.lit(P)) * F.lit(MULTIPLIER), F.lit(P))
+
+
+def wanted(k: int, sample_rows: str | int, n: int) -> int:
+    """Rows to draw: 10 * k ('10k'), the square root of N ('sqrt'), or a number."""
+    return 10 * k if sample_rows == "10k" else int(n**0.5) if sample_rows == "sqrt" else int(sample_rows)
+
+
+def sample_expected(df: DataFrame, want: int, n: int, row_id: Column | None = None, seed: int = 0) -> DataFrame:
+    """Each row with the same chance want / n, whatever its content, so ``want`` rows are expected, and a heavy key has its share of them.
+
+    Rows are told by ``row_id``, or else by their place in the scan.
+    """
+    if row_id is not None:
+        return df.filter(integer_hash(row_id) < min(P, -(-want * P // max(1, n))))
+    return df.filter(F.pmod(F.xxhash64(F.monotonically_increasing_id(), F.lit(seed)), F.lit(SPACE)) < min(SPACE, -(-want * SPACE // max(1, n))))
 
 
 def sample(df: DataFrame, k: int, sample_rows: str | int = "10k", row_id: Column | None = None, n: int | None = None) -> DataFrame:
-    """About 10 * k rows ('10k'), the square root of N ('sqrt') or a number of rows, by a threshold on a hash of the row."""
+    """About ``wanted`` rows, drawn row by row."""
     n = df.count() if n is None else n
-    want = 10 * k if sample_rows == "10k" else int(n**0.5) if sample_rows == "sqrt" else int(sample_rows)
-    hashed = integer_hash(row_id) if row_id is not None else F.pmod(F.xxhash64(*df.columns), F.lit(P))
-    return df.filter(hashed < -(-want * P // max(1, n)))
+    return sample_expected(df, wanted(k, sample_rows, n), n, row_id)
 
 
 def sampled_splitters(df: DataFrame, key: str | Column, k: int, sample_rows: str | int = "10k", row_id: Column | None = None, recount: bool = False) -> SplitterSet:

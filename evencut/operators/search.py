@@ -1,5 +1,8 @@
 """Search for optimal splitters on running sums.
 
+No search brings an unbounded number of keys to the driver: up to ``LOCAL_LIMIT`` distinct keys it takes all of them, beyond
+that it works on anchors or on the keys at given ranks, with the same results.
+
 The walk for one bound jumps from splitter to splitter as far as the bound lets it. All walks of a round of bounds
 go in step, as one vectorised search per splitter, and each round leaves a 64th of the bracket. Three tiers share
 this: all keys on the driver; exact with a few anchors a round; one round with a certified gap.
@@ -18,7 +21,7 @@ from pyspark.sql import functions as F
 
 from ..model import SplitterSet
 from .bounds import guarantee
-from .cdf import key_cdf, key_frequencies
+from .cdf import key_cdf, key_frequencies, running_sums
 
 #: Distinct keys that the driver takes; beyond, the search works on anchors.
 LOCAL_LIMIT = 5_000_000
@@ -125,6 +128,37 @@ def local_keys(frequencies: DataFrame) -> tuple[Ranks, Keys]:
     return ranks, Keys(rows.column("key"))
 
 
+def is_local(frequencies: DataFrame) -> bool:
+    """Whether the driver may take all distinct keys. Counts no further than the limit."""
+    return frequencies.limit(LOCAL_LIMIT + 1).count() <= LOCAL_LIMIT
+
+
+def quantile_ranks(n: int, shares: int, last: bool = False) -> list[int]:
+    """Ranks (from 0) that end the first ``shares`` - 1 of ``shares`` equal shares of n rows, or (``last``) all of them."""
+    return [-(-i * n // shares) - 1 for i in range(1, shares + last)] if n else []
+
+
+def quantile_keys(frequencies: DataFrame, shares: int) -> tuple[Ranks, Sequence]:
+    """Ranks and keys that cover at least ``quantile_ranks``: all keys where the driver may take them, else those alone."""
+    if is_local(frequencies):
+        return local_keys(frequencies)
+    cdf = cdf_of(frequencies)
+    n = int(frequencies.agg(F.sum("cnt")).first()[0])
+    # the first share that ends after the rows before the key; the key covers its end if that share ends within the key
+    first = cdf.withColumn("share", F.expr(f"(cast(lo as decimal(38,0)) * {shares}) div {n}") + 1)
+    ends = F.expr(f"cast(share as decimal(38,0)) * {n} <= cast(hi as decimal(38,0)) * {shares}")
+    rows = first.filter((F.col("share") <= shares) & ends).select("lo", "hi", "key").collect()  # `shares` rows at most
+    rows.sort(key=lambda r: r["lo"])
+    ranks = Ranks(np.array([r["lo"] for r in rows], np.int64), np.array([r["hi"] for r in rows], np.int64), n)
+    ranks.effort.rows += len(rows)
+    return ranks, [r["key"] for r in rows]
+
+
+def cdf_of(frequencies: DataFrame) -> DataFrame:
+    """(key, cnt, lo, hi) of key counts."""
+    return running_sums(frequencies, "key", {"cnt": "lo"}).withColumn("hi", F.col("lo") + F.col("cnt"))
+
+
 def optimum(ranks: Ranks, k: int, min_bound: int = 0) -> tuple[int, list[int]]:
     """Best bound and the ordinals of its splitters. ``min_bound`` 1 keeps the bound at 1 even where 0 would do."""
     bound = least_bound(ranks, k, min_bound, max(min_bound, guarantee(ranks.n, k)))
@@ -142,9 +176,10 @@ def optimal_splitters(df: DataFrame, key: str | Column, k: int, min_bound: int =
     try:
         kind = frequencies.schema["key"].dataType
         if method == "auto":
-            method = "local" if frequencies.count() <= LOCAL_LIMIT else "refine"
+            method = "local" if is_local(frequencies) else "refine"
         if method == "refine":
-            return refine(frequencies, k, min_bound)[0]
+            one = refine(frequencies, k, min_bound)[0]
+            return one.with_counts(one.counts, _nulls(df, key)) if count_nulls else one
         ranks, keys = local_keys(frequencies)
         bound, ordinals = optimum(ranks, k, min_bound)
         nulls = _nulls(df, key) if count_nulls else 0
@@ -155,12 +190,21 @@ def optimal_splitters(df: DataFrame, key: str | Column, k: int, min_bound: int =
 
 def greedy_splitters(df: DataFrame, key: str | Column, k: int, bound: int) -> SplitterSet | None:
     """Fewest splitters that keep all open parts within ``bound``; None if k do not suffice."""
-    frequencies = key_frequencies(df, key)
-    ranks, keys = local_keys(frequencies)
-    ordinals = chain(ranks, bound, k)
-    if ordinals is None:
-        return None
-    return SplitterSet(tuple(keys[j] for j in ordinals), part_sizes(ranks, ordinals), bound, k, ranks.n, frequencies.schema["key"].dataType)
+    frequencies = key_frequencies(df, key).persist()
+    try:
+        if not is_local(frequencies):
+            return refine(frequencies, k, bound=bound)[0]
+        ranks, keys = local_keys(frequencies)
+        ordinals = chain(ranks, bound, k)
+        if ordinals is None:
+            return None
+        return SplitterSet(tuple(keys[j] for j in ordinals), part_sizes(ranks, ordinals), bound, k, ranks.n, frequencies.schema["key"].dataType)
+    finally:
+        frequencies.unpersist()
+
+
+#: Anchors that a round of ``refine`` brings to the driver at most, whatever k.
+MOST_ANCHORS = 1_000_000
 
 
 def _fetch(cdf: DataFrame, spacing: int, spans: list[tuple[int, int]] | None) -> list:
@@ -196,37 +240,42 @@ def _steps(ranks: Ranks, bound: int, k: int, view: str) -> list[int]:
     return out
 
 
-def refine(frequencies: DataFrame, k: int, min_bound: int = 0, budget: int | None = None, cdf: DataFrame | None = None) -> tuple[SplitterSet, Effort]:
-    """Exact optimum without bringing all keys to the driver.
+def _spacing(n: int, k: int, budget: int | None) -> tuple[int, int]:
+    """Anchors of a round, and the rows between them in the first round."""
+    budget = budget or min(MOST_ANCHORS, max(64, 4 * k * k))
+    return budget, max(1, n // budget)
+
+
+def refine(frequencies: DataFrame, k: int, min_bound: int = 0, budget: int | None = None, cdf: DataFrame | None = None, bound: int | None = None) -> tuple[SplitterSet | None, Effort]:
+    """Exact optimum without bringing all keys to the driver, or the walk for a given ``bound`` (None if k splitters do not suffice).
 
     Anchors are the keys that cover a multiple of a spacing. Two walks bound the true one: in a gap between anchors the
     slow walk moves on by one row, the fast one to the next anchor. The rank spans between them are fetched at a finer
     spacing, until both agree and every probe hits a key.
     """
-    spark = frequencies.sparkSession
     kind = frequencies.schema["key"].dataType
-    if cdf is None:
-        from .cdf import running_sums
-
-        cdf = running_sums(frequencies, "key", {"cnt": "lo"}).withColumn("hi", F.col("lo") + F.col("cnt"))
-    cdf = cdf.persist()
+    cdf = (cdf_of(frequencies) if cdf is None else cdf).persist()
     try:
         n = cdf.agg(F.max("hi")).first()[0] or 0
-        budget = budget or max(64, 4 * k * k)
-        spacing = max(1, n // budget)
+        budget, spacing = _spacing(n, k, budget)
         known = {r[0]: r for r in _fetch(cdf, spacing, None)} if n else {}
         effort = Effort(rows=len(known), rounds=1)
         while True:
             rows = [known[x] for x in sorted(known)]
             ranks = Ranks(np.array([r[0] for r in rows], np.int64), np.array([r[1] for r in rows], np.int64), n)
-            top = max(min_bound, guarantee(n, k))
-            low = least_bound(ranks, k, min_bound, top, "fast")
-            high = least_bound(ranks, k, low, top + spacing, "slow") if n else low
+            if bound is None:
+                top = max(min_bound, guarantee(n, k))
+                low = least_bound(ranks, k, min_bound, top, "fast")
+                high = least_bound(ranks, k, low, top + spacing, "slow") if n else low
+            else:
+                low = high = bound
             if low == high:
                 probes = _steps(ranks, low, k, "slow")
                 j = np.searchsorted(ranks.hi, probes, side="right") if probes else np.zeros(0, np.int64)
                 if all(x < len(rows) and ranks.lo[x] <= p for x, p in zip(j, probes, strict=True)):
                     ordinals = chain(ranks, low, k)
+                    if ordinals is None:
+                        return None, effort
                     return SplitterSet(tuple(rows[x][2] for x in ordinals), part_sizes(ranks, ordinals), low, k, n, kind), effort
             slow, fast = _steps(ranks, low, k, "slow"), _steps(ranks, high, k, "fast")
             fast += [n - 1] * (len(slow) - len(fast))
@@ -239,7 +288,6 @@ def refine(frequencies: DataFrame, k: int, min_bound: int = 0, budget: int | Non
             known |= {r[0]: r for r in new}
     finally:
         cdf.unpersist()
-        del spark
 
 
 def certified(cdf: DataFrame, k: int, anchors: int) -> tuple[SplitterSet, int, int]:

@@ -10,20 +10,28 @@ from pyspark.sql import types as T
 
 from ..model import SplitterSet
 from .assign import partition_id
-from .layout import partition
+from .layout import even_slots, own_slots, row_number, task_count
 
 
 def partition_sort(df: DataFrame, key: str | Column, splitters: SplitterSet, target_rows: int | None = None) -> DataFrame:
-    """Globally ordered rows, rows without a key last: placed once, then sorted inside each task.
+    """Globally ordered rows, rows without a key last: placed once, then sorted inside each task; the columns of ``df``.
 
-    Keys of fixed width are sorted by radix, whatever their part. Of other types, rows of a single-key part are in
-    order as they are: their sort key is left empty, so no two of them are compared in full.
+    Rows of a single-key part are in order as they are. Where no rows lie between the splitters and every key has slots of
+    its own, nothing is sorted, whatever the type. Else keys of fixed width are sorted by radix, which makes no pass
+    over what a task's rows have in common, so none over the slots of one key; for other types the sort key of
+    single-key rows is left empty, so no two of them are compared.
     """
     column = F.col(key) if isinstance(key, str) else key
-    placed = partition(df, column, splitters, target_rows)
-    if isinstance(splitters.key_type, T.NumericType | T.DatetimeType) and not isinstance(splitters.key_type, T.DecimalType):
-        return placed.sortWithinPartitions(column)  # slots follow the order of the parts, and parts that of the keys
-    return placed.sortWithinPartitions("pid", F.when(F.col("pid") % 2 == 0, column))
+    tasks = task_count(df, splitters, target_rows)
+    pure = own_slots(splitters, tasks)
+    plan = pure or even_slots(splitters, tasks)
+    pid = partition_id(column, splitters)
+    if pure or isinstance(splitters.key_type, T.NumericType | T.DatetimeType) and not isinstance(splitters.key_type, T.DecimalType):
+        placed = df.repartitionById(plan.total, plan.column(pid, row_number()))
+        return placed if pure else placed.sortWithinPartitions(column)  # slots follow the order of the keys
+    rows = df.withColumn("__pid", pid)
+    placed = rows.repartitionById(plan.total, plan.column(F.col("__pid"), row_number()))
+    return placed.sortWithinPartitions("__pid", F.when(F.col("__pid") % 2 == 0, column)).drop("__pid")
 
 
 def global_rank(df: DataFrame, key: str, splitters: SplitterSet) -> DataFrame:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 from collections.abc import Callable
@@ -34,9 +35,11 @@ def rows(spark: SparkSession, data: list[tuple], schema: str) -> DataFrame:
 
 
 def folder(spark: SparkSession) -> str:
-    """A folder in the shared checkpoint directory; one of our own only where none is configured."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir()
-    return os.path.join(base, f"evencut-{uuid.uuid4().hex}")
+    """A folder in the shared checkpoint directory. Without one, a local session takes a temporary folder; on a cluster that is an error."""
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base and not re.match(r"local(\[|$)", spark.sparkContext.master):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+    return os.path.join(base or tempfile.gettempdir(), f"evencut-{uuid.uuid4().hex}")
 
 
 class Column_:
@@ -227,12 +230,25 @@ add("partition_counts", lambda s, sf: layout.partition(C["w3"].frame(s, sf), "ke
 
 def _slots(s, sf):
     one = C["w3"].best(s, sf, 7)
-    plan = layout.slots(one, 4000)
-    return rows(s, [(p, c, f, w) for p, (c, f, w) in enumerate(zip(one.counts, plan.first, plan.spread, strict=True))], "pid int, cnt long, first_slot int, spread int")
+    plan = layout.even_slots(one, 15)
+    return rows(s, [(p, c, *plan.span(p)) for p, c in enumerate(one.counts)], "pid int, cnt long, first_slot int, last_slot int")
 
 
-add("slots_plan", _slots)
-add("hash_with_heavy_sizes", lambda s, sf: layout.hash_with_heavy(C["w3"].frame(s, sf), "key", C["w3"].best(s, sf, 7), 8).groupBy(F.greatest(F.col("bucket"), F.lit(7)).alias("bucket")).agg(F.count("*").alias("cnt")), f"WITH RECURSIVE {t.chosen(C['w3'].source, 7)}, {t.parts()} SELECT (CASE WHEN pid % 2 = 1 THEN 8 + (pid - 1) // 2 ELSE 7 END)::INT AS bucket, sum(cnt)::BIGINT AS cnt FROM s_n GROUP BY 1")
+_SLOT_WIDTH = "((SELECT count(*) FROM s_src WHERE key IS NOT NULL) + 14) // 15"
+add("slots_plan", _slots, t.with_parts(C["w3"].source, 7, f"""SELECT pid, cnt, least(14, (CASE WHEN pid % 2 = 1 THEN "offset" ELSE "offset" + cnt // 2 END) // ({_SLOT_WIDTH}))::INT AS first_slot,
+ least(14, (CASE WHEN pid % 2 = 1 THEN "offset" + greatest(cnt, 1) - 1 ELSE "offset" + cnt // 2 END) // ({_SLOT_WIDTH}))::INT AS last_slot FROM s_p"""))
+
+
+def _slot_sizes(s, sf):
+    """Fullest slot over the mean with keys alone in the rows, half of them one key: equal rows are dealt as evenly as others."""
+    df = C["w3"].frame(s, sf)
+    placed = layout.partition(df, "key", C["w3"].best(s, sf, 63), target_rows=max(1, df.count() // 12))
+    return placed.groupBy(F.spark_partition_id().alias("slot")).count().agg(F.sum("count").cast("long").alias("rows"), (F.max("count") <= 1.3 * F.avg("count")).alias("even"))
+
+
+add("slot_evenness", _slot_sizes, "SELECT count(*) AS rows, true AS even FROM lineitem")
+_INT_HASH = f"((key % {online.P}) * {online.MULTIPLIER}) % {online.P}"
+add("hash_with_heavy_sizes", lambda s, sf: layout.hash_with_heavy(C["w3"].frame(s, sf), "key", C["w3"].best(s, sf, 7), 8, online.integer_hash(F.col("key"))).groupBy("bucket").agg(F.count("*").alias("cnt")), f"WITH RECURSIVE {t.chosen(C['w3'].source, 7)} SELECT (CASE WHEN pid % 2 = 1 THEN 8 + (pid - 1) // 2 ELSE {_INT_HASH} % 8 END)::INT AS bucket, count(*) AS cnt FROM (SELECT key, {t.pid('key')} AS pid FROM s_src, s_a) GROUP BY 1")
 add("global_rank", lambda s, sf: sorting.global_rank(C["w3"].frame(s, sf), "key", C["w3"].best(s, sf, 7)).groupBy("key", "rank").agg(F.count("*").alias("cnt")), f"SELECT key, rank, count(*) AS cnt FROM (SELECT key, rank() OVER (ORDER BY key) AS rank FROM ({C['w3'].source})) GROUP BY ALL")
 add("top_k", lambda s, sf: sorting.top_k(C["extendedprice"].frame(s, sf), "key", C["extendedprice"].best(s, sf, 7), 100).select("key"), f"SELECT key FROM ({C['extendedprice'].source}) ORDER BY key DESC LIMIT 100")
 add("bottom_k", lambda s, sf: sorting.bottom_k(C["shipdate"].frame(s, sf), "key", C["shipdate"].best(s, sf, 7), 100).select("key"), f"SELECT key FROM ({C['shipdate'].source}) ORDER BY key LIMIT 100")
@@ -255,7 +271,18 @@ _QUANT = "WITH d AS (SELECT row_number() OVER (ORDER BY key) AS r, count(*) OVER
 for _c in ("partkey", "w3", "w5"):
     add(f"quantiles_{_c}", lambda s, sf, c=C[_c]: rows(s, [(i + 1, k) for i, k in enumerate(baselines.quantile_splitters(c.frame(s, sf), "key", 7))], "ordinal int, key long"), _QUANT.format(C[_c].source, 7))
 add("quantiles_dedup", lambda s, sf: rows(s, [(k,) for k in baselines.quantile_splitters(C["w3"].frame(s, sf), "key", 7, dedup=True)], "key long"), f"SELECT DISTINCT key FROM ({_QUANT.format(C['w3'].source, 7)})")
-add("quantiles_approx", lambda s, sf: rows(s, [(i, k) for i, k in enumerate(baselines.quantile_splitters(C["w1"].frame(s, sf), "key", 7, approx=True))], "ordinal int, key long"))
+
+
+def _approx_errors(s, sf):
+    """Whether each approximate quantile is within a hundredth of the rows of its rank."""
+    df = C["w1"].frame(s, sf)
+    found = baselines.quantile_splitters(df, "key", 7, approx=True)
+    below = df.agg(F.count("*").alias("n"), *[F.count_if(F.col("key") < k).alias(f"lo{i}") for i, k in enumerate(found)], *[F.count_if(F.col("key") <= k).alias(f"hi{i}") for i, k in enumerate(found)]).first()
+    n = below["n"]
+    return rows(s, [(i + 1, -(-(i + 1) * n // 8), below[f"lo{i}"] - n // 100 <= (i + 1) * n / 8 <= below[f"hi{i}"] + n // 100) for i in range(len(found))], "ordinal int, rank long, near boolean")
+
+
+add("quantiles_approx", _approx_errors, "SELECT i::INT AS ordinal, (i * (SELECT count(*) FROM lineitem) + 7) // 8 AS rank, true AS near FROM range(1, 8) x(i)")
 
 
 def _range_rows(s, one: ranges.RangeSet) -> DataFrame:
@@ -329,7 +356,8 @@ add("grouping_sets", _grouping_sets, f"{_PARTED} SELECT kind, pid, count(*) AS c
 
 def _breadth_udaf(s, sf):
     one = C["w5"].best(s, sf, 7)
-    return C["w5"].frame(s, sf).select(assign.partition_id(F.col("key"), one).alias("pid")).agg(table_functions.breadth_aggregate()("pid").alias("breadth"))
+    counted = C["w5"].frame(s, sf).groupBy(assign.partition_id(F.col("key"), one).alias("pid")).agg(F.count("*").alias("cnt"))
+    return counted.agg(table_functions.breadth_aggregate()("pid", "cnt").alias("breadth"))
 
 
 add("breadth_udaf", _breadth_udaf, t.with_parts(C["w5"].source, 7, "SELECT max(cnt) FILTER (pid % 2 = 0) AS breadth FROM s_p"))
@@ -349,6 +377,21 @@ add("pair_cdf", lambda s, sf: cdf.pair_cdf(C["custkey"].frame(s, sf), "key", C["
 for _n, _cost in PAIR_COSTS.items():
     add(f"pair_splitters_{_n}", lambda s, sf, c=_cost: _pair(s, sf, 7, c).partition_rows(s).select("pid", "kind", "n1", "n2", "cost"), f"WITH RECURSIVE {t.pair_splitters(_LEFT, _RIGHT, 7, _n)} SELECT * FROM pp")
 add("pair_splitters_product", lambda s, sf: _pair(s, sf, 7, "product").partition_rows(s))
+
+
+def _task_costs(s, sf):
+    """Bound of the open parts, rows that reach the tasks, and whether no task costs more than its share and one part or piece."""
+    a, b = _sides(s, sf)
+    sizes = _pair(s, sf, 63)
+    plan = joining.join_plan(sizes, 8)
+    share = -(-sum(sizes.costs) // 8)
+    placed = [joining._placed(df, "key", sizes.keys, sizes.key_type, plan, side) for df, side in ((a, True), (b, False))]
+    tasks = [{r["__task"]: r["count"] for r in df.groupBy("__task").count().collect()} for df in placed]
+    spent = [3 * min(x, y) + max(x, y) for x, y in ((tasks[0].get(i, 0), tasks[1].get(i, 0)) for i in range(8))]
+    return rows(s, [(sizes.bound, max(plan.loads) <= share + max(plan.costs), max(spent) <= 1.5 * share + max(plan.costs))], "bound long, planned boolean, placed boolean")
+
+
+add("join_task_costs", _task_costs, f"WITH RECURSIVE {t.pair_splitters(_LEFT, _RIGHT, 63, 'hash_join', 0, '6000')} SELECT DISTINCT bound, true AS planned, true AS placed FROM ps")
 add("work_units", lambda s, sf: _pair(s, sf, 3).partition_rows(s).select("pid", "kind", "n1", "n2", "cost"), f"WITH RECURSIVE {t.pair_splitters(_LEFT, _RIGHT, 3, 'hash_join')} SELECT * FROM pp")
 add("pair_greedy", lambda s, sf: rows(s, [(i + 1, k) for i, k in enumerate(pair.greedy_pair_splitters(C["custkey"].frame(s, sf), "key", C["user"].frame(s, sf), "key", 7, 6000).keys)], "ordinal int, key long"), f"WITH RECURSIVE {t.pair_splitters(_LEFT, _RIGHT, 7, 'hash_join', 6000, '6000')} SELECT ordinal, key FROM ps")
 
@@ -451,7 +494,9 @@ add("eq_selectivity", _eq_selectivity, f"WITH RECURSIVE {t.chosen(C['w3'].source
 add("equi_depth", lambda s, sf: rows(s, estimate.equi_depth(C["w5"].frame(s, sf), "key", 8), "upper long, cnt long"), f"""WITH d AS (SELECT row_number() OVER (ORDER BY key) AS r, count(*) OVER () AS n, key FROM ({C['w5'].source})),
 q AS (SELECT DISTINCT key FROM d, range(1, 9) x(i) WHERE r = (i * n + 7) // 8), c AS (SELECT q.key AS upper, (SELECT count(*) FROM d WHERE d.key <= q.key) AS hi FROM q) SELECT upper, (hi - coalesce(lag(hi) OVER (ORDER BY upper), 0))::BIGINT AS cnt FROM c""")
 add("compressed_hist", lambda s, sf: rows(s, [(k, c) for k, c in estimate.compressed(C["w3"].frame(s, sf), "key", 8)[0].items()], "key long, cnt long"), f"SELECT key, cnt FROM (SELECT key, count(*) AS cnt FROM ({C['w3'].source}) GROUP BY key) WHERE cnt * 8 >= (SELECT count(*) FROM lineitem)")
-add("compressed_hist_light", lambda s, sf: rows(s, estimate.compressed(C["w3"].frame(s, sf), "key", 8)[1], "upper long, cnt long"))
+add("compressed_hist_light", lambda s, sf: rows(s, estimate.compressed(C["w3"].frame(s, sf), "key", 8)[1], "upper long, cnt long"), f"""WITH f AS (SELECT key, count(*)::BIGINT AS cnt FROM ({C['w3'].source}) GROUP BY key), h AS (SELECT count(*) AS h FROM f WHERE cnt * 8 >= (SELECT sum(cnt) FROM f)),
+l AS (SELECT key, (sum(cnt) OVER (ORDER BY key))::BIGINT AS hi, (sum(cnt) OVER (ORDER BY key) - cnt)::BIGINT AS lo, (SELECT 8 - h FROM h) AS shares, sum(cnt) OVER () AS n FROM f WHERE cnt * 8 < (SELECT sum(cnt) FROM f)),
+q AS (SELECT DISTINCT key, hi FROM l, range(1, 9) x(i) WHERE i <= shares AND (i * n + shares - 1) // shares > lo AND (i * n + shares - 1) // shares <= hi) SELECT key AS upper, (hi - coalesce(lag(hi) OVER (ORDER BY hi), 0))::BIGINT AS cnt FROM q""")
 add("approx_sum", lambda s, sf: estimate.approx_sum(tables.load(s, sf, "lineitem").withColumn("n", F.col("l_linenumber").cast("double")), "l_partkey", C["partkey"].best(s, sf, 7), "n", 300, 1200),
     t.with_parts(C["partkey"].source, 7, """SELECT sum(CASE WHEN whole THEN total WHEN edge THEN total / 2 ELSE 0 END) AS value, sum(CASE WHEN whole THEN total ELSE 0 END) AS low, sum(CASE WHEN whole OR edge THEN total ELSE 0 END) AS high
 FROM (SELECT total, (pid > a AND pid < b) OR (pid = a AND a % 2 = 1 AND a < b) AS whole, (pid = a AND a % 2 = 0) OR (pid = b AND b % 2 = 0) AS edge FROM g, e)""",
@@ -466,7 +511,15 @@ def _estimate_errors(s, sf):
     return rows(s, [(a, b, measures.estimate_error(estimate.range_rows(one, a, b).value, true[i], one.n)) for i, (a, b) in enumerate(spans)], "lo double, hi double, error double")
 
 
-add("estimate_errors", _estimate_errors)
+def _below(side: str) -> str:
+    """Estimated rows below a span's end, as the parts tell it."""
+    inside = f"least(1.0, greatest(0.0, ((v.{side} - lower) / (upper - lower))::DOUBLE))"
+    return f"""(SELECT CASE WHEN pid % 2 = 1 OR cnt = 0 THEN "offset"::DOUBLE ELSE "offset" + (CASE WHEN lower IS NULL OR upper IS NULL THEN 0.5 ELSE {inside} END) * cnt END FROM s_p WHERE pid = {t.pid('v.' + side)})"""
+
+
+_ERROR_SPANS = ", ".join(f"({a}::DOUBLE, {a + w}::DOUBLE)" for a in (0.0, 10.0, 40.0) for w in (1.0, 10.0, 50.0))
+add("estimate_errors", _estimate_errors, t.with_parts(C["value"].source, 63, f"""
+SELECT lo, hi, abs(greatest(0.0, {_below('hi')} - {_below('lo')}) - (SELECT count(*) FROM s_src WHERE key >= lo AND key < hi)) / (SELECT count(*) FROM s_src) AS error FROM v, s_a""", f"v AS (SELECT * FROM (VALUES {_ERROR_SPANS}) v(lo, hi))"))
 
 # --- hierarchy, maintenance, sampling -----------------------------------------------------------------------------------------------------
 
@@ -528,7 +581,7 @@ _SAMPLE_ID = "(l_orderkey * 8 + l_linenumber)"
 
 
 def _sample_source(k: int) -> str:
-    return f"SELECT {C['w3'].duck} AS key FROM lineitem WHERE ({_SAMPLE_ID}::BIGINT * {online.MULTIPLIER}) % {online.P} < (SELECT ({10 * k} * {online.P} + count(*) - 1) // count(*) FROM lineitem)"
+    return f"SELECT {C['w3'].duck} AS key FROM lineitem WHERE (({_SAMPLE_ID}::BIGINT % {online.P}) * {online.MULTIPLIER}) % {online.P} < (SELECT ({10 * k} * {online.P} + count(*) - 1) // count(*) FROM lineitem)"
 
 
 def _sampled(s, sf, k=63):
@@ -537,7 +590,9 @@ def _sampled(s, sf, k=63):
 
 add("sampled_splitters", lambda s, sf: online.sampled_splitters(_sampled(s, sf)[0], "key", 63, row_id=F.col("row_id")).splitter_rows(s), t.splitters(_sample_source(63), 63))
 add("sampled_heavy", lambda s, sf: online.heavy_keys(_sampled(s, sf)[0], "key", 0.1, 63, row_id=F.col("row_id")), f"SELECT key, cnt FROM (SELECT key, count(*) AS cnt FROM ({C['w3'].source}) GROUP BY key) WHERE cnt >= 0.1 * (SELECT count(*) FROM lineitem) AND key IN (SELECT key FROM ({_sample_source(63)}) GROUP BY key HAVING count(*) >= 0.1 * (SELECT count(*) FROM ({_sample_source(63)})))")
-add("sample_breadth_ratio", lambda s, sf: rows(s, [(k, online.evaluate(_sampled(s, sf)[0], "key", k, row_id=F.col("row_id"))) for k in (7, 31)], "k int, ratio double"))
+add("sample_breadth_ratio", lambda s, sf: rows(s, [(k, online.evaluate(_sampled(s, sf)[0], "key", k, row_id=F.col("row_id"))) for k in (7, 31)], "k int, ratio double"),
+    " UNION ALL ".join(f"""(WITH RECURSIVE {t.chosen(_sample_source(k), k, name='z')}, {t.chosen(C['w3'].source, k)},
+g AS (SELECT {t.pid('key', 'z')} AS pid, count(*) AS cnt FROM s_src, z_a GROUP BY ALL) SELECT {k} AS k, (SELECT max(cnt) FROM g WHERE pid % 2 = 0)::DOUBLE / greatest(1, (SELECT max(bound) FROM s)) AS ratio)""" for k in (7, 31)))
 
 # --- two dimensions -----------------------------------------------------------------------------------------------------------------------
 
@@ -573,8 +628,25 @@ def _nested(s, sf, **more):
 
 add("nested_splitters", lambda s, sf: _nested(s, sf)[2], _nested_sql(3, "SELECT * FROM ys"))
 add("nested_cells", lambda s, sf: multidim.nested_cells(_nested(s, sf)[0], "l_partkey", "l_suppkey", *_nested(s, sf)[1:]), _nested_sql(3, ", a AS (SELECT px, list(key ORDER BY key) AS keys FROM ys GROUP BY px) SELECT d.px, (2 * len(list_filter(keys, lambda e: e <= d.y)) - CASE WHEN list_contains(keys, d.y) THEN 1 ELSE 0 END)::INT AS py, count(*) AS cnt FROM d JOIN a ON a.px = d.px GROUP BY ALL"))
-for _by in ("rows", "y_distinct", "y_range"):
-    add(f"nested_budget_{_by}", lambda s, sf, by=_by: _nested(s, sf, budget=20, by=by)[2])
+
+
+def _budget_sql(weight: str) -> str:
+    """As the nested sets, with 20 splitters shared out by a weight of the parts, by largest remainders."""
+    return f"""WITH RECURSIVE {t.chosen(_XS, 3, name='x')}, d AS (SELECT {t.pid('l_partkey', 'x')} AS px, l_suppkey AS y FROM lineitem, x_a),
+f AS (SELECT px, y, count(*)::BIGINT AS cnt FROM d GROUP BY ALL), n AS (SELECT px, sum(cnt)::BIGINT AS n, ({weight})::DOUBLE AS weight FROM f GROUP BY px),
+e AS (SELECT px, 20 * weight / (SELECT sum(weight) FROM n) AS exact FROM n),
+r AS (SELECT px, floor(exact)::INT AS whole, row_number() OVER (ORDER BY floor(exact) - exact, px) AS place FROM e),
+kk AS (SELECT px, whole + CASE WHEN place <= 20 - (SELECT sum(whole) FROM r) THEN 1 ELSE 0 END AS ky FROM r),
+c AS MATERIALIZED (SELECT px, y, cnt, (sum(cnt) OVER (PARTITION BY px ORDER BY y))::BIGINT AS hi, (sum(cnt) OVER (PARTITION BY px ORDER BY y) - cnt)::BIGINT AS lo FROM f),
+b AS (SELECT px, ky, unnest(range(0, n // (ky + 1) + 1)) AS b FROM n JOIN kk USING (px)),
+w AS (SELECT px, ky, b, 0 AS step, 0::BIGINT AS start, NULL::BIGINT AS y FROM b
+  UNION ALL SELECT w.px, w.ky, w.b, w.step + 1, c.hi, c.y FROM w JOIN c ON c.px = w.px AND c.lo <= w.start + w.b AND c.hi > w.start + w.b WHERE w.step <= w.ky),
+best AS (SELECT px, min(b) AS b FROM (SELECT px, ky, b FROM w GROUP BY px, ky, b HAVING max(step) <= ky) GROUP BY px)
+SELECT w.px, step::INT AS ordinal, w.y AS key, w.b::BIGINT AS bound FROM w JOIN best ON best.px = w.px AND best.b = w.b WHERE step > 0"""
+
+
+for _by, _weight in {"rows": "sum(cnt)", "y_distinct": "count(*)", "y_range": "max(y) - min(y)"}.items():
+    add(f"nested_budget_{_by}", lambda s, sf, by=_by: _nested(s, sf, budget=20, by=by)[2], _budget_sql(_weight))
 add("kd_cells", lambda s, sf: multidim.kd_split(tables.load(s, sf, "lineitem").select("l_partkey", "l_suppkey"), ["l_partkey", "l_suppkey"], 2).groupBy("node").agg(F.count("*").alias("cnt")), """
 WITH a AS (SELECT l_partkey AS x, l_suppkey AS y, CASE WHEN l_partkey > (SELECT quantile_disc(l_partkey, 0.5) FROM lineitem) THEN 3 ELSE 2 END AS node FROM lineitem), m AS (SELECT node, quantile_disc(y, 0.5) AS m FROM a GROUP BY node)
 SELECT (2 * a.node + CASE WHEN y > m THEN 1 ELSE 0 END)::INT AS node, count(*) AS cnt FROM a JOIN m USING (node) GROUP BY 1""")

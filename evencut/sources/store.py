@@ -12,19 +12,24 @@ from ..operators.assign import partition_id
 from ..operators.layout import partition
 
 
-def save(spark: SparkSession, splitters: SplitterSet, path: str) -> None:
-    """A few kilobytes of Parquet: keys in their own type, sizes, and a JSON header."""
-    head = json.dumps({"bound": splitters.bound, "k": splitters.k, "n": splitters.n, "nulls": splitters.nulls})
+def save(spark: SparkSession, splitters: SplitterSet, path: str, **more: int) -> None:
+    """A few kilobytes of Parquet: keys in their own type, sizes, and a JSON header, with ``more`` numbers of the caller."""
+    head = json.dumps({"bound": splitters.bound, "k": splitters.k, "n": splitters.n, "nulls": splitters.nulls, **more})
     schema = T.StructType([T.StructField("part", T.IntegerType()), T.StructField("key", splitters.key_type), T.StructField("cnt", T.LongType()), T.StructField("head", T.StringType())])
     rows = [(p, splitters.keys[p // 2] if p % 2 else None, c, head if p == 0 else None) for p, c in enumerate(splitters.counts)]
     spark.createDataFrame(rows, schema).coalesce(1).write.mode("overwrite").parquet(path)
 
 
-def load(spark: SparkSession, path: str) -> SplitterSet:
+def load_with_head(spark: SparkSession, path: str) -> tuple[SplitterSet, dict]:
+    """A stored set and its header."""
     df = spark.read.parquet(path)
     rows = df.orderBy("part").collect()
     head = json.loads(rows[0]["head"])
-    return SplitterSet(tuple(r["key"] for r in rows if r["part"] % 2), tuple(r["cnt"] for r in rows), head["bound"], head["k"], head["n"], df.schema["key"].dataType, head["nulls"])
+    return SplitterSet(tuple(r["key"] for r in rows if r["part"] % 2), tuple(r["cnt"] for r in rows), head["bound"], head["k"], head["n"], df.schema["key"].dataType, head["nulls"]), head
+
+
+def load(spark: SparkSession, path: str) -> SplitterSet:
+    return load_with_head(spark, path)[0]
 
 
 def save_cdf(cdf: DataFrame, path: str) -> None:

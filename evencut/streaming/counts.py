@@ -5,13 +5,15 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.errors import AnalysisException
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
 from ..model import SplitterSet
 from ..operators import maintain
 from ..operators.assign import partition_id
+from ..sources import store
 
 
 def _timed(events: DataFrame, time: str) -> DataFrame:
@@ -54,19 +56,38 @@ def running_counts(events: DataFrame, key: str, splitters: SplitterSet, time: st
 
 
 class Maintained:
-    """A splitter set whose counts follow a stream; ``alarm`` is called when it is due for a new search."""
-
-    def __init__(self, splitters: SplitterSet, key: str, op: str | None = None, eps: float = 0.2, alarm: Callable[[SplitterSet], None] | None = None):
-        self.splitters, self.key, self.op, self.eps, self.alarm = splitters, key, op, eps, alarm
-        self.done: set[int] = set()
+    """A splitter set whose counts follow a stream; ``alarm`` is called when it is due for a new search.
+
+    With a ``path``, the set is stored there after every batch, with the batch's number, in one of two folders by turns, so
+    that one of them is whole at any time. A process that starts again goes on from what is stored there.
+    """
+
+    def __init__(self, splitters: SplitterSet, key: str, op: str | None = None, eps: float = 0.2, alarm: Callable[[SplitterSet], None] | None = None, path: str | None = None):
+        self.splitters, self.key, self.op, self.eps, self.alarm, self.path = splitters, key, op, eps, alarm, path
+        self.last = -1
+
+    def resume(self, spark: SparkSession) -> None:
+        """Takes over the newest stored set, if there is one."""
+        for turn in (0, 1) if self.path else ():
+            try:
+                found, head = store.load_with_head(spark, f"{self.path}/{turn}")
+            except AnalysisException:  # nothing stored yet
+                continue
+            if head.get("batch", -1) > self.last:
+                self.splitters, self.last = found, head["batch"]
 
     def batch(self, delta: DataFrame, number: int) -> None:
-        if number in self.done:  # a batch that is delivered again changes nothing
+        if number <= self.last:  # a batch that is delivered again changes nothing; they come in order
             return
         self.splitters = maintain.apply(self.splitters, delta, self.key, self.op)
-        self.done.add(number)
+        if self.path:
+            store.save(delta.sparkSession, self.splitters, f"{self.path}/{number % 2}", batch=number)
+        self.last = number
         if self.alarm and maintain.needs_rebuild(self.splitters, self.eps):
             self.alarm(self.splitters)
 
     def follow(self, events: DataFrame, checkpoint: str) -> StreamingQuery:
+        """Counts the stream's batches; without a path of its own, the set is kept next to the checkpoint."""
+        self.path = self.path or f"{checkpoint}-counts"
+        self.resume(events.sparkSession)
         return events.writeStream.foreachBatch(self.batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

@@ -236,3 +236,156 @@ def test_stream_counts_and_late_rows(spark, tmp_path):
         got[r.start] = got.get(r.start, 0) + r.cnt
     # the row of hour 3 comes when the watermark is past its window, the one of hour 2 may still be counted with it or not
     assert got[base] in (10, 11) and got[base + datetime.timedelta(days=1)] == 2
+
+
+def test_equal_rows_are_spread(spark):
+    """Keys alone, one of them half of the rows: no slot beyond 1.3 times the mean, in layouts and joins."""
+    df = spark.range(20_000).select(F.when(F.col("id") % 2 == 0, 7).otherwise(F.col("id")).alias("key"))
+    one = optimal_splitters(df, "key", 31)
+    for out in (layout.partition(df, "key", one, 2_500), sorting.partition_sort(df, "key", one, 2_500), df.repartitionById(9, layout.own_slots(optimal_splitters(df.filter("key = 7"), "key", 1), 8).column(partition_id(F.col("key"), ((7,), df.schema["key"].dataType)), layout.row_number())).filter("key = 7")):
+        sizes = [r["count"] for r in out.groupBy(F.spark_partition_id()).count().collect()]
+        assert max(sizes) <= 1.3 * sum(sizes) / 8 and len(sizes) >= 7
+    other = spark.range(3_000).select((F.col("id") % 300).alias("key"))
+    for how in ("inner", "left", "full"):
+        sizes = pair.optimal_pair_splitters(df, "key", other, "key", 31)
+        plan = joining.join_plan(sizes, 8, how)
+        assert len(plan.tasks[2 * sizes.keys.index(7) + 1]) > 1
+        placed = joining._placed(df, "key", sizes.keys, sizes.key_type, plan, True).groupBy("__task").count().collect()
+        assert max(r["count"] for r in placed) <= 1.3 * 20_000 / 8 + max(sizes.left[0::2])
+
+
+def test_slots_in_order():
+    from evencut.model import SplitterSet
+    from pyspark.sql.types import LongType
+
+    rng = random.Random(2)
+    for _ in range(200):
+        m = rng.randrange(0, 12)
+        counts = tuple(rng.randrange(0, 50) if p % 2 == 0 else rng.choice([1, 5, 400]) for p in range(2 * m + 1))
+        one = SplitterSet(tuple(range(m)), counts, max(counts[0::2]), m, sum(counts), LongType())
+        for tasks in (1, 3, 8):
+            plan = layout.even_slots(one, tasks)
+            spans = [plan.span(p) for p, c in enumerate(counts) if c]
+            assert all(a <= b for a, b in spans) and all(x[1] <= y[0] for x, y in zip(spans, spans[1:], strict=False))
+            assert plan.filled <= tasks and all(0 <= a and b < plan.filled for a, b in spans)
+
+
+def test_single_keys_are_not_sorted(spark):
+    """Where splitters are all keys, no plan has a Sort, whatever the type, and the rows are still in order."""
+    for kind in ("long", "double", "string", "date"):
+        value = {"long": "id % 7", "double": "cast(id % 7 as double)", "string": "concat('key', id % 7)", "date": "date_add(date'2024-01-01', cast(id % 7 as int))"}[kind]
+        df = spark.range(2_000).selectExpr(f"{value} as key", "id as x")
+        one = optimal_splitters(df, "key", 15)
+        out = sorting.partition_sort(df, "key", one, 250)
+        assert one.breadth == 0 and "Sort" not in plan_of(out) and plan_of(out).count("Exchange") == 1
+        got = out.select("key", F.spark_partition_id().alias("t")).collect()
+        keys = [r.key for r in sorted(got, key=lambda r: r.t)]
+        assert keys == sorted(keys) and len(keys) == 2_000 and out.columns == df.columns
+
+
+def test_row_samples(spark):
+    """A heavy key of key-only rows has its share in every sample; the arithmetic holds for very many rows and large numbers."""
+    df = spark.range(20_000).select(F.when(F.col("id") % 2 == 0, 7).otherwise(F.col("id")).alias("key")).cache()
+    for seed in range(100):
+        got = online.sample_expected(df, 630, 20_000, seed=seed).agg(F.count("*"), F.count_if(F.col("key") == 7)).first()
+        assert 480 < got[0] < 780 and 0.4 * got[0] < got[1] < 0.6 * got[0]
+    for big in (4_000_000_000, 10**12, 2**62):
+        ids = spark.range(big, big + 50_000)
+        assert 0 <= ids.select(online.integer_hash(F.col("id")).alias("h")).agg(F.min("h")).first()[0] < online.P
+    assert online.wanted(511, "10k", 10**12) == 5110
+    for number in (F.col("id"), None):  # of 10**12 rows, 50,000,000 would hold about a quarter of one: no more than a few come
+        assert online.sample_expected(spark.range(10**11, 10**11 + 50_000_000), 5110, 10**12, number).count() < 10
+    df.unpersist()
+
+
+def test_beyond_the_drivers_limit(spark, monkeypatch):
+    """Every search returns the same with at most ten keys on the driver at once as with all of them."""
+    rng = random.Random(11)
+    a = tables.literal(spark, [rng.choice([rng.randrange(400), 7, 7, rng.randrange(20)]) for _ in range(3_000)] + [None] * 5).cache()
+    b = tables.literal(spark, [rng.choice([rng.randrange(500), 300, 301]) for _ in range(2_000)]).cache()
+    from evencut.operators import baselines
+
+    calls = {
+        "optimal": lambda: optimal_splitters(a, "key", 9), "nulls": lambda: optimal_splitters(a, "key", 5, count_nulls=True), "greedy": lambda: search.greedy_splitters(a, "key", 9, 400), "tight": lambda: search.greedy_splitters(a, "key", 3, 20),
+        "merge": lambda: ranges.range_splitters(a, "key", 7), "minmax": lambda: ranges.range_splitters(a, "key", 7, "minmax"), "minmax one": lambda: ranges.range_splitters(b, "key", 1, "minmax"),
+        "levels": lambda: hierarchy.build(a, "key", 16)[0], "quantiles": lambda: quantile_splitters(a, "key", 9), "quantile ranges": lambda: baselines.quantile_ranges(a, "key", 9),
+        "equi-depth": lambda: estimate.equi_depth(a, "key", 8), "compressed": lambda: estimate.compressed(a, "key", 8),
+    }
+    for cost in ("hash_join", "total", "product", "largest", "left_only"):
+        calls[f"pair {cost}"] = lambda cost=cost: pair.optimal_pair_splitters(a, "key", b, "key", 6, cost)
+    calls["pair greedy"] = lambda: pair.greedy_pair_splitters(a, "key", b, "key", 9, 900)
+    calls["pair tight"] = lambda: pair.greedy_pair_splitters(a, "key", b, "key", 2, 30)
+    want = {n: run() for n, run in calls.items()}
+    assert want["tight"] is None and want["pair tight"] is None
+    monkeypatch.setattr(search, "LOCAL_LIMIT", 10)
+    monkeypatch.setattr(search, "MOST_ANCHORS", 64)
+    monkeypatch.setattr(pair, "MOST_ANCHORS", 64)
+    for name, run in calls.items():
+        assert run() == want[name] or (name.startswith("pair") and run().keys == want[name].keys and run().costs == want[name].costs and run().bound == want[name].bound), name
+
+
+def test_medians_without_a_whole_column(spark):
+    rng = random.Random(5)
+    rows = [(rng.randrange(50), rng.choice([1, 1, rng.randrange(9)])) for _ in range(700)]
+    got = multidim.kd_split(spark.createDataFrame(rows, "x long, y long"), ["x", "y"], 2).groupBy("node").count().collect()
+    cut = sorted(x for x, _ in rows)[349]
+    want = {}
+    for side in (0, 1):
+        part = [(x, y) for x, y in rows if (x > cut) == side]
+        m = sorted(y for _, y in part)[(len(part) - 1) // 2]
+        for upper in (0, 1):
+            n = sum((y > m) == upper for _, y in part)
+            want |= {2 * (2 + side) + upper: n} if n else {}
+    assert {r.node: r["count"] for r in got} == want
+
+
+def test_maintained_counts_survive_a_restart(spark, tmp_path):
+    from evencut.streaming import counts
+
+    one = optimal_splitters(spark.createDataFrame([(i % 50,) for i in range(500)], "user long"), "user", 5)
+    for i in range(3):
+        spark.createDataFrame([(j % 60,) for j in range(100 + i)], "user long").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        kept = counts.Maintained(one, "user")  # a new process knows the first set only
+        kept.follow(tables.stream(spark, str(tmp_path / "in"), "user long"), str(tmp_path / "state")).awaitTermination()
+        assert kept.splitters.n == 500 + sum(100 + j for j in range(i + 1)) and kept.splitters.keys == one.keys
+        before = kept.splitters
+        kept.batch(spark.createDataFrame([(1,)], "user long"), kept.last)
+        assert kept.splitters == before
+
+
+def test_other_sources_and_sinks(spark, sf, tmp_path):
+    df = tables.load(spark, sf, "lineitem").select("l_partkey", "l_quantity")
+    one = optimal_splitters(df, "l_partkey", 7)
+    for kind in ("json", "orc"):
+        df.write.format(kind).save(str(tmp_path / kind))
+        assert optimal_splitters(tables.read(spark, str(tmp_path / kind), kind, "l_partkey long, l_quantity double" if kind == "json" else None), "l_partkey", 7) == one
+    sums = cdf.key_cdf(df, "l_partkey")
+    store.save_cdf(sums, str(tmp_path / "cdf"))
+    back = spark.read.parquet(str(tmp_path / "cdf"))
+    assert sorted(map(tuple, back.collect())) == sorted(map(tuple, sums.collect()))
+    assert "PushedFilters: [IsNotNull(lo), LessThan(lo,100)]" in plan_of(back.filter("lo < 100"))
+    store.write_bucketed(df, "l_partkey", one, "bucketed_lines", 4)
+    try:
+        counted = spark.table("bucketed_lines").groupBy("pid").count()
+        assert "Exchange" not in plan_of(counted) and {r.pid: r["count"] for r in counted.collect()} == {p: c for p, c in enumerate(one.counts) if c}
+    finally:
+        spark.sql("drop table bucketed_lines")
+    assert measures.alternative_bytes(1_000, 16, copies=2, joined_rows=10) == {"sorted_copies": 32_000, "index": 16_000, "stored_join": 320}
+
+
+def test_one_exchange_a_side(spark):
+    """Joins read and shuffle each side once, and place it by cost; aggregates need one shuffle."""
+    a = spark.range(1000).selectExpr("id % 50 as key", "id as x")
+    b = spark.range(600).selectExpr("id % 60 as key", "id as y")
+    sizes = pair.optimal_pair_splitters(a, "key", b, "key", 7)
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        for how in ("inner", "left", "full", "left_semi"):
+            assert plan_of(joining.split_join(a, b, "key", sizes, how)).count("Exchange") == 2
+        one = optimal_splitters(a, "key", 7)
+        assert plan_of(aggregate.split_aggregate(a, "key", one, {"n": F.count("*")})).count("Exchange") == 1
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    plan = joining.join_plan(sizes, 8)
+    share = -(-sum(sizes.costs) // 8)
+    assert max(plan.loads) <= share + max(plan.costs) and sum(len(x) for x in plan.tasks) >= 15
