@@ -380,15 +380,19 @@ add("pair_splitters_product", lambda s, sf: _pair(s, sf, 7, "product").partition
 
 
 def _task_costs(s, sf):
-    """Bound of the open parts, rows that reach the tasks, and whether no task costs more than its share and one part or piece."""
+    """Bound of the open parts, whether no task costs more than its share and one part or piece, and whether the rows are placed as planned."""
     a, b = _sides(s, sf)
     sizes = _pair(s, sf, 63)
     plan = joining.join_plan(sizes, 8)
-    share = -(-sum(sizes.costs) // 8)
-    placed = [joining._placed(df, "key", sizes.keys, sizes.key_type, plan, side) for df, side in ((a, True), (b, False))]
-    tasks = [{r["__task"]: r["count"] for r in df.groupBy("__task").count().collect()} for df in placed]
-    spent = [3 * min(x, y) + max(x, y) for x, y in ((tasks[0].get(i, 0), tasks[1].get(i, 0)) for i in range(8))]
-    return rows(s, [(sizes.bound, max(plan.loads) <= share + max(plan.costs), max(spent) <= 1.5 * share + max(plan.costs))], "bound long, planned boolean, placed boolean")
+    share, near = -(-sum(sizes.costs) // 8), []
+    for df, counts, side in ((a, sizes.left, True), (b, sizes.right, False)):
+        planned = [0] * plan.total
+        for places, cut_left, n in zip(plan.tasks, plan.cut_left, counts, strict=True):
+            for task in places:
+                planned[task] += -(-n // len(places)) if cut_left == side else n
+        placed = {r["__task"]: r["count"] for r in joining._placed(df, "key", sizes.keys, sizes.key_type, plan, side).groupBy("__task").count().collect()}
+        near += [abs(placed.get(i, 0) - n) <= 0.05 * sum(counts) / 8 for i, n in enumerate(planned)]
+    return rows(s, [(sizes.bound, max(plan.loads) <= share + max(plan.costs), all(near))], "bound long, planned boolean, placed boolean")
 
 
 add("join_task_costs", _task_costs, f"WITH RECURSIVE {t.pair_splitters(_LEFT, _RIGHT, 63, 'hash_join', 0, '6000')} SELECT DISTINCT bound, true AS planned, true AS placed FROM ps")
@@ -581,7 +585,7 @@ _SAMPLE_ID = "(l_orderkey * 8 + l_linenumber)"
 
 
 def _sample_source(k: int) -> str:
-    return f"SELECT {C['w3'].duck} AS key FROM lineitem WHERE (({_SAMPLE_ID}::BIGINT % {online.P}) * {online.MULTIPLIER}) % {online.P} < (SELECT ({10 * k} * {online.P} + count(*) - 1) // count(*) FROM lineitem)"
+    return f"SELECT {C['w3'].duck} AS key FROM lineitem WHERE (({_SAMPLE_ID}::BIGINT % {online.P}) * {online.MULTIPLIER}) % {online.P} < (SELECT ({10 * k}::BIGINT * {online.P} + count(*) - 1) // count(*) FROM lineitem)"
 
 
 def _sampled(s, sf, k=63):
