@@ -20,7 +20,7 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import FOLD_BYTES, durable, pick, slices, text_bytes
@@ -275,16 +275,30 @@ def links(fps: DataFrame, rule: SimHashRule = SimHashRule()) -> DataFrame:
         rows = open_.join(F.broadcast(deal), "mask").select(F.col("finer").alias("mask"), "fp")
 
 
+#: Nodes with more neighbours than this learn the least of them from a written table of such nodes, not by a shuffle on the node.
+HUB = 1_000
+
+
+def _told(rows: DataFrame, by: str, least: Column) -> DataFrame:
+    """Adds m, the aggregate ``least`` of the rows with the same ``by``. Rows of a hub are never brought together."""
+    low = rows.groupBy(by).agg(least.alias("m"), F.count("*").alias("n"))
+    hubs = durable(low.filter(F.col("n") > HUB).select(by, "m"))
+    low = low.select(by, "m")
+    if hubs.isEmpty():
+        return rows.join(low, by)
+    return rows.join(hubs.select(by), by, "left_anti").join(low, by).unionByName(rows.join(hubs, by))
+
+
 def connected(edges: DataFrame) -> DataFrame:
     """(node, root) of all nodes that are not the smallest of their component, by alternating large and small stars."""
     now = durable(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct())
     mark = None
     while True:
         both = now.select(F.col("a").alias("u"), F.col("b").alias("v")).unionByName(now.select(F.col("b").alias("u"), F.col("a").alias("v")))
-        low = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
-        large = both.join(low, "u").filter("v > u and v <> m").select(F.col("v").alias("a"), F.col("m").alias("b")).distinct()
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(low, "a").filter("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.select("a", F.col("m").alias("b")))
+        large = _told(both, "u", F.least(F.min("v"), F.first("u"))).filter("v > u and v <> m").select(F.col("v").alias("a"), F.col("m").alias("b")).distinct()
+        large = durable(large)
+        stars = _told(large, "a", F.min("b"))
+        small = stars.filter("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(stars.select("a", F.col("m").alias("b")))
         now = durable(small.distinct())
         new = now.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         if new == mark:

@@ -497,6 +497,25 @@ def test_simhash_clusters(spark, limit):
     assert sorted(map(sorted, groups.values())) == sorted(map(sorted, want.values()))
 
 
+@pytest.mark.parametrize("hub", [1000, 2])
+def test_components_with_hubs(spark, monkeypatch, hub):
+    monkeypatch.setattr(simhash, "HUB", hub)
+    rng = random.Random(6)
+    edges = [(5, i) for i in range(100, 160)] + [(900, i) for i in range(300, 340)] + [(i, i + 1) for i in range(400, 420)] + [(rng.randrange(500, 700), rng.randrange(500, 700)) for _ in range(80)] + [(160, 340), (159, 301)]
+    root = {}
+
+    def find(x):
+        while root.setdefault(x, x) != x:
+            x = root[x]
+        return x
+
+    for a, b in edges:
+        x, y = sorted((find(a), find(b)))
+        root[y] = x
+    got = {r.node: r.root for r in simhash.connected(spark.createDataFrame(edges, "a long, b long")).collect()}
+    assert got == {x: find(x) for x in list(root) if find(x) != x}
+
+
 def test_threshold_allocation():
     cost, chosen = simhash.allocate([{-1: 0, 0: 5, 1: 20, 2: 99}, {-1: 0, 0: 100, 1: 300, 2: 900}], 1)
     assert chosen == [2, -1] and cost == 99 and sum(chosen) == 1
