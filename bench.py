@@ -51,6 +51,16 @@ def main() -> None:
     def consume(df) -> None:
         df.write.format("noop").mode("overwrite").save()
 
+    machine = spark._jvm.java.lang.management.ManagementFactory.getPlatformMXBean(spark._jvm.java.lang.Class.forName("com.sun.management.OperatingSystemMXBean"))
+
+    def effort(name: str, run, n: int) -> None:
+        """CPU nanoseconds of the process for each row, and rows a second and core."""
+        run()
+        began, t = machine.getProcessCpuTime(), time.time()
+        run()
+        facts[f"cpu_ns_per_row_{name}"] = round((machine.getProcessCpuTime() - began) / n, 1)
+        facts[f"rows_per_s_core_{name}"] = round(n / (time.time() - t) / int(CPUS))
+
     ranks, _ = search.local_keys(cdf.key_frequencies(COLUMNS["orderkey"].frame(spark, SF), "key"))
     for k in (63, 255, 511, 1023):
         timed(f"search_k{k}", lambda k=k: search.optimum(ranks, k))
@@ -72,7 +82,7 @@ def main() -> None:
             from evencut.operators.assign import position
 
             slot = F.floor(position(F.col("key"), s.keys, s.key_type) * int(CPUS) / (len(s.keys) + 1)).cast("int")
-            return rows.withColumn("slot", slot).repartitionById(int(CPUS), F.col("slot")).sortWithinPartitions("key")
+            return rows.repartitionById(int(CPUS), slot).sortWithinPartitions("key")
 
         timed(f"sort_full_{name}", lambda rows=rows: consume(baselines.full_sort(rows, "key")))
         timed(f"sort_ranges_{name}", lambda: consume(by_ranges()))
@@ -82,6 +92,8 @@ def main() -> None:
         facts[f"improvement_{name}"] = round(1 - times[f"sort_splitters_{name}"] / times[f"sort_full_{name}"], 3)
         facts[f"equality_mass_{name}"] = round(measures.equality_mass(one), 4)
         facts[f"breadth_{name}"] = one.breadth
+        for step, df in (("full_sort", baselines.full_sort(rows, "key")), ("sort_splitters", sorting.partition_sort(rows, "key", one)), ("partition", layout.partition(rows, "key", one))):
+            effort(f"{step}_{name}", lambda df=df: consume(df), facts[f"rows_{name}"])
         facts[f"imbalance_splitters_{name}"] = round(measures.task_imbalance(sorting.partition_sort(rows, "key", one)), 3)
         facts[f"imbalance_native_{name}"] = round(measures.task_imbalance(rows.repartitionByRange(int(CPUS), "key")), 3)
         facts[f"imbalance_hash_{name}"] = round(measures.task_imbalance(rows.repartition(int(CPUS), "key")), 3)

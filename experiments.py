@@ -2,8 +2,9 @@
 
 search       seconds and probes by k, and by the number of rows
 sizes        part sizes on uniform keys with D = 2048 and 2040, and on skewed keys
-partition    seconds to place rows, by distribution and by k
-sort         gain over a full sort by k, by distribution and by number of distinct keys
+partition    seconds to place rows, by k and, in the next, by distribution and number of distinct keys
+grid         gain over a full sort, and placing alone, by distribution and number of distinct keys (2, 4, 8, ... as rows allow)
+sort         gain over a full sort by k
 contest      total seconds: full sort, ranges with 2k+1 keys, splitters with k keys
 space        bytes of the structure and share of the data
 joins        balance of join work under common and one-sided splitters
@@ -70,6 +71,7 @@ class Bench:
         self.tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
         self.lines = tables.load(spark, sf, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey")
         self.n = self.lines.count()
+        self.powers = [a for a in (1, 3, 5, 7, 9, 11, 13, 16, 19, 22, 24) if 1 << a <= 2 * self.n * copies]
 
     def rows(self, key: str) -> DataFrame:
         """16 bytes a row: the key and a payload, each row of the table several times, in memory."""
@@ -79,7 +81,7 @@ class Bench:
 
     def by_ranges(self, rows: DataFrame, cut: ranges.RangeSet) -> DataFrame:
         place = F.floor(position(F.col("key"), cut.keys, cut.key_type) * self.tasks / (len(cut.keys) + 1)).cast("int")
-        return rows.withColumn("slot", place).repartitionById(self.tasks, F.col("slot")).sortWithinPartitions("key")
+        return rows.repartitionById(self.tasks, place).sortWithinPartitions("key")
 
     def search(self) -> None:
         ranks, _ = search.local_keys(cdf.key_frequencies(COLUMNS["orderkey"].frame(self.spark, self.sf), "key"))
@@ -90,12 +92,13 @@ class Bench:
             out.append((k, s, (ranks.effort.probes - before) // 4))
         table("Search by k", ["k", "seconds", "probes"], out)
         out = []
-        for share in (0.01, 0.1, 1.0, 10.0, 100.0):
-            n = int(self.n * share)
-            some = search.ranks_of(search.np.random.default_rng(1).multinomial(n, search.np.full(max(1, n // 4), 1 / max(1, n // 4))))
-            before = some.effort.probes
-            out.append((n, seconds(lambda some=some: search.optimum(some, K)), (some.effort.probes - before) // 4))
-        table(f"Search by rows, k={K}", ["rows", "seconds", "probes"], out)
+        for copies in (1, 2, 4, 8, 16, 32):
+            df = self.lines.crossJoin(self.spark.range(copies).withColumnRenamed("id", "copy")).select((F.expr(ROW) * 64 + F.col("copy")).alias("key"))
+            for some, share in ((df.filter("key % 100 = 0"), "hundredth"), (df.filter("key % 10 = 0"), "tenth"), (df, "all")) if copies == 1 else ((df, "all"),):
+                ranks, _ = search.local_keys(cdf.key_frequencies(some, "key"))
+                before = ranks.effort.probes
+                out.append((ranks.n, share, copies, seconds(lambda ranks=ranks: search.optimum(ranks, K)), (ranks.effort.probes - before) // 4))
+        table(f"Search by rows, k={K}, on rows of the table", ["rows", "share", "copies", "seconds", "probes"], out)
 
     def sizes(self) -> None:
         out = []
@@ -105,41 +108,33 @@ class Bench:
         table(f"Part sizes, k={K}", ["keys", "m", "bound", "guarantee", "largest single-key part", "over bound", "empty open parts", "equality mass"], out)
 
     def partition(self) -> None:
-        out = []
-        for d in (64, 1024, 1 << 16):
-            for name, key in distributions(d, self.n).items():
-                rows = self.rows(key)
-                one = search.optimal_splitters(rows, "key", K)
-                out.append((name, d, seconds(lambda rows=rows, one=one: consume(layout.partition(rows, "key", one)))))
-                rows.unpersist()
-        table(f"Placement by distribution, k={K}", ["keys", "D", "seconds"], out)
-        rows, out = self.rows(dist.uniform(ROW, 1 << 16)), []
-        for k in [2**a - 1 for a in (3, 5, 7, 8, 9, 10, 12)]:
+        rows, out = self.rows(dist.uniform(ROW, 1 << 18)), []
+        for k in [2**a - 1 for a in range(3, 14)]:
             one = search.optimal_splitters(rows, "key", k)
-            out.append((k, seconds(lambda one=one: consume(layout.partition(rows, "key", one)))))
+            out.append((k, seconds(lambda one=one: consume(layout.partition(rows, "key", one)), 2)))
         rows.unpersist()
-        table("Placement by k, uniform", ["k", "seconds"], out)
+        table("Placement by k, uniform, D=2^18", ["k", "seconds"], out)
 
     def sort(self) -> None:
-        rows, out = self.rows(dist.uniform(ROW, 1 << 16)), []
+        rows, out = self.rows(dist.uniform(ROW, 1 << 18)), []
         full = seconds(lambda: consume(baselines.full_sort(rows, "key")))
-        for k in (7, 31, 127, 255, 511, 1023, 4095):
+        for k in [2**a - 1 for a in range(3, 14)]:
             one = search.optimal_splitters(rows, "key", k)
-            s = seconds(lambda one=one: consume(sorting.partition_sort(rows, "key", one)))
+            s = seconds(lambda one=one: consume(sorting.partition_sort(rows, "key", one)), 2)
             out.append((k, full, s, 1 - s / full))
         rows.unpersist()
-        table("Sort gain by k, uniform", ["k", "full sort", "splitters", "gain"], out)
+        table("Sort gain by k, uniform, D=2^18", ["k", "full sort", "splitters", "gain"], out)
+
+    def grid(self) -> None:
         out = []
-        for d in (16, 256, 4096, 1 << 16):
-            for name, key in distributions(d, self.n).items():
+        for a in self.powers:
+            for name, key in distributions(1 << a, self.n).items():
                 rows = self.rows(key)
                 one = search.optimal_splitters(rows, "key", K)
-                full = seconds(lambda rows=rows: consume(baselines.full_sort(rows, "key")))
-                s = seconds(lambda rows=rows, one=one: consume(sorting.partition_sort(rows, "key", one)))
-                p = seconds(lambda rows=rows, one=one: consume(layout.partition(rows, "key", one)))
-                out.append((name, d, full, s, p, 1 - s / full))
+                full, s, p = (seconds(lambda df=df: consume(df), 2) for df in (baselines.full_sort(rows, "key"), sorting.partition_sort(rows, "key", one), layout.partition(rows, "key", one)))
+                out.append((name, f"2^{a}", one.m, full, s, p, 1 - s / full))
                 rows.unpersist()
-        table(f"Sort gain by distribution, k={K}", ["keys", "D", "full sort", "splitters", "of that placing", "gain"], out)
+        table(f"Placing and sorting by distribution and D, k={K}", ["keys", "D", "m", "full sort", "splitters", "placing", "gain"], out)
 
     def contest(self) -> None:
         out = []
@@ -186,7 +181,7 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("ERROR")
     bench = Bench(spark, got.sf, got.copies)
-    for name in got.names or ["search", "sizes", "partition", "sort", "contest", "space", "joins", "hierarchy"]:
+    for name in got.names or ["search", "sizes", "partition", "sort", "grid", "contest", "space", "joins", "hierarchy"]:
         getattr(bench, name)()
     spark.stop()
 
