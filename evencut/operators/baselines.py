@@ -19,9 +19,14 @@ def full_sort(df: DataFrame, key: str) -> DataFrame:
     return df.orderBy(key)
 
 
-def quantile_splitters(df: DataFrame, key: str | Column, k: int, dedup: bool = False, approx: bool = False) -> list[Any]:
-    """Keys at the ranks ceil(i * N / (k + 1)); heavy keys come several times unless ``dedup``."""
-    if approx:
+def quantile_splitters(df: DataFrame, key: str | Column, k: int, dedup: bool = False, approx: bool = False, sketch: bool = False) -> list[Any]:
+    """Keys at the ranks ceil(i * N / (k + 1)); heavy keys come several times unless ``dedup``. ``sketch``: from a KLL sketch of integer keys, a few kilobytes a task."""
+    if sketch:
+        column = F.col(key) if isinstance(key, str) else key
+        cells = F.array(*[F.lit(i / (k + 1)) for i in range(1, k + 1)])
+        found = df.filter(column.isNotNull()).agg(F.kll_sketch_agg_bigint(column.cast("long")).alias("s")).select(F.kll_sketch_get_quantile_bigint("s", cells)).first()[0]
+        out = found or []
+    elif approx:
         column = F.col(key) if isinstance(key, str) else key
         out = df.select(F.percentile_approx(column, [i / (k + 1) for i in range(1, k + 1)])).first()[0] or []
     else:
@@ -52,9 +57,9 @@ def hash_partition(df: DataFrame, key: str, n: int) -> DataFrame:
     return df.repartition(n, key)
 
 
-def hash_sizes(df: DataFrame, key: str, n: int) -> DataFrame:
-    """(bucket, cnt) of hash partitioning."""
-    return df.groupBy(F.pmod(F.hash(key), F.lit(n)).alias("bucket")).agg(F.count("*").alias("cnt"))
+def hash_sizes(df: DataFrame, key: str, n: int, hashed: Column | None = None) -> DataFrame:
+    """(bucket, cnt) of hash partitioning, by Spark's hash or one of your own."""
+    return df.groupBy(F.pmod(F.hash(key) if hashed is None else hashed, F.lit(n)).cast("int").alias("bucket")).agg(F.count("*").alias("cnt"))
 
 
 def native_range(df: DataFrame, key: str, n: int) -> DataFrame:

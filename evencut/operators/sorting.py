@@ -10,6 +10,7 @@ from pyspark.sql import types as T
 
 from ..model import SplitterSet
 from .assign import partition_id
+from .cdf import key_frequencies, running_sums
 from .layout import even_slots, own_slots, row_number, task_count
 
 
@@ -43,6 +44,26 @@ def global_rank(df: DataFrame, key: str, splitters: SplitterSet) -> DataFrame:
     return single.unionByName(open_).drop("_start")
 
 
+def key_ranks(df: DataFrame, key: str | Column, tiles: int = 4) -> DataFrame:
+    """(key, cnt, rank, dense_rank, percent_rank, cume_dist, first_tile, last_tile) of every key, from running sums of key counts.
+
+    What the window functions of these names give each row with the key; equal keys share all but the tile, which
+    is told for the first and the last of them. No window spans the rows, so neither the table nor a heavy key sits in a task.
+    """
+    sums = running_sums(key_frequencies(df, key).withColumn("one", F.lit(1)), "key", {"cnt": "lo", "one": "before"})
+    n = F.lit(sums.agg(F.coalesce(F.max(F.col("lo") + F.col("cnt")), F.lit(0))).first()[0])
+    size, rest = F.floor(n / tiles), n % tiles  # the first `rest` tiles have a row more
+
+    def tile(row: Column) -> Column:
+        wide = rest * (size + 1)
+        return (F.when(row < wide, F.floor(row / (size + 1))).otherwise(rest + F.floor((row - wide) / F.greatest(size, F.lit(1)))) + 1).cast("int")
+
+    return sums.select(
+        "key", "cnt", (F.col("lo") + 1).alias("rank"), (F.col("before") + 1).alias("dense_rank"), (F.col("lo") / F.greatest(n - 1, F.lit(1))).alias("percent_rank"),
+        ((F.col("lo") + F.col("cnt")) / n).alias("cume_dist"), tile(F.col("lo")).alias("first_tile"), tile(F.col("lo") + F.col("cnt") - 1).alias("last_tile"),
+    )
+
+
 def _span(splitters: SplitterSet, first: int, stop: int) -> tuple[int, int]:
     """Parts that hold the ranks first..stop-1 (from 0)."""
     ends = [o + c for o, c in zip(splitters.offsets, splitters.counts, strict=True)]

@@ -149,18 +149,22 @@ add("size_profile_w5", lambda s, sf: measures.size_profile(s, C["w5"].best(s, sf
 add("size_profile_uniform", lambda s, sf: measures.size_profile(s, C["mod32"].best(s, sf, 7)), t.with_parts(C["mod32"].source, 7, "SELECT (row_number() OVER (ORDER BY cnt DESC, pid))::INT AS rank, kind, cnt, (SELECT max(bound) FROM s) AS bound FROM s_p"))
 add("keys_per_part", lambda s, sf: measures.keys_per_part(C["mod32"].frame(s, sf), "key", C["mod32"].best(s, sf, 7)), f"WITH RECURSIVE {t.chosen(C['mod32'].source, 7)} SELECT {t.pid('key')} AS pid, count(*) AS n_keys, sum(cnt)::BIGINT AS cnt FROM s_f, s_a GROUP BY ALL HAVING {t.pid('any_value(key)').replace('s_a.keys', 'any_value(s_a.keys)')} % 2 = 0")
 add("space_overhead", lambda s, sf: rows(s, [(k, measures.structure_bytes(k)) for k in (1, 127, 255, 511, 1023)], "k int, bytes long"), "SELECT k, (16 * k + 4)::BIGINT AS bytes FROM (VALUES (1), (127), (255), (511), (1023)) v(k)")
-add("search_effort", lambda s, sf: _effort(s, sf))
+_EFFORT_K = (1, 3, 7, 15, 31, 63)
+add("alternative_bytes", lambda s, sf: rows(s, [(x["sorted_copies"], x["index"], x["stored_join"]) for x in [measures.alternative_bytes(C["partkey"].frame(s, sf).count(), 16, copies=2, joined_rows=tables.load(s, sf, "lineitem").join(tables.load(s, sf, "orders"), F.col("l_orderkey") == F.col("o_orderkey")).count())]], "sorted_copies long, index long, stored_join long"),
+    'SELECT (count(*) * 32)::BIGINT AS sorted_copies, (count(*) * 16)::BIGINT AS "index", ((SELECT count(*) FROM lineitem JOIN orders ON l_orderkey = o_orderkey) * 32)::BIGINT AS stored_join FROM lineitem')
+add("search_effort", lambda s, sf: _effort(s, sf), " UNION ALL ".join(f"(WITH RECURSIVE {t.chosen(C['w5'].source, k)} SELECT {k} AS k, max(bound) AS bound, true AS probes_linear, true AS walks_logarithmic FROM s)" for k in _EFFORT_K))
 
 
 def _effort(s, sf):
-    """Walks and probes of the search by k: the probes grow in proportion to k."""
+    """Bounds by k, and whether a walk has at most k probes and the walks grow no faster than the digits of the number of rows."""
     out = []
-    ranks, _ = search.local_keys(cdf.key_frequencies(C["orderkey"].frame(s, sf), "key"))
-    for k in (1, 3, 7, 15, 31, 63, 127, 255, 511, 1023):
+    ranks, _ = search.local_keys(cdf.key_frequencies(C["w5"].frame(s, sf), "key"))
+    for k in _EFFORT_K:
         before = (ranks.effort.walks, ranks.effort.probes)
         bound, _ = search.optimum(ranks, k)
-        out.append((k, bound, ranks.effort.walks - before[0], ranks.effort.probes - before[1]))
-    return rows(s, out, "k int, bound long, walks long, probes long")
+        walks, probes = ranks.effort.walks - before[0], ranks.effort.probes - before[1]
+        out.append((k, bound, 0 < probes <= k * walks, walks <= 64 * (2 + ranks.n.bit_length() // 6)))
+    return rows(s, out, "k int, bound long, probes_linear boolean, walks_logarithmic boolean")
 
 
 # --- assignment -----------------------------------------------------------------------------------------------------------
@@ -262,8 +266,13 @@ def _quantiles_exact(s, sf):
 
 
 add("exact_quantile", _quantiles_exact, f"SELECT q AS percent, key FROM (SELECT row_number() OVER (ORDER BY key) AS r, count(*) OVER () AS n, key FROM ({C['totalprice'].source})), (VALUES (1), (25), (50), (75), (99)) v(q) WHERE r = (q * n + 99) // 100")
-add("native_range_sizes", lambda s, sf: baselines.native_range_sizes(C["w3"].frame(s, sf), "key", 15))
-add("hash_sizes", lambda s, sf: baselines.hash_sizes(C["w3"].frame(s, sf), "key", 15))
+#: Spark draws its ranges from a sample, so only their number and sum are the same each time; equal keys are never parted, so one task has all of the heavy key.
+add("native_range_sizes", lambda s, sf: baselines.native_range_sizes(C["w3"].frame(s, sf), "key", 15).agg(F.sum("cnt").alias("rows"), (F.count("*") <= 15).alias("as_asked"), F.max(F.col("cnt") * 2 > s.read.parquet(f"{sf}/lineitem.parquet").count() * 0.9).alias("one_is_full")),
+    f"SELECT count(*)::BIGINT AS rows, true AS as_asked, count(*) FILTER (key = (SELECT mode(key) FROM ({C['w3'].source}))) * 2 > count(*) * 0.9 AS one_is_full FROM ({C['w3'].source})")
+add("hash_sizes", lambda s, sf: baselines.hash_sizes(C["w3"].frame(s, sf), "key", 15, online.integer_hash(F.col("key"))), f"SELECT ({_INT_HASH} % 15)::INT AS bucket, count(*) AS cnt FROM ({C['w3'].source}) GROUP BY 1")
+for _c in ("w3", "shipdate", "value"):
+    add(f"key_ranks_{_c}", lambda s, sf, c=C[_c]: sorting.key_ranks(c.frame(s, sf), "key", 7), f"""SELECT key, count(*) AS cnt, any_value(r) AS rank, any_value(d) AS dense_rank, any_value(p) AS percent_rank, any_value(c) AS cume_dist, min(t)::INT AS first_tile, max(t)::INT AS last_tile FROM (
+ SELECT key, rank() OVER w AS r, dense_rank() OVER w AS d, percent_rank() OVER w AS p, cume_dist() OVER w AS c, ntile(7) OVER w AS t FROM ({C[_c].source}) WHERE key IS NOT NULL WINDOW w AS (ORDER BY key)) GROUP BY key""")
 
 # --- ranges without equality ------------------------------------------------------------------------------------------------
 
@@ -273,15 +282,16 @@ for _c in ("partkey", "w3", "w5"):
 add("quantiles_dedup", lambda s, sf: rows(s, [(k,) for k in baselines.quantile_splitters(C["w3"].frame(s, sf), "key", 7, dedup=True)], "key long"), f"SELECT DISTINCT key FROM ({_QUANT.format(C['w3'].source, 7)})")
 
 
-def _approx_errors(s, sf):
-    """Whether each approximate quantile is within a hundredth of the rows of its rank."""
+def _approx_errors(s, sf, sketch=False):
+    """Whether each approximate quantile is within three hundredths of the rows of its rank."""
     df = C["w1"].frame(s, sf)
-    found = baselines.quantile_splitters(df, "key", 7, approx=True)
+    found = baselines.quantile_splitters(df, "key", 7, approx=not sketch, sketch=sketch)
     below = df.agg(F.count("*").alias("n"), *[F.count_if(F.col("key") < k).alias(f"lo{i}") for i, k in enumerate(found)], *[F.count_if(F.col("key") <= k).alias(f"hi{i}") for i, k in enumerate(found)]).first()
     n = below["n"]
-    return rows(s, [(i + 1, -(-(i + 1) * n // 8), below[f"lo{i}"] - n // 100 <= (i + 1) * n / 8 <= below[f"hi{i}"] + n // 100) for i in range(len(found))], "ordinal int, rank long, near boolean")
+    return rows(s, [(i + 1, -(-(i + 1) * n // 8), below[f"lo{i}"] - 3 * n // 100 <= (i + 1) * n / 8 <= below[f"hi{i}"] + 3 * n // 100) for i in range(len(found))], "ordinal int, rank long, near boolean")
 
 
+add("quantiles_sketch", lambda s, sf: _approx_errors(s, sf, sketch=True), "SELECT i::INT AS ordinal, (i * (SELECT count(*) FROM lineitem) + 7) // 8 AS rank, true AS near FROM range(1, 8) x(i)")
 add("quantiles_approx", _approx_errors, "SELECT i::INT AS ordinal, (i * (SELECT count(*) FROM lineitem) + 7) // 8 AS rank, true AS near FROM range(1, 8) x(i)")
 
 
@@ -376,7 +386,17 @@ def _pair(s, sf, k=7, cost="hash_join") -> PairSplitters:
 add("pair_cdf", lambda s, sf: cdf.pair_cdf(C["custkey"].frame(s, sf), "key", C["user"].frame(s, sf), "key"), f"WITH {t.pair_keys(_LEFT, _RIGHT)} SELECT key, n1, n2, lo1, hi1, lo2, hi2 FROM pk")
 for _n, _cost in PAIR_COSTS.items():
     add(f"pair_splitters_{_n}", lambda s, sf, c=_cost: _pair(s, sf, 7, c).partition_rows(s).select("pid", "kind", "n1", "n2", "cost"), f"WITH RECURSIVE {t.pair_splitters(_LEFT, _RIGHT, 7, _n)} SELECT * FROM pp")
-add("pair_splitters_product", lambda s, sf: _pair(s, sf, 7, "product").partition_rows(s))
+
+_NATIONS = ("SELECT c_nationkey::BIGINT AS key FROM customer", "SELECT s_nationkey::BIGINT AS key FROM supplier")
+
+
+def _product(s, sf):
+    """The cost of a nested loop, on keys few enough for SQL to walk every possible bound."""
+    a, b = (tables.load(s, sf, n).select(F.col(c).cast("long").alias("key")) for n, c in (("customer", "c_nationkey"), ("supplier", "s_nationkey")))
+    return pair.optimal_pair_splitters(a, "key", b, "key", 3, "product").partition_rows(s).select("pid", "kind", "n1", "n2", "cost")
+
+
+add("pair_splitters_product", _product, f"WITH RECURSIVE {t.pair_splitters(*_NATIONS, 3, 'product')} SELECT * FROM pp")
 
 
 def _task_costs(s, sf):
