@@ -51,14 +51,23 @@ def main() -> None:
     def consume(df) -> None:
         df.write.format("noop").mode("overwrite").save()
 
-    machine = spark._jvm.java.lang.management.ManagementFactory.getPlatformMXBean(spark._jvm.java.lang.Class.forName("com.sun.management.OperatingSystemMXBean"))
+    jvm = spark.sparkContext._jvm.java.lang.ProcessHandle.current().pid()
+
+    def cpu_ns() -> int:
+        """CPU time of the JVM so far; 0 where the system does not tell."""
+        try:
+            with open(f"/proc/{jvm}/stat") as f:
+                fields = f.read().rsplit(")", 1)[1].split()
+        except OSError:
+            return 0
+        return (int(fields[11]) + int(fields[12])) * 1_000_000_000 // os.sysconf("SC_CLK_TCK")
 
     def effort(name: str, run, n: int) -> None:
         """CPU nanoseconds of the process for each row, and rows a second and core."""
         run()
-        began, t = machine.getProcessCpuTime(), time.time()
+        began, t = cpu_ns(), time.time()
         run()
-        facts[f"cpu_ns_per_row_{name}"] = round((machine.getProcessCpuTime() - began) / n, 1)
+        facts[f"cpu_ns_per_row_{name}"] = round((cpu_ns() - began) / n, 1)
         facts[f"rows_per_s_core_{name}"] = round(n / (time.time() - t) / int(CPUS))
 
     ranks, _ = search.local_keys(cdf.key_frequencies(COLUMNS["orderkey"].frame(spark, SF), "key"))

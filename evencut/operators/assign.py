@@ -22,8 +22,8 @@ except (ImportError, AttributeError):
 
 #: Up to so many splitters a nested CASE stays inside the code generator's limits.
 MAX_CASE = 31
-#: Integer splitters beyond this number become one folded string instead of a literal each.
-MANY = 256
+#: Number splitters beyond this number become one folded string instead of a literal each, which is also searched faster.
+MANY = 16
 
 
 def literal(value: Any, kind: T.DataType) -> Column:
@@ -36,7 +36,7 @@ def key_array(keys: Sequence[Any], kind: T.DataType) -> Column:
     """The splitters as one foldable array of the key's own type."""
     if not keys:
         return F.array().cast(T.ArrayType(kind))
-    if len(keys) > MANY and isinstance(kind, T.LongType | T.IntegerType | T.ShortType):
+    if len(keys) > MANY and isinstance(kind, T.LongType | T.IntegerType | T.ShortType | T.DoubleType):
         return F.split(F.lit(",".join(map(str, keys))), ",").cast(T.ArrayType(kind))
     return F.array(*[literal(k, kind) for k in keys])
 
@@ -71,8 +71,8 @@ def position(col: Column, keys: Sequence[Any], kind: T.DataType) -> Column:
         return F.lit(0)
     if not _quick(kind):
         return _halving(col, keys, kind)
-    found = _binary_search(key_array(keys, kind), _plain(col, kind))
-    return F.when(found >= 0, found + 1).otherwise(-(found + 1))
+    # a place of 0 or more is a hit, else it is -1 - (splitters below the key): either way told without a second search
+    return F.abs(_binary_search(key_array(keys, kind), _plain(col, kind)) + 1)
 
 
 def _case(col: Column, keys: Sequence[Any], kind: T.DataType, low: int, high: int) -> Column:
@@ -120,7 +120,6 @@ def partition_id(col: Column, splitters: SplitterSet | tuple[Sequence[Any], T.Da
         array = key_array(keys, kind)
         found = F.aggregate(F.array(_halving(col, keys, kind)), F.lit(0), lambda _, at: 2 * at - F.when(F.get(array, at - 1) == col, 1).otherwise(0))
     else:
-        # a place of 0 or more is a hit; else it is -1 - (splitters below the key)
-        at = _binary_search(key_array(keys, kind), _plain(col, kind))
-        found = F.when(at >= 0, 2 * at + 1).otherwise(-2 * (at + 1))
+        # a place of 0 or more is a hit, 2 * at + 1; else it is -1 - below, and the part 2 * below: both are half of |4 * at + 3|, so the search stands in the expression once
+        found = F.shiftright(F.abs(4 * _binary_search(key_array(keys, kind), _plain(col, kind)) + 3), 1)
     return F.when(col.isNull(), F.lit(-1)).otherwise(found).cast("int")

@@ -71,17 +71,19 @@ class EvenSlots:
         return min(first // self.width, self.filled - 1), min(last // self.width, self.filled - 1)
 
     def column(self, pid: Column, row: Column) -> Column:
-        """Slot of a row; ``row`` numbers rows, whatever their content, so that equal rows are dealt evenly too."""
-        spans = [self.span(p) for p in range(len(self.counts))]
-        first = _literal([a for a, _ in spans])
-        dealt = F.xxhash64(row)
-        out = F.get(first, pid)
-        if any(a != b for a, b in spans):
-            wide = _literal([b - a for a, b in spans])
-            place = F.get(_literal(self.offsets, "bigint"), pid) + F.pmod(dealt, F.get(_literal([max(1, c) for c in self.counts], "bigint"), pid))
-            out = F.when(F.get(wide, pid) == 0, out).otherwise(F.least(F.floor(place / self.width), F.lit(self.filled - 1)).cast("int"))
-        last = F.lit(self.filled) if self.nulls == 1 else F.lit(self.filled) + F.pmod(dealt, F.lit(self.nulls)).cast("int")
-        return F.when(pid < 0, last).otherwise(out).cast("int")
+        """Slot of a row; ``row`` numbers rows, whatever their content, so that equal rows are dealt evenly too.
+
+        Slots are looked up by part number, from -1 on. Where a part has several, its rows are spread evenly from
+        its first place on.
+        """
+        spans = [(self.filled, self.total - 1), *[self.span(p) for p in range(len(self.counts))]]
+        if all(a == b for a, b in spans):
+            return F.get(_literal([a for a, _ in spans]), pid + 1)
+        begin = [self.filled, *[o / self.width if a != b else a + 0.5 for o, (a, b) in zip(self.offsets, spans[1:], strict=True)]]
+        wide = [self.nulls, *[c / self.width if a != b else 0.0 for c, (a, b) in zip(self.counts, spans[1:], strict=True)]]
+        share = F.shiftrightunsigned(F.xxhash64(row), 11) * F.lit(2.0**-53)
+        place = F.floor(F.get(_literal(begin, "double"), pid + 1) + share * F.get(_literal(wide, "double"), pid + 1))
+        return F.least(place, F.lit(self.total - 1)).cast("int")
 
 
 def _literal(values, kind: str = "int") -> Column:

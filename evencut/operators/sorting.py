@@ -26,13 +26,14 @@ def partition_sort(df: DataFrame, key: str | Column, splitters: SplitterSet, tar
     tasks = task_count(df, splitters, target_rows)
     pure = own_slots(splitters, tasks)
     plan = pure or even_slots(splitters, tasks)
-    pid = partition_id(column, splitters)
-    if pure or isinstance(splitters.key_type, T.NumericType | T.DatetimeType) and not isinstance(splitters.key_type, T.DecimalType):
-        placed = df.repartitionById(plan.total, plan.column(pid, row_number()))
+    rows = df.withColumn("__pid", partition_id(column, splitters))
+    rows = rows.withColumn("__slot", plan.column(F.col("__pid"), row_number()))
+    fixed = isinstance(splitters.key_type, T.NumericType | T.DatetimeType) and not isinstance(splitters.key_type, T.DecimalType)
+    if pure or fixed:
+        placed = rows.drop("__pid").repartitionById(plan.total, F.col("__slot")).drop("__slot")
         return placed if pure else placed.sortWithinPartitions(column)  # slots follow the order of the keys
-    rows = df.withColumn("__pid", pid)
-    placed = rows.repartitionById(plan.total, plan.column(F.col("__pid"), row_number()))
-    return placed.sortWithinPartitions("__pid", F.when(F.col("__pid") % 2 == 0, column)).drop("__pid")
+    placed = rows.repartitionById(plan.total, F.col("__slot"))
+    return placed.sortWithinPartitions("__pid", F.when(F.col("__pid") % 2 == 0, column)).drop("__pid", "__slot")
 
 
 def global_rank(df: DataFrame, key: str, splitters: SplitterSet) -> DataFrame:

@@ -350,7 +350,7 @@ _AGGS = {
     "distinct": (lambda: {"flags": F.countDistinct("l_returnflag", "l_linestatus"), "most": F.max("l_extendedprice")}, "count(DISTINCT (l_returnflag, l_linestatus)) AS flags, max(l_extendedprice) AS most"),
 }
 for _n, (_a, _q) in _AGGS.items():
-    add(f"split_agg_{_n}", lambda s, sf, a=_a: aggregate.split_aggregate(_w3_lines(s, sf), "key", C["w3"].best(s, sf, 7), a()), f"SELECT key, {_q} FROM ({_W3_LINES}) GROUP BY key")
+    add(f"split_agg_{_n}", lambda s, sf, a=_a: aggregate.split_aggregate(_w3_lines(s, sf), "key", C["w3"].best(s, sf, 7), a(), by_part=True), f"SELECT key, {_q} FROM ({_W3_LINES}) GROUP BY key")
     add(f"grouped_agg_{_n}", lambda s, sf, a=_a: baselines.grouped_aggregate(_w3_lines(s, sf), "key", a()), f"SELECT key, {_q} FROM ({_W3_LINES}) GROUP BY key")
 _PARTED = f"WITH RECURSIVE {t.chosen(C['w3'].source, 7)}, d AS (SELECT {t.pid('key')} AS pid FROM s_src, s_a), e AS (SELECT pid, CASE WHEN pid % 2 = 1 THEN 'eq' ELSE 'open' END AS kind FROM d)"
 add("rollup_kind_pid", lambda s, sf: aggregate.by_part(C["w3"].frame(s, sf), "key", C["w3"].best(s, sf, 7)).rollup("kind", "pid").agg(F.count("*").alias("cnt")), f"{_PARTED} SELECT kind, pid, count(*) AS cnt FROM e GROUP BY ROLLUP (kind, pid)")

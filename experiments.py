@@ -71,7 +71,7 @@ class Bench:
         self.tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
         self.lines = tables.load(spark, sf, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey")
         self.n = self.lines.count()
-        self.powers = [a for a in (1, 3, 5, 7, 9, 11, 13, 16, 19, 22, 24) if 1 << a <= 2 * self.n * copies]
+        self.powers = [a for a in (1, 4, 8, 12, 16, 20, 22, 24) if 1 << a <= 2 * self.n * copies]
 
     def rows(self, key: str) -> DataFrame:
         """16 bytes a row: the key and a payload, each row of the table several times, in memory."""

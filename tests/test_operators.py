@@ -121,9 +121,13 @@ def test_aggregate_and_ranks(spark):
     rng = random.Random(5)
     df = spark.createDataFrame([(rng.choice([1, rng.randrange(100)]), i) for i in range(500)], "key long, x int")
     one = optimal_splitters(df, "key", 5)
-    got = aggregate.split_aggregate(df, "key", one, {"n": F.count("*"), "s": F.sum("x")})
     want = df.groupBy("key").agg(F.count("*").alias("n"), F.sum("x").alias("s"))
-    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+    for by_part in (True, False, None):
+        got = aggregate.split_aggregate(df, "key", one, {"n": F.count("*"), "s": F.sum("x")}, by_part)
+        assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+    named = df.withColumn("key", F.concat(F.lit("k"), F.col("key").cast("string")))
+    got = aggregate.split_aggregate(named, "key", optimal_splitters(named, "key", 5), {"n": F.count("*")})
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, named.groupBy("key").count().collect()))
     keys = sorted(r.key for r in df.collect())
     assert all(r["rank"] == keys.index(r.key) + 1 for r in sorting.global_rank(df, "key", one).collect())
     for q in (0.01, 0.3, 0.5, 0.99, 1.0):
