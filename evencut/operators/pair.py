@@ -29,7 +29,7 @@ def number_type(cost: Cost, n1: int, n2: int) -> type:
     return np.int64 if int(np.asarray(cost.of(np.array([n1], object), np.array([n2], object)))[0]) < 1 << 61 else object
 
 
-def _ranks(n1: np.ndarray, n2: np.ndarray, cost: Cost) -> PairRanks:
+def _ranks(n1: np.ndarray, n2: np.ndarray, cost: Cost = costs.product) -> PairRanks:
     wide = number_type(cost, int(n1.sum()), int(n2.sum()))
     before = [np.concatenate([[0], np.cumsum(x.astype(np.int64))]).astype(wide) for x in (n1, n2)]
     return PairRanks(before[0], before[1], Effort())
