@@ -66,12 +66,12 @@ def table(title: str, head: list[str], rows: list[tuple]) -> None:
 
 
 class Bench:
-    def __init__(self, spark: SparkSession, sf: str, copies: int):
+    def __init__(self, spark: SparkSession, sf: str, copies: int, powers: list[int]):
         self.spark, self.sf, self.copies = spark, sf, copies
         self.tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
         self.lines = tables.load(spark, sf, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey")
         self.n = self.lines.count()
-        self.powers = [a for a in (1, 4, 8, 12, 16, 20, 22, 24) if 1 << a <= 2 * self.n * copies]
+        self.powers = [a for a in powers if 1 << a <= 2 * self.n * copies]
 
     def rows(self, key: str) -> DataFrame:
         """16 bytes a row: the key and a payload, each row of the table several times, in memory."""
@@ -133,6 +133,7 @@ class Bench:
                 one = search.optimal_splitters(rows, "key", K)
                 full, s, p = (seconds(lambda df=df: consume(df), 2) for df in (baselines.full_sort(rows, "key"), sorting.partition_sort(rows, "key", one), layout.partition(rows, "key", one)))
                 out.append((name, f"2^{a}", one.m, full, s, p, 1 - s / full))
+                print(*out[-1], file=sys.stderr, flush=True)
                 rows.unpersist()
         table(f"Placing and sorting by distribution and D, k={K}", ["keys", "D", "m", "full sort", "splitters", "placing", "gain"], out)
 
@@ -174,13 +175,14 @@ def main() -> None:
     args.add_argument("--sf", default="/root/testdata/sf0.1")
     args.add_argument("--copies", type=int, default=8)
     args.add_argument("--cpus", type=int, default=8)
+    args.add_argument("--powers", type=int, nargs="*", default=[1, 4, 8, 12, 16, 20, 22, 24], help="of 2: numbers of distinct keys in the grid, as far as the rows allow")
     got = args.parse_args()
     spark = (
         SparkSession.builder.master(f"local[{got.cpus}]").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false")
         .config("spark.sql.shuffle.partitions", str(got.cpus)).config("spark.driver.memory", "8g").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    bench = Bench(spark, got.sf, got.copies)
+    bench = Bench(spark, got.sf, got.copies, got.powers)
     for name in got.names or ["search", "sizes", "partition", "sort", "grid", "contest", "space", "joins", "hierarchy"]:
         getattr(bench, name)()
     spark.stop()
