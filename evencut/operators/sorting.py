@@ -25,13 +25,15 @@ def partition_sort(df: DataFrame, key: str | Column, splitters: SplitterSet, tar
     column = F.col(key) if isinstance(key, str) else key
     tasks = task_count(df, splitters, target_rows)
     pure = own_slots(splitters, tasks)
-    plan = pure or even_slots(splitters, tasks)
+    if pure:
+        return df.repartitionById(pure.total, pure.column(partition_id(column, splitters), row_number()))
+    # a single key with no more rows than the largest open part need not be cut either
+    plan = even_slots(splitters, tasks, splitters.breadth)
+    if isinstance(splitters.key_type, T.NumericType | T.DatetimeType) and not isinstance(splitters.key_type, T.DecimalType):
+        placed = df.repartitionById(plan.total, plan.of_key(column, splitters, row_number()))
+        return placed.sortWithinPartitions(column)  # slots follow the order of the keys
     rows = df.withColumn("__pid", partition_id(column, splitters))
     rows = rows.withColumn("__slot", plan.column(F.col("__pid"), row_number()))
-    fixed = isinstance(splitters.key_type, T.NumericType | T.DatetimeType) and not isinstance(splitters.key_type, T.DecimalType)
-    if pure or fixed:
-        placed = rows.drop("__pid").repartitionById(plan.total, F.col("__slot")).drop("__slot")
-        return placed if pure else placed.sortWithinPartitions(column)  # slots follow the order of the keys
     placed = rows.repartitionById(plan.total, F.col("__slot"))
     return placed.sortWithinPartitions("__pid", F.when(F.col("__pid") % 2 == 0, column)).drop("__pid", "__slot")
 

@@ -274,6 +274,37 @@ def test_slots_in_order():
             assert plan.filled <= tasks and all(0 <= a and b < plan.filled for a, b in spans)
 
 
+def test_slots_told_by_few_keys(spark):
+    """The slot of a key is the same by all part numbers and by the borders of the slots; single keys up to the largest open part stay whole."""
+    from evencut.model import SplitterSet
+    from pyspark.sql.types import LongType
+
+    rng = random.Random(5)
+    df = spark.range(-1, 41).selectExpr("nullif(id, -1) as key")
+    for _ in range(6):
+        m = rng.randrange(0, 20)
+        counts = tuple(rng.randrange(0, 50) if p % 2 == 0 else rng.choice([1, 5, 45]) for p in range(2 * m + 1))
+        one = SplitterSet(tuple(range(1, 2 * m, 2)), counts, max(counts[0::2]), m, sum(counts), LongType())
+        plan = layout.even_slots(one, 5, max(45, one.breadth))
+        spans = [plan.span(p) for p in range(len(counts))]
+        assert all(a == b for a, b in spans) and spans == sorted(spans)
+        by_part, by_key = plan.column(partition_id(F.col("key"), one), layout.row_number()), plan.of_key(F.col("key"), one, layout.row_number())
+        assert df.filter(by_part != by_key).count() == 0
+
+
+@pytest.mark.parametrize("kind", ["long", "double", "date", "string"])
+def test_sort_of_mixed_parts(spark, kind):
+    """Heavy, light and missing keys, with so many splitters that some of them fall between slots: one shuffle, all rows, in order."""
+    value = {"long": "v", "double": "if(v = 399, double('nan'), cast(v as double))", "date": "date_add(date'2024-01-01', cast(v as int))", "string": "lpad(v, 4, '0')"}[kind]
+    df = spark.range(4_000).selectExpr("case when id % 3 = 0 then 250 when id % 50 = 1 then null else id * 7919 % 400 end as v", "id as x").selectExpr(f"{value} as key", "x")
+    one = optimal_splitters(df, "key", 31)
+    out = sorting.partition_sort(df, "key", one, 400)
+    assert one.breadth and plan_of(out).count("Exchange") == 1
+    got = [tuple(r) for r in out.collect()]
+    want = [r["key"] for r in df.filter("key is not null").orderBy("key").collect()]
+    assert repr([k for k, _ in got]) == repr(want + [None] * (4_000 - len(want))) and sorted(x for _, x in got) == list(range(4_000))
+
+
 def test_single_keys_are_not_sorted(spark):
     """Where splitters are all keys, no plan has a Sort, whatever the type, and the rows are still in order."""
     for kind in ("long", "double", "string", "date"):
