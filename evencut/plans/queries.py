@@ -417,7 +417,15 @@ def _task_costs(s, sf):
 
 add("join_task_costs", _task_costs, f"WITH RECURSIVE {t.pair_splitters(_LEFT, _RIGHT, 63, 'hash_join', 0, '6000')} SELECT DISTINCT bound, true AS planned, true AS placed FROM ps")
 add("work_units", lambda s, sf: _pair(s, sf, 3).partition_rows(s).select("pid", "kind", "n1", "n2", "cost"), f"WITH RECURSIVE {t.pair_splitters(_LEFT, _RIGHT, 3, 'hash_join')} SELECT * FROM pp")
-add("pair_greedy", lambda s, sf: rows(s, [(i + 1, k) for i, k in enumerate(pair.greedy_pair_splitters(C["custkey"].frame(s, sf), "key", C["user"].frame(s, sf), "key", 7, 6000).keys)], "ordinal int, key long"), f"WITH RECURSIVE {t.pair_splitters(_LEFT, _RIGHT, 7, 'hash_join', 6000, '6000')} SELECT ordinal, key FROM ps")
+
+
+def _pair_greedy(s, sf):
+    """The walk's splitters; no row if 7 do not keep the bound."""
+    found = pair.greedy_pair_splitters(C["custkey"].frame(s, sf), "key", C["user"].frame(s, sf), "key", 7, 6000)
+    return rows(s, [(i + 1, k) for i, k in enumerate(found.keys)] if found else [], "ordinal int, key long")
+
+
+add("pair_greedy", _pair_greedy, f"WITH RECURSIVE {t.pair_splitters(_LEFT, _RIGHT, 7, 'hash_join', 6000, '6000')} SELECT ordinal, key FROM ps")
 
 
 def _pair_contest(s, sf):
