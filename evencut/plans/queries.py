@@ -96,7 +96,16 @@ for _c in ("returnflag", "linenumber", "partkey"):
     add(f"splitters_floor1_{_c}", lambda s, sf, c=C[_c]: c.best(s, sf, 7, min_bound=1).splitter_rows(s), t.splitters(C[_c].source, 7, 1))
 for _c, _k in (("w1", 63), ("w5", 63), ("w6", 63), ("w7", 63), ("w3", 31), ("partkey", 0), ("partkey", 1)):
     add(f"splitters_{_c}_k{_k}", lambda s, sf, c=C[_c], k=_k: c.best(s, sf, k).splitter_rows(s), t.splitters(C[_c].source, _k))
-add("greedy_bound_partkey", lambda s, sf: search.greedy_splitters(C["partkey"].frame(s, sf), "key", 7, 8000).splitter_rows(s), t.splitters(C["partkey"].source, 7, bound=8000))
+
+
+def _greedy_bound(s, sf):
+    """The walk's splitters; no row if 7 do not keep the bound."""
+    df = C["partkey"].frame(s, sf)
+    found = search.greedy_splitters(df, "key", 7, 8000)
+    return (found or SplitterSet((), (), 8000, 7, 0, df.schema["key"].dataType)).splitter_rows(s)
+
+
+add("greedy_bound_partkey", _greedy_bound, t.splitters(C["partkey"].source, 7, bound=8000))
 
 
 def _greedy_verdicts(s, sf):
