@@ -611,8 +611,10 @@ add("drift", _drift, f"SELECT (SELECT max(cnt) FROM ({_maintained_sql('true')})
 
 
 def _rebuild(s, sf):
+    """The burst falls behind the last splitter, whatever keys the table has: all of it goes to the last part."""
     _, one, _, _ = _maintained(s, sf)
-    burst = s.range(0, 20_000).select((F.col("id") % 97 + 5_000).alias("key"))
+    last = one.keys[-1] if one.m else 0
+    burst = s.range(0, 20_000).select((F.col("id") % 97 + last + 1).alias("key"))
     after = maintain.apply(one, burst)
     return rows(s, [("as built", maintain.needs_rebuild(one), one.breadth), ("after a burst", maintain.needs_rebuild(after), after.breadth)], "state string, due boolean, breadth long")
 

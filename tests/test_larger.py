@@ -30,3 +30,8 @@ def test_bound_beyond_reach(spark, tables, name):
     out = engine.QUERIES[name](spark, folder)
     assert same_rows(out, con, engine.SQL[name])
     assert (out.count() == 0) == tight
+
+
+def test_burst_in_last_part(spark, tables):
+    folder, con, _ = tables
+    assert same_rows(engine.QUERIES["rebuild_flag"](spark, folder), con, engine.SQL["rebuild_flag"])
