@@ -24,7 +24,7 @@ def tables(tmp_path_factory, request):
     return str(folder), con, rows == 40_000
 
 
-@pytest.mark.parametrize("name", ["pair_greedy", "greedy_bound_partkey"])
+@pytest.mark.parametrize("name", ["pair_greedy", "greedy_bound_partkey", "recursive_cte_greedy"])
 def test_bound_beyond_reach(spark, tables, name):
     folder, con, tight = tables
     out = engine.QUERIES[name](spark, folder)
